@@ -12,12 +12,12 @@ from .decontaminate import words_of
 class Hasher:
     """Word hashes, remembered for the words met so far (the memory is emptied when it is full)."""
 
-    def __init__(self, full: int = 200_000):
+    def __init__(self, split=words_of, full: int = 200_000):
         self.known: dict[bytes, int] = {}
-        self.full = full
+        self.split, self.full = split, full
 
     def __call__(self, text: bytes) -> np.ndarray:
-        words, known = words_of(text), self.known
+        words, known = self.split(text), self.known
         if len(known) > self.full:
             known.clear()
         for w in set(words).difference(known):

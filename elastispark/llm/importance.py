@@ -1,6 +1,6 @@
 """Importance resampling: log ratio of two hashed n-gram models, sampled by Gumbel top-k.
 
-The raw model counts hashed words and word pairs of all texts, the target model those of texts labelled good
+The raw model counts hashed words (as written, between white space) and word pairs of all texts, the target model those of texts labelled good
 (at most ``max_target`` of them, by a hash of the id: the one bounded sample here).  A text's weight is the
 ratio of both models' probabilities of its n-grams.  Gumbel noise, fixed by id and text, is added to the log
 weight, and the ``share`` of texts with the largest sums is a sample without replacement by weight.  The default
@@ -37,7 +37,7 @@ def model(docs: DataFrame, labels: DataFrame, max_target: int = 20_000, smooth:
     """Log ratio of target to raw probability for each hash cell: a fixed number of doubles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher, counts = Hasher(), np.zeros((2, 1 << BITS), np.int64)
+        hasher, counts = Hasher(bytes.split), np.zeros((2, 1 << BITS), np.int64)
         for b in batches:
             for text, target in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 n = np.bincount(grams(hasher(text), BITS, False), minlength=1 << BITS)
@@ -65,7 +65,7 @@ def score(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(ratio)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher, w = Hasher(), shared.value
+        hasher, w = Hasher(bytes.split), shared.value
         for b in batches:
             cells = [grams(hasher(t), BITS, False) for t in b.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(c) for c in cells], pa.int64()), pa.array([float(w[c].sum()) for c in cells], pa.float64())], ["doc_id", "uid", "n_features", "log_ratio"])

@@ -102,7 +102,7 @@ def references(measured: DataFrame) -> DataFrame:
     return pooled.select("lang", "texts", _shares("c").alias("ref_classes"), _shares("w").alias("ref_common"))
 
 
-def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_words: int = 50, guard_chars: int = 200, min_reference: int = 20, max_classes: float = 0.5, max_common: float = 0.7) -> DataFrame:
+def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_words: int = 50, guard_chars: int = 200, min_reference: int = 20, max_classes: float = 0.35, max_common: float = 0.7) -> DataFrame:
     """``measured`` with base_failed, the two distances and kept."""
     # One row for each known language and one for all others: broadcast by construction.
     known = measured.join(F.broadcast(references(measured)), "lang")

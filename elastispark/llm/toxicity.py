@@ -1,8 +1,8 @@
 """Toxicity by FTRL-proximal logistic regression over hashed word n-grams and skip-grams.
 
-Words, word pairs and pairs with one word between are hashed into 2 ** 18 cells; a text has each cell or not.
+Words, word pairs and pairs with one word between are hashed into 2 ** 22 cells; a text has each cell or not.
 FTRL gives each coordinate a learning rate of its own and L1 sets most weights to zero, so the model is a short
-list that is broadcast (2 ** 18 weights at most).
+list that is broadcast (2 ** 22 weights at most, a few thousand in practice).
 
 Training reads at most ``max_rows`` labelled rows, chosen by a hash of the id (the one bounded sample here), and
 none whose ``crc32(doc_id) % 5`` is 0: those are held out.  All rows are scored over their whole texts.
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import text_or_empty
 from .features import Hasher, grams
 
-BITS = 18
+BITS = 22
 BIAS = 1 << BITS
 UNTRAINED = -4.59511985013459
 
@@ -36,7 +36,7 @@ def held_out(doc_id: Column) -> Column:
 class Ftrl:
     """FTRL-proximal over sets of cells."""
 
-    def __init__(self, alpha: float = 0.15, beta: float = 1.0, l1: float = 1.0, l2: float = 1.0):
+    def __init__(self, alpha: float = 2.0, beta: float = 1.0, l1: float = 4.0, l2: float = 0.0):
         self.alpha, self.beta, self.l1, self.l2 = alpha, beta, l1, l2
         self.z, self.n = np.zeros(BIAS + 1), np.zeros(BIAS + 1)
 
@@ -53,8 +53,8 @@ class Ftrl:
         self.n[at] = n + g * g
 
 
-def train(docs: DataFrame, labels: DataFrame, max_rows: int = 8192, epochs: int = 6) -> dict[int, float]:
-    """Weights that are not zero, by cell."""
+def train(docs: DataFrame, labels: DataFrame, max_rows: int = 16384, epochs: int = 8, least: int = 3) -> dict[int, float]:
+    """Weights that are not zero, by cell.  Cells in fewer than ``least`` training texts stay out."""
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
@@ -64,8 +64,14 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = 8192, epochs: int
 
     def learn(table: pa.Table) -> pa.Table:
         table = table.sort_by([("doc_id", "ascending"), ("cells", "ascending")])
-        rows = [np.append(np.frombuffer(c, np.int32).astype(np.int64), BIAS) for c in table.column("cells").to_pylist()]
         label, model, order = table.column("toxic").to_pylist(), Ftrl(), np.random.default_rng(5)
+        texts = np.zeros(BIAS, np.int32)
+        for c in table.column("cells"):
+            texts[np.frombuffer(c.as_buffer(), np.int32)] += 1
+        rows = []
+        for c in table.column("cells"):
+            at = np.frombuffer(c.as_buffer(), np.int32)
+            rows.append(np.append(at[texts[at] >= least], np.int32(BIAS)))
         for _ in range(epochs if len(set(label)) > 1 else 0):
             for i in order.permutation(len(rows)).tolist():
                 model.learn(rows[i], label[i])
