@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, importance, mixing, pii, quality_rules, secrets, sharding, simhash, toxicity
+from . import decontaminate, importance, mixing, pii, quality_rules, secrets, sharding, simhash, suffixes, toxicity
 from .common import load
 
 
@@ -40,8 +40,12 @@ def op8_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(load(spark, sf_dir, "documents"))
 
 
+def op9_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.remove_repeats(load(spark, sf_dir, "documents"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_duplicates, op2_secret_scan, op3_rendezvous_shards, op4_benchmark_decontamination, op5_personal_data, op6_importance_resampling, op7_quality_rules, op8_source_mix, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_simhash_near_duplicates, op2_secret_scan, op3_rendezvous_shards, op4_benchmark_decontamination, op5_personal_data, op6_importance_resampling, op7_quality_rules, op8_source_mix, op9_repeated_strings, op10_toxicity)}
