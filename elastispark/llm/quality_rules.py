@@ -28,13 +28,15 @@ COMMON = {
     "fr": ["de", "la", "le", "et", "les", "des", "en", "un", "du", "une", "que", "dans"],
     "es": ["de", "la", "que", "el", "en", "y", "a", "los", "se", "del", "las", "un"],
 }
-#: Character classes, counted in this order; whatever is left is "other".
-CLASSES = {"lower": r"[a-z]", "upper": r"[A-Z]", "digit": r"[0-9]", "symbol": r"[#*$%&|<>!=+~^{}\[\]\\/@_`]", "stop": r"[.,;:?'\"()-]"}
+#: Character classes in the order in which they are taken out of the text; whatever is left is the last class.
+CLASSES = {"lower": r"[a-z\x20\x09-\x0D]+", "upper": r"[A-Z]+", "digit": r"[0-9]+", "symbol": r"[#*$%&|<>!=+~^{}\[\]\\/@_`]+", "stop": r"[.,;:?'\"()-]+"}
 WINDOW = 5
 
 
 def _among(words: list[str]) -> Column:
-    return F.filter(F.transform("words", lambda x: F.lower(x)), lambda x: x.isin(*words))
+    """Occurrences of common words in lower case, capitals or with a first capital, in lower case."""
+    forms = sorted({f(w) for w in words for f in (str.lower, str.upper, str.capitalize)})
+    return F.transform(F.filter("words", lambda x: x.isin(*forms)), lambda x: F.lower(x))
 
 
 def _count(word: str) -> Column:
@@ -51,8 +53,7 @@ def measures(docs: DataFrame) -> DataFrame:
         "doc_id", row_uid("doc_id", "text").alias("uid"), lang.alias("lang"), body.alias("text"),
         F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, SPACE + "+", -1)).alias("words"),
     )
-    w = F.col("words")
-    grams = F.when(F.size(w) > WINDOW, F.transform(F.sequence(F.lit(0), F.size(w) - WINDOW), lambda i: F.xxhash64(*[w[i + k] for k in range(WINDOW)]))).otherwise(F.array().cast("array<bigint>"))
+    grams = F.when(F.size("words") > WINDOW, F.transform(F.sequence(F.lit(0), F.size("words") - WINDOW), lambda i: F.xxhash64(*[F.col("words")[i + k] for k in range(WINDOW)]))).otherwise(F.array().cast("array<bigint>"))
     lines = F.filter(F.split("text", "\n", -1), lambda x: x.rlike(WORD))
     sets = F.lit(None).cast("array<string>")
     for code, words in COMMON.items():
@@ -64,10 +65,16 @@ def measures(docs: DataFrame) -> DataFrame:
         F.regexp_count("text", F.lit(r"[#*$%&|<>]")).cast("long").alias("n_symbols"),
         (F.size(lines) - F.size(F.array_distinct(lines))).cast("long").alias("n_dup_lines"),
         grams.alias("grams"),
-        F.array(*[F.regexp_count("text", F.lit(p)) for p in CLASSES.values()]).alias("classes"),
+        F.col("text").alias("left0"),
         sets.alias("common"),
     )
-    sorted_ = counted.withColumn("placed", F.when(F.size(F.array_distinct("grams")) < F.size("grams"), F.array_sort(F.transform("grams", lambda g, i: F.struct(g.alias("g"), i.alias("i"))))))
+    taken = [F.col("word_chars").cast("int")]
+    for k, pattern in enumerate(CLASSES.values(), 1):
+        counted = counted.withColumn(f"left{k}", F.regexp_replace(f"left{k - 1}", pattern, "")).withColumn(f"n{k}", F.length(f"left{k}"))
+        taken.append(F.col(f"n{k}"))
+    classes = F.array(*[a - b for a, b in zip(taken, taken[1:], strict=False)], taken[-1])
+    counted = counted.withColumn("classes", classes).drop(*[f"left{k}" for k in range(len(taken))], *[f"n{k}" for k in range(1, len(taken))])
+    sorted_ = counted.withColumn("placed", F.when(F.size(F.array_distinct("grams")) < F.size("grams"), F.sort_array(F.transform("grams", lambda g, i: F.struct(g.alias("g"), i.alias("i"))))))
     p = F.col("placed")
     n = F.size(p)
     twice = F.filter(p, lambda x, i: ((i > 0) & (F.get(p, i - 1)["g"] == x["g"])) | ((i < n - 1) & (F.get(p, i + 1)["g"] == x["g"])))
@@ -80,7 +87,7 @@ def measures(docs: DataFrame) -> DataFrame:
         hist = F.when(F.col("lang") == code, F.array(*[_count(k) for k in words])).otherwise(hist)
     others = lambda total, cells: F.concat(cells, F.array((total - F.aggregate(cells, F.lit(0), lambda s, x: s + x)).cast("int")))
     full = at.select("doc_id", "uid", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"), "classes", hist.alias("hist"))
-    return full.select("doc_id", "uid", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", others(F.col("word_chars"), F.col("classes")).alias("classes"), others(F.col("n_words"), F.col("hist")).alias("common"))
+    return full.select("doc_id", "uid", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "classes", others(F.col("n_words"), F.col("hist")).alias("common"))
 
 
 def _shares(cells: str) -> Column:
