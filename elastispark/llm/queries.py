@@ -48,4 +48,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
 
 
+#: SQL versions, where SQL can express them.
+ORACLES: dict[str, str] = {}
+
 QUERIES = {f.__name__: f for f in (op1_simhash_near_duplicates, op2_secret_scan, op3_rendezvous_shards, op4_benchmark_decontamination, op5_personal_data, op6_importance_resampling, op7_quality_rules, op8_source_mix, op9_repeated_strings, op10_toxicity)}
