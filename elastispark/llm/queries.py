@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import decontaminate, importance, mixing, pii, quality_rules, secrets, sharding, simhash, suffixes, toxicity
 from .common import load
+from .oracles import ORACLES as SQL
 
 
 def op1_simhash_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -49,6 +50,6 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 #: SQL versions, where SQL can express them.
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = SQL
 
 QUERIES = {f.__name__: f for f in (op1_simhash_near_duplicates, op2_secret_scan, op3_rendezvous_shards, op4_benchmark_decontamination, op5_personal_data, op6_importance_resampling, op7_quality_rules, op8_source_mix, op9_repeated_strings, op10_toxicity)}
