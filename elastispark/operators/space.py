@@ -74,7 +74,7 @@ class MinMaxSpace(SpaceFunction):
     def merge(self, one: DataFrame, other: DataFrame) -> DataFrame:
         both = one.unionByName(other)
         low, high, total = (lambda *c: [F.min(x).alias(x) for x in c]), (lambda *c: [F.max(x).alias(x) for x in c]), (lambda *c: [F.sum(x).alias(x) for x in c])
-        return sides(both.groupBy(*self.by).agg(*low("lower", "seen_lower"), *high("upper", "seen_upper"), *total("n_in", "n_out", "n_unknown")))
+        return sides(both.groupBy(*self.by).agg(*low("lower"), *high("upper"), *low("seen_lower"), *high("seen_upper"), *total("n_in", "n_out", "n_unknown")))
 
 
 def sides(space: DataFrame) -> DataFrame:
