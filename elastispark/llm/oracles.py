@@ -12,13 +12,14 @@ t AS (SELECT doc_id, count(*) n_items, string_agg(s, ',' ORDER BY s) ids FROM (S
 SELECT doc_id, CAST(len(w) AS BIGINT) n_words, coalesce(n_hit,0) n_hit, coalesce(n_items,0) n_items, sha256(coalesce(ids,'')) items_sha256, coalesce(n_hit,0) > 0 contaminated FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)"""
 
 
-def _kind(name: str, rank: int, pattern: str, group: int, least: int) -> str:
-    return f"""SELECT doc_id, {rank} k, '{name}' kind, s, s + length(ms[i]) e FROM (SELECT *, unnest(range(1, len(ms)+1)) i FROM (SELECT doc_id, string_split_regex(text, '{pattern}') ps, regexp_extract_all(text, '{pattern}') ms, regexp_extract_all(text, '{pattern}', {group}) gs FROM x WHERE regexp_matches(text, '{pattern}'))), LATERAL (SELECT CAST(list_sum(list_transform(ps[1:i], lambda p: length(p))) + coalesce(list_sum(list_transform(ms[1:i-1], lambda p: length(p))),0) AS BIGINT) s) WHERE length(gs[i]) >= {least}"""
+def _kind(name: str, rank: int, pattern: str, group: int, keep: str) -> str:
+    """Spans of one pattern: pieces between matches and the matches themselves give the positions."""
+    return f"""SELECT doc_id, {rank} k, '{name}' kind, s, s + length(ms[i]) e FROM (SELECT *, unnest(range(1, len(ms)+1)) i FROM (SELECT doc_id, string_split_regex(text, '{pattern}') ps, regexp_extract_all(text, '{pattern}') ms, regexp_extract_all(text, '{pattern}', {group}) gs FROM x WHERE regexp_matches(text, '{pattern}'))), LATERAL (SELECT CAST(list_sum(list_transform(ps[1:i], lambda p: length(p))) + coalesce(list_sum(list_transform(ms[1:i-1], lambda p: length(p))),0) AS BIGINT) s) WHERE {keep}"""
 
 
 OP2 = f"""WITH x AS (SELECT doc_id, coalesce(text,'') text FROM documents), f AS (
-{_kind("assign", 0, '(?i:(password|passwd|secret|token|api_?key))["' + "''" + ']?\\x20*[:=]\\x20*["' + "''" + ']?([A-Za-z0-9+/_.=-]+)', 2, 6)}
-UNION ALL {_kind("access", 1, "AKIA[A-Z0-9]+", 0, 20)} UNION ALL {_kind("hex", 2, "[0-9a-f]+", 0, 24)}),
+{_kind("assign", 0, '(?i:(password|passwd|secret|token|api_?key))["' + "''" + ']?\\x20*[:=]\\x20*["' + "''" + ']?([A-Za-z0-9+/_.=-]+)', 2, 'length(gs[i]) >= 6')}
+UNION ALL {_kind("access", 1, "AKIA[A-Z0-9]+", 0, "length(gs[i]) >= 20")} UNION ALL {_kind("hex", 2, "[0-9a-f]+", 0, "length(gs[i]) >= 24")}),
 a AS (SELECT doc_id, count(*) FILTER (WHERE k=0) n0, count(*) FILTER (WHERE k=1) n1, count(*) FILTER (WHERE k=2) n2, string_agg(kind||':'||s||':'||e, ',' ORDER BY s, k) t FROM f GROUP BY 1)
 SELECT doc_id, coalesce(n0,0) n_assign, coalesce(n1,0) n_access, coalesce(n2,0) n_hex, sha256(coalesce(t,'')) base_sha256, coalesce(t,'') spans FROM x LEFT JOIN a USING (doc_id)"""
 
@@ -34,4 +35,23 @@ c AS (SELECT t.*, least(coalesce(n,0)*128, source_size*2) reach FROM t LEFT JOIN
 a AS (SELECT *, coalesce(sum(size) OVER (PARTITION BY skey ORDER BY h, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING),0) st FROM r)
 SELECT doc_id, size, source_size, target, CAST(greatest(0, least(reach-st, size)) + greatest(0, least(reach-st-source_size, size)) AS BIGINT) taken FROM a JOIN c USING (skey)"""
 
-ORACLES = {"op2_secret_scan": OP2, "op4_benchmark_decontamination": OP4, "op8_source_mix": OP8}
+_DIGITS = "regexp_replace(ms[i], '[^0-9]', '', 'g')"
+_LUHN = f"list_sum(list_transform(range(1, length({_DIGITS}) + 1), lambda j: [0,1,2,3,4,5,6,7,8,9,0,2,4,6,8,1,3,5,7,9][1 + ({_DIGITS})[-j]::INT + 10 * ((j - 1) % 2)])) % 10 = 0"
+
+OP5 = f"""WITH x AS (SELECT doc_id, coalesce(text,'') text FROM documents), f AS (
+{_kind("email", 0, "[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:[.][A-Za-z0-9-]+)+", 0, "true")}
+UNION ALL {_kind("ip", 1, "[0-9]+[.][0-9]+[.][0-9]+[.][0-9]+", 0, "list_bool_and(list_transform(string_split(ms[i],'.'), lambda q: length(ltrim(q,'0')) <= 3 AND coalesce(TRY_CAST(ltrim(q,'0') AS INT),0) <= 255))")}
+UNION ALL {_kind("card", 2, "[0-9](?:[ -]?[0-9])+", 0, f"length({_DIGITS}) BETWEEN 13 AND 19 AND {_LUHN}")}
+UNION ALL {_kind("phone", 3, "[+][0-9][ ().0-9-]+[0-9]", 0, f"length({_DIGITS}) BETWEEN 9 AND 15")}),
+a AS (SELECT doc_id, count(*) FILTER (WHERE k=0) n0, count(*) FILTER (WHERE k=1) n1, count(*) FILTER (WHERE k=2) n2, count(*) FILTER (WHERE k=3) n3, string_agg(kind||':'||s||':'||e, ',' ORDER BY k, s) t FROM f GROUP BY 1)
+SELECT doc_id, coalesce(n0,0) n_email, coalesce(n1,0) n_ip, coalesce(n2,0) n_card, coalesce(n3,0) n_phone, sha256(coalesce(t,'')) base_sha256, coalesce(t,'') spans FROM x LEFT JOIN a USING (doc_id)"""
+
+OP3 = """WITH tab AS (SELECT list(v ORDER BY i) t FROM (SELECT i, list_reduce(list_prepend(i::BIGINT, [0,0,0,0,0,0,0,0]::BIGINT[]), lambda a, b: CASE WHEN a & 1 = 1 THEN xor(a >> 1, 3988292384) ELSE a >> 1 END) v FROM range(256) r(i))),
+b AS (SELECT doc_id, list_transform(regexp_extract_all(hex(encode(coalesce(text,''))), '..'), lambda p: ('0x'||p)::BIGINT) l FROM documents),
+c AS (SELECT doc_id, CAST(len(l) + 16 AS BIGINT) size, CAST(xor(list_reduce(list_prepend(4294967295::BIGINT, l), lambda a, b: xor(a >> 8, t[(xor(a, b) & 255) + 1])), 4294967295) AS BIGINT) text_crc32 FROM b, tab),
+u AS (SELECT doc_id, j, ('0x'||substr(md5(coalesce(doc_id::VARCHAR,'')||':'||(j // 2)), 1 + 16 * (j % 2), 13))::BIGINT bits FROM (SELECT DISTINCT doc_id FROM documents), range(42) r(j)),
+s AS (SELECT doc_id, j, bits, -1.0::DOUBLE / ln((bits + 0.5::DOUBLE) / 4503599627370496.0::DOUBLE) score FROM u),
+k AS (SELECT doc_id, arg_max(j, score) FILTER (WHERE j < 40) shard, max(score) FILTER (WHERE j < 40) best, max(score) FILTER (WHERE j = 40) grown, max(bits) FILTER (WHERE j = 41) o FROM s GROUP BY 1)
+SELECT doc_id, size, text_crc32, 'key' "law", CAST(shard AS INT) shard, row_number() OVER (PARTITION BY shard ORDER BY (o + text_crc32) % 64, o, text_crc32, size, doc_id) - 1 slot, CAST(CASE WHEN grown > best THEN 40 ELSE shard END AS INT) grown_shard FROM c JOIN k USING (doc_id)"""
+
+ORACLES = {"op2_secret_scan": OP2, "op3_rendezvous_shards": OP3, "op4_benchmark_decontamination": OP4, "op5_personal_data": OP5, "op8_source_mix": OP8}
