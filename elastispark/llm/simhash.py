@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from .common import materialise, row_uid, text_or_empty
 
 SEED = 42
+SALTS = 32
 
 
 def fingerprint(text: bytes, shingle: int = 4) -> int:
@@ -245,9 +246,12 @@ def near_duplicates(docs: DataFrame, shingle: int = 4, radius: int = 4, tree_siz
     reps = rows.groupBy("fp").agg(F.min("doc_id").alias("low"), F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "uid")).alias("first"))
     n = reps.count()
     roots = connected_components(links(reps.select("fp"), n, radius, tree_size))
-    placed = reps.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    ends = placed.groupBy("root").agg(F.min("low").alias("component_id"), F.min("first").alias("first"))
-    return rows, placed.select("fp", "root").join(ends, "root").select("fp", "component_id", F.col("first.uid").alias("keeper"))
+    placed = reps.join(roots.withColumnRenamed("node", "fp"), "fp", "left")
+    alone = placed.where("root IS NULL").select("fp", F.col("low").alias("component_id"), F.col("first.uid").alias("keeper"))
+    # A large component meets its one row of results in ``SALTS`` parts.
+    linked = placed.where("root IS NOT NULL").withColumn("salt", F.pmod(F.xxhash64("fp"), F.lit(SALTS)))
+    ends = linked.groupBy("root").agg(F.min("low").alias("component_id"), F.min("first").alias("first")).select("root", "component_id", F.col("first.uid").alias("keeper"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))).alias("salt"))
+    return rows, alone.unionByName(linked.select("fp", "root", "salt").join(ends.hint("merge"), ["root", "salt"]).select("fp", "component_id", "keeper"))
 
 
 def components(docs: DataFrame, **options) -> DataFrame:
