@@ -19,3 +19,18 @@ def as_of_join(left: DataFrame, right: DataFrame, key: str, time: str, value: st
         near = F.unix_seconds(time) - F.unix_seconds("__at") <= tolerance_seconds
         out = out.withColumn("__last", F.when(near, F.col("__last")))
     return out.select(*columns, F.col("__last").alias(value))
+
+
+def interval_join(left: DataFrame, periods: DataFrame, key: str, time: str, start: str, end: str, bucket_seconds: int = 86_400) -> DataFrame:
+    """``left`` with every period of its key that holds its time (end exclusive, null for open).
+
+    Periods are cut into buckets of time, so key and bucket are an equal-join key at any size; an open period ends
+    with the last time in ``left``.  Periods should span few buckets each: choose ``bucket_seconds`` near their usual length.
+    """
+    at = lambda c: F.floor(F.unix_seconds(c) / bucket_seconds)
+    last = left.agg(F.max(time).alias("__last"))
+    until = F.least(F.coalesce(F.col(end), F.col("__last")), F.col("__last"))
+    cut = periods.join(F.broadcast(last)).where(F.col(start) <= until)  # one row
+    cut = cut.withColumn("__bucket", F.explode(F.sequence(at(F.col(start)), at(until)))).drop("__last")
+    joined = left.withColumn("__bucket", at(F.col(time))).join(cut, [key, "__bucket"])
+    return joined.where((F.col(time) >= F.col(start)) & (F.col(end).isNull() | (F.col(time) < F.col(end)))).drop("__bucket")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, Window
@@ -45,6 +46,7 @@ class HistogramPathway(PathwayFunction):
     """Counts of binned metric tuples with encounter classes."""
 
     widths: dict[str, float] = field(default_factory=dict)
+    cuts: tuple[float, ...] = (1.0,)
 
     def bins(self, wide: DataFrame, view: View) -> DataFrame:
         rows = wide.dropna(subset=list(view.metrics))
@@ -52,7 +54,7 @@ class HistogramPathway(PathwayFunction):
 
     def fit(self, wide: DataFrame, view: View) -> DataFrame:
         counted = self.bins(wide, view).groupBy("element_id", *[f"bin_{m}" for m in view.metrics]).agg(F.count("*").alias("hits"))
-        return encounter_table(counted, "hits", ["element_id"])
+        return encounter_table(counted, "hits", ["element_id"], self.cuts)
 
 
 @dataclass
@@ -83,6 +85,20 @@ class KMeansPathway(PathwayFunction):
         return encounter_table(counted, "hits", ["element_id"])
 
 
+def evaluate_pathways(levels: dict[str, DataFrame], functions: dict[str, list[tuple[str, PathwayFunction, View]]]) -> DataFrame:
+    """Every (name, function, view) registered for a level, over all its elements: level, function, element_id and
+    the row of that function's own table as JSON.  A level that is not composed is passed over."""
+    parts = []
+    for level, registered in functions.items():
+        for name, function, view in registered:
+            if level in levels:
+                rows = function.fit(levels[level], view)
+                parts.append(rows.select(F.lit(level).alias("level"), F.lit(name).alias("function"), "element_id", F.to_json(F.struct("*")).alias("row")))
+    if not parts:
+        raise ValueError("no pathway function is registered for any composed level")
+    return reduce(DataFrame.unionByName, parts)
+
+
 def lagged(wide: DataFrame, x: str, y: str, k: int) -> DataFrame:
     """Correlation of y with x ``k`` windows earlier."""
     w = Window.partitionBy("element_id").orderBy("window_start")

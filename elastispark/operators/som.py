@@ -7,7 +7,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.expressions import encounter_table, nearest
@@ -101,6 +101,13 @@ class SomPathway:
         groups = codebook.groupBy("element_id").applyInPandas(merge, "element_id string, group_id int, centroid array<double>, members array<int>, hits bigint")
         return encounter_table(groups, "hits", ["element_id"])
 
+    def chunked(self, snapshots: DataFrame, part: Column, tol: float, order: str = "window_start") -> DataFrame:
+        """One map for each chunk of an element's time line, side by side, then one set of groups: for elements whose
+        snapshots are too many for one task.  Approximate: each chunk starts from an empty map."""
+        cut = snapshots.withColumn("element_id", F.to_json(F.struct(F.col("element_id").alias("e"), part.cast("string").alias("p"))))
+        books = self.codebook(cut, order).withColumn("part", F.get_json_object("element_id", "$.p")).withColumn("element_id", F.get_json_object("element_id", "$.e"))
+        return encounter_table(merge_maps(books, tol), "hits", ["element_id"])
+
     def fit(self, snapshots: DataFrame, order: str = "window_start") -> DataFrame:
         return self.pathway(self.codebook(snapshots, order))
 
@@ -202,4 +209,4 @@ def purity(grouped: DataFrame, label: str) -> DataFrame:
 
 def merge_maps(codebooks: DataFrame, tol: float) -> DataFrame:
     """Maps of chunks of one element (chunk in ``part``) as one weighted set of groups."""
-    return codebooks.where("hits > 0").groupBy("element_id").applyInPandas(lambda pdf: merge_groups(pdf.assign(cell=np.arange(len(pdf))), tol), "element_id string, group_id int, centroid array<double>, members array<int>, hits bigint")
+    return codebooks.where("hits > 0").groupBy("element_id").applyInPandas(lambda pdf: merge_groups(pdf.sort_values(["part", "cell"]).assign(cell=np.arange(len(pdf))), tol), "element_id string, group_id int, centroid array<double>, members array<int>, hits bigint")

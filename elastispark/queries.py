@@ -552,6 +552,83 @@ def vector_distance_scalars(spark, sf_dir):
     return shown(rows.join(zero).select("vec_id", distance(F.col("v"), F.col("c")).alias("l2"), distance(F.col("v"), F.col("c"), "l1").alias("l1")), 3)
 
 
+FINER = HISTOGRAM.replace("CASE WHEN dev > aad THEN 'DOMINANT' WHEN dev < -aad THEN 'RARE'", "CASE WHEN dev > 2*aad THEN 'DOMINANT-2' WHEN dev < -2*aad THEN 'RARE-2' WHEN dev > aad THEN 'DOMINANT-1' WHEN dev < -aad THEN 'RARE-1'")
+
+
+@query(FINER + " SELECT element_id, bin_cpuUsage, bin_numberOfVMs, hits, \"class\" FROM c")
+def pathway_finer_classes(spark, sf_dir):
+    """Classes by more than one multiple of the average absolute deviation."""
+    fine = pathway.HistogramPathway({"cpuUsage": 10.0}, (1.0, 2.0)).fit(wl.pilot(spark, sf_dir).levels[UNIT], CPU_VMS)
+    return fine.select("element_id", "bin_cpuUsage", "bin_numberOfVMs", "hits", "class")
+
+
+@query(HISTOGRAM + " SELECT 'SERVICE_UNIT' level, 'histogram' \"function\", element_id, count(*) n FROM c GROUP BY 3 UNION ALL SELECT 'SERVICE_UNIT', 'relation', element_id, 1 FROM unit GROUP BY 3 UNION ALL SELECT 'SERVICE_TOPOLOGY', 'relation', element_id, 3 FROM topology GROUP BY 3")
+def pathways_registered(spark, sf_dir):
+    """Every pathway function registered for a level, over all elements of that level."""
+    linear = pathway.LinearPathway()
+    functions = {UNIT: [("histogram", pathway.HistogramPathway({"cpuUsage": 10.0}), CPU_VMS), ("relation", linear, CPU_VMS)], TOPOLOGY: [("relation", linear, View(("numberOfVMs", "costPerHour", "throughput")))]}
+    return pathway.evaluate_pathways(wl.pilot(spark, sf_dir).levels, functions).groupBy("level", "function", "element_id").agg(F.count("*").alias("n"))
+
+
+@query(LEVELS + ", s AS (SELECT min(cpuUsage) a, max(cpuUsage) b, avg(numberOfVMs) m, stddev_pop(numberOfVMs) d FROM unit) SELECT window_start, element_id, round((cpuUsage-a)/(b-a),6) cpu_minmax FROM unit, s WHERE cpuUsage IS NOT NULL")
+def view_minmax(spark, sf_dir):
+    rows = View(("cpuUsage",), "minmax").vectors(wl.pilot(spark, sf_dir).levels[UNIT])
+    return shown(rows.select("window_start", "element_id", F.col("vector")[0].alias("cpu_minmax")))
+
+
+@query(LEVELS + ", s AS (SELECT avg(numberOfVMs) m, stddev_pop(numberOfVMs) d FROM unit) SELECT window_start, element_id, round((numberOfVMs-m)/d,6) vms_zscore FROM unit, s WHERE numberOfVMs IS NOT NULL")
+def view_zscore(spark, sf_dir):
+    rows = View(("numberOfVMs",), "zscore").vectors(wl.pilot(spark, sf_dir).levels[UNIT])
+    return shown(rows.select("window_start", "element_id", F.col("vector")[0].alias("vms_zscore")))
+
+
+@query()
+def pathway_kmeans(spark, sf_dir):
+    """A control for the map: k-means groups of the same view with the same classes."""
+    return shown(pathway.KMeansPathway(k=6).fit(_event_processing(spark, sf_dir), View(("numberOfClients", "costPerHour"))))
+
+
+@query()
+def som_chunked_merge(spark, sf_dir):
+    """Maps of the weeks of each topology as one set of groups."""
+    rows = View(("costPerHour",)).vectors(wl.pilot(spark, sf_dir, True).levels[TOPOLOGY])
+    return _digest(som.SomPathway().chunked(rows, F.date_trunc("week", "window_start"), 0.05))
+
+
+@query()
+def som_predict_topology(spark, sf_dir):
+    """Group, class and distance of every snapshot under the learnt map."""
+    rows = View(("numberOfClients", "costPerHour")).vectors(_event_processing(spark, sf_dir))
+    return shown(som.predict(rows, som.SomPathway().fit(rows)))
+
+
+@query()
+def som_order_sensitivity(spark, sf_dir):
+    """The map learns in time order; what the opposite order would give: groups, the largest rate, the mean distance."""
+    rows = View(("numberOfClients", "costPerHour")).vectors(_event_processing(spark, sf_dir)).withColumn("backwards", -F.unix_seconds("window_start"))
+    parts = []
+    for order in ("window_start", "backwards"):
+        path = stored(som.SomPathway().fit(rows, order), "pathway")
+        far = som.predict(rows, path).agg(F.avg("distance").alias("mean_distance"))  # one row, as the next
+        sizes = path.agg(F.count("*").alias("groups"), F.max("encounter_rate").alias("top_rate"), F.count_if(F.col("class") == "DOMINANT").alias("dominant"))
+        parts.append(sizes.join(F.broadcast(far)).withColumn("learnt_in", F.lit(order)))
+    return shown(parts[0].unionByName(parts[1]))
+
+
+@query()
+def som_histogram_agreement(spark, sf_dir):
+    """How the map's classes of snapshots compare with those of the exact histogram."""
+    view = View(("numberOfClients", "costPerHour"))
+    exact = pathway.HistogramPathway({"numberOfClients": 5.0, "costPerHour": 0.48})
+    wide = _event_processing(spark, sf_dir)
+    rows = view.vectors(wide)
+    by_map = som.predict(rows, som.SomPathway().fit(rows)).select("window_start", "element_id", F.col("class").alias("map_class"))
+    bins = ["element_id", "bin_numberOfClients", "bin_costPerHour"]
+    by_bin = exact.bins(wide, view).join(broadcast_checked(exact.fit(wide, view).select(*bins, F.col("class").alias("histogram_class"))), bins)
+    both = by_map.join(by_bin.select("window_start", "element_id", "histogram_class"), ["window_start", "element_id"])
+    return both.groupBy("element_id", "map_class", "histogram_class").agg(F.count("*").alias("n"))
+
+
 # --- load, baselines, further mappings -----------------------------------------------------------------------
 
 
@@ -615,6 +692,19 @@ def supply_space_region(spark, sf_dir):
     return shown(rows.select("element_id", "level", F.col("lower").alias("clients_lower"), F.col("upper").alias("clients_upper"), "seen_lower", "seen_upper"))
 
 
+@query(SPACE + " SELECT g.window_start, g.element_id, g.metric, round(g.\"value\",6) \"value\", verdict, round(s.lower,6) \"lower\", round(s.upper,6) \"upper\", (s.lower IS NULL OR g.\"value\" >= s.lower) AND (s.upper IS NULL OR g.\"value\" <= s.upper) inside FROM gated g JOIN space s ON g.element_id=s.element_id AND g.level=s.level AND g.metric=s.metric WHERE g.level='SERVICE_TOPOLOGY'")
+def space_series_topology(spark, sf_dir):
+    """All values of the topologies with the bounds learnt for them, over all time."""
+    g = wl.gated(spark, sf_dir).where(F.col("level") == TOPOLOGY)
+    rows = space.series(g, space.MinMaxSpace().fit(g))
+    return shown(rows.select("window_start", "element_id", "metric", "value", "verdict", "lower", "upper", "inside"))
+
+
+@query("SELECT i step, CAST(round(50.0::DOUBLE + 300.0::DOUBLE * exp(-(i - 360.0::DOUBLE) * (i - 360.0::DOUBLE) / 28800.0::DOUBLE)) AS DOUBLE) clients FROM range(720) t(i)")
+def synthetic_load_curve(spark, sf_dir):
+    return shown(tables.synthetic_load(spark).select("step", "clients"))
+
+
 # --- joins, sets, windows, scalars ---------------------------------------------------------------------------
 
 
@@ -679,6 +769,28 @@ def conversation_sequences(spark, sf_dir):
     return shown(rows.groupBy("element_id").agg(F.count("*").alias("n"), F.avg("length").alias("mean_length"), F.max("step").alias("longest")))
 
 
+PERIODS = [("event_worker", "2024-01-01", "2024-01-10", 0.12), ("event_worker", "2024-01-10", None, 0.10), ("data_node", "2024-01-05", "2024-01-20", 0.15), ("data_node", "2024-01-15", None, 0.05)]
+PERIOD_SQL = "(VALUES " + ",".join(f"('{e}', TIMESTAMP '{a}', {f'TIMESTAMP {b!r}' if b else 'CAST(NULL AS TIMESTAMP)'}, {p}::DOUBLE)" for e, a, b, p in PERIODS) + ") p(element_id, valid_from, valid_to, price)"
+
+
+@query(LEVELS + f" SELECT u.element_id, valid_from, count(*) windows, round(sum(numberOfVMs*price),6) cost FROM unit u JOIN {PERIOD_SQL} ON u.element_id=p.element_id AND window_start >= valid_from AND (valid_to IS NULL OR window_start < valid_to) GROUP BY 1,2")
+def interval_join_prices(spark, sf_dir):
+    """Prices that hold for a while (periods may overlap), joined with the windows inside."""
+    periods = spark.createDataFrame(PERIODS, "element_id string, f string, t string, price double").select("element_id", F.col("f").cast("timestamp").alias("valid_from"), F.col("t").cast("timestamp").alias("valid_to"), "price")
+    unit = wl.pilot(spark, sf_dir).levels[UNIT].select("element_id", "window_start", "numberOfVMs")
+    rows = joins.interval_join(unit, periods, "element_id", "window_start", "valid_from", "valid_to")
+    return shown(rows.groupBy("element_id", "valid_from").agg(F.count("*").alias("windows"), F.sum(F.col("numberOfVMs") * F.col("price")).alias("cost")))
+
+
+@query(LEVELS + " SELECT element_id, window_start, cpuUsage FROM (SELECT element_id, window_start, round(cpuUsage,6) cpuUsage, row_number() OVER (PARTITION BY element_id ORDER BY window_start DESC) r FROM unit) WHERE r <= 3")
+def lateral_latest_readings(spark, sf_dir):
+    """The last three windows of every unit, by a lateral join."""
+    unit = wl.pilot(spark, sf_dir).levels[UNIT]
+    names = tables.fleet_structure(spark).where(F.col("level") == UNIT).select(F.col("element_id").alias("unit_id"))
+    last = unit.where(F.col("element_id") == F.col("unit_id").outer()).select("element_id", "window_start", "cpuUsage").orderBy(F.desc("window_start")).limit(3)
+    return shown(names.lateralJoin(last).drop("unit_id"))
+
+
 # --- streams -------------------------------------------------------------------------------------------------
 
 
@@ -705,3 +817,46 @@ def stream_som_state(spark, sf_dir):
     stream = spark.readStream.schema(closed.schema).parquet(closed.inputFiles()[0].rpartition("/")[0])
     last = pipelines.latest(pipelines.run_to_table(pipelines.stream_som(stream), "som"), ["element_id"])
     return last.select("element_id", "n", F.aggregate("hits", F.lit(0).cast("long"), lambda s, x: s + x).alias("hits"))
+
+
+def _closed(df: DataFrame, name: str, files: int = 1) -> DataFrame:
+    """A written table as a stream of its files."""
+    table = stored(df, name, files=files)
+    return df.sparkSession.readStream.schema(table.schema).parquet(table.inputFiles()[0].rpartition("/")[0])
+
+
+@query(GATED + """, ok AS (SELECT window_start t, lag(window_start) OVER (ORDER BY window_start) p FROM verdict WHERE verdict='in'), r AS (SELECT t, sum(CASE WHEN p IS NULL OR epoch(t)-epoch(p) > 5400 THEN 1 ELSE 0 END) OVER (ORDER BY t) run FROM ok), runs AS (SELECT min(t) run_start, max(t) + INTERVAL 90 MINUTES run_end, count(*) AS "length" FROM r GROUP BY run)
+SELECT 'pilot' element_id, run_start, run_end, "length" FROM runs WHERE run_end <= (SELECT max(t) - INTERVAL 2 HOURS FROM ok)""")
+def stream_elastic_sessions(spark, sf_dir):
+    """Runs of compliance as session windows of a stream: those that the watermark has closed."""
+    judged = wl.verdicts(spark, sf_dir).select(F.lit("pilot").alias("element_id"), "window_start", "verdict")
+    rows = pipelines.run_to_table(pipelines.sessions(_closed(judged, "verdicts")), "sessions", "append")
+    return shown(rows.drop("__batch"))
+
+
+@query(GATED + """, b AS (SELECT g.window_start - to_hours(CAST(h AS BIGINT)) view_start, element_id, level, metric, CASE WHEN verdict='in' THEN "value" END v FROM gated g, range(6) t(h) WHERE level='SERVICE') SELECT view_start, element_id, level, metric, round(min(v),6) "lower", round(max(v),6) "upper", count(v) n_in FROM b GROUP BY 1,2,3,4""")
+def stream_sliding_bounds(spark, sf_dir):
+    """Bounds inside six hours that slide by one, over a stream of closed snapshots."""
+    g = wl.gated(spark, sf_dir).where(F.col("level") == SERVICE)
+    rows = pipelines.run_to_table(pipelines.sliding_bounds(_closed(g, "gated")), "sliding")
+    return shown(pipelines.latest(rows, ["view_start", "element_id", "level", "metric"]))
+
+
+@query("SELECT a.event_id one_event_id, b.event_id other_event_id, 'load_balancer' unit_id FROM events a JOIN events b ON a.user_id=b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 60 MINUTES WHERE a.event_type='click' AND b.event_type='purchase'")
+def stream_join_collectors(spark, sf_dir):
+    """Two streams of readings within a band of time, and the structure as the static side."""
+    def one(kind: str) -> DataFrame:
+        return pipelines.stream_events(spark, f"{sf_dir}/events.parquet").where(F.col("event_type") == kind).select("event_id", "user_id", "event_type", "ts")
+
+    near = pipelines.collectors_in_band(one("click"), one("purchase"), "user_id", 60)
+    units = spark.createDataFrame([("click", "load_balancer")], "one_event_type string, unit_id string")
+    return pipelines.run_to_table(near.join(F.broadcast(units), "one_event_type"), "band", "append").select("one_event_id", "other_event_id", "unit_id")
+
+
+@query(FLEET + " SELECT window_start, element_id, throughput FROM vm WHERE window_start + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
+def stream_exactly_once(spark, sf_dir):
+    """Readings that arrive twice count once; windows that the watermark has closed."""
+    events = pipelines.stream_events(spark, f"{sf_dir}/events.parquet")
+    again = pipelines.stream_events(spark, f"{sf_dir}/events.parquet")
+    rows = pipelines.run_to_table(pipelines.stream_machine_snapshots(events.unionByName(again), exact_once_ids=True), "once", "append")
+    return shown(rows.select("window_start", "element_id", "throughput"))

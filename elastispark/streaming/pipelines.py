@@ -98,9 +98,27 @@ def stream_som(vectors: DataFrame, som: SomPathway | None = None) -> DataFrame:
 
 
 def sessions(verdicts: DataFrame, gap: str = "90 minutes", watermark: str = "2 hours") -> DataFrame:
-    """Runs of compliant windows as session windows, for streams."""
+    """Runs of compliant windows of each service (element_id) as session windows.  A stream emits a run, in append
+    mode, once the watermark has passed its end."""
     ok = verdicts.where("verdict = 'in'").withWatermark("window_start", watermark)
-    return ok.groupBy(F.session_window("window_start", gap).alias("s")).agg(F.count("*").alias("length")).select(F.col("s.start").alias("run_start"), F.col("s.end").alias("run_end"), "length")
+    return ok.groupBy("element_id", F.session_window("window_start", gap).alias("s")).agg(F.count("*").alias("length")).select("element_id", F.col("s.start").alias("run_start"), F.col("s.end").alias("run_end"), "length")
 
 
-__all__ = ["EM", "latest", "run_to_table", "sessions", "stream_events", "stream_machine_snapshots", "stream_som", "stream_space"]
+def sliding_bounds(gated: DataFrame, width: str = "6 hours", step: str = "1 hour", watermark: str = "1 day") -> DataFrame:
+    """Bounds of compliant snapshots inside a window that slides: how the space moves with time."""
+    rows = gated.withWatermark("window_start", watermark)
+    value = F.when(F.col("verdict") == "in", F.col("value"))
+    agg = rows.groupBy(F.window("window_start", width, step).alias("w"), *EM).agg(F.min(value).alias("lower"), F.max(value).alias("upper"), F.count(value).alias("n_in"))
+    return agg.select(F.col("w.start").alias("view_start"), *EM, "lower", "upper", "n_in")
+
+
+def collectors_in_band(one: DataFrame, other: DataFrame, key: str, band_minutes: int = 10, watermark: str = "1 hour") -> DataFrame:
+    """Readings of two collectors (both with ``key``, ts) that lie at most a band apart, ``one`` first.  Watermarks
+    and the band bound the state of the join."""
+    a = one.withWatermark("ts", watermark).select(*[F.col(c).alias(f"one_{c}") for c in one.columns])
+    b = other.withWatermark("ts", watermark).select(*[F.col(c).alias(f"other_{c}") for c in other.columns])
+    near = F.expr(f"one_{key} = other_{key} AND other_ts >= one_ts AND other_ts <= one_ts + INTERVAL {band_minutes} MINUTES")
+    return a.join(b, near)
+
+
+__all__ = ["EM", "collectors_in_band", "latest", "run_to_table", "sessions", "sliding_bounds", "stream_events", "stream_machine_snapshots", "stream_som", "stream_space"]

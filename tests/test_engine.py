@@ -96,7 +96,7 @@ def test_bounds_and_runs(spark):
     gap = spark.createDataFrame([(at(h), "in") for h in (0, 1, 4, 5, 6)], "window_start timestamp, verdict string")
     assert sorted(r["length"] for r in space.detect(gap).collect()) == [2, 3]
     assert sorted(r["length"] for r in space.detect(gap, gap_windows=3).collect()) == [5]
-    assert sorted(r["length"] for r in pipelines.sessions(gap).collect()) == [2, 3]
+    assert sorted(r["length"] for r in pipelines.sessions(gap.selectExpr("'s' AS element_id", "*")).collect()) == [2, 3]
 
 
 def test_fees():
@@ -218,3 +218,23 @@ def test_reference_behaviour(spark):
     assert got["responseTime"]["upper_binds"] and not got["responseTime"]["lower_binds"]
     share = space.compliance(wl.verdicts(spark, "/root/testdata/sf0.1", 0.41, load=True)).first()
     assert (share["inside"], share["judged"]) == (522, 720)
+
+
+def test_periods_and_registered_functions(spark):
+    """Ends are exclusive, open periods hold to the end, overlaps give both, other keys and nulls give none."""
+    left = spark.createDataFrame([("a", at(0)), ("a", at(5)), ("a", at(12, 3)), ("b", at(5)), (None, at(5)), ("a", None)], "k string, t timestamp")
+    periods = spark.createDataFrame([("a", at(0), at(5), 1), ("a", at(4), None, 2), ("c", at(0), None, 3), ("a", at(18, 4), None, 4)], "k string, f timestamp, u timestamp, v int")
+    for seconds in (3600, 86_400):
+        got = joins.interval_join(left, periods, "k", "t", "f", "u", seconds).select("t", "v").collect()
+        assert sorted((r["t"], r["v"]) for r in got) == [(at(0), 1), (at(5), 2), (at(12, 3), 2)]
+    assert joins.interval_join(left.limit(0), periods, "k", "t", "f", "u").count() == 0
+    with pytest.raises(ValueError):
+        pathway.evaluate_pathways({}, {"VM": []})
+
+
+def test_chunked_map_keeps_all_hits(spark):
+    rows = spark.createDataFrame([("e", at(h), [float(h % 3)]) for h in range(30)], "element_id string, window_start timestamp, vector array<double>")
+    merged = som.SomPathway().chunked(rows, F.floor(F.hour("window_start") / 8), 0.5)
+    whole = som.SomPathway().fit(rows)
+    assert merged.agg(F.sum("hits")).first()[0] == whole.agg(F.sum("hits")).first()[0] == 30
+    assert {r["element_id"] for r in merged.collect()} == {"e"}
