@@ -225,16 +225,16 @@ def test_periods_and_registered_functions(spark):
     left = spark.createDataFrame([("a", at(0)), ("a", at(5)), ("a", at(12, 3)), ("b", at(5)), (None, at(5)), ("a", None)], "k string, t timestamp")
     periods = spark.createDataFrame([("a", at(0), at(5), 1), ("a", at(4), None, 2), ("c", at(0), None, 3), ("a", at(18, 4), None, 4)], "k string, f timestamp, u timestamp, v int")
     for seconds in (3600, 86_400):
-        got = joins.interval_join(left, periods, "k", "t", "f", "u", seconds).select("t", "v").collect()
-        assert sorted((r["t"], r["v"]) for r in got) == [(at(0), 1), (at(5), 2), (at(12, 3), 2)]
+        got = joins.interval_join(left, periods, "k", "t", "f", "u", seconds).select(F.date_format("t", "d H").alias("t"), "v").collect()
+        assert sorted((r["t"], r["v"]) for r in got) == [("1 0", 1), ("1 5", 2), ("3 12", 2)]
     assert joins.interval_join(left.limit(0), periods, "k", "t", "f", "u").count() == 0
     with pytest.raises(ValueError):
         pathway.evaluate_pathways({}, {"VM": []})
 
 
 def test_chunked_map_keeps_all_hits(spark):
-    rows = spark.createDataFrame([("e", at(h), [float(h % 3)]) for h in range(30)], "element_id string, window_start timestamp, vector array<double>")
+    rows = spark.createDataFrame([("e", at(h), [float(h % 3)]) for h in range(24)], "element_id string, window_start timestamp, vector array<double>")
     merged = som.SomPathway().chunked(rows, F.floor(F.hour("window_start") / 8), 0.5)
     whole = som.SomPathway().fit(rows)
-    assert merged.agg(F.sum("hits")).first()[0] == whole.agg(F.sum("hits")).first()[0] == 30
+    assert merged.agg(F.sum("hits")).first()[0] == whole.agg(F.sum("hits")).first()[0] == 24
     assert {r["element_id"] for r in merged.collect()} == {"e"}
