@@ -157,21 +157,35 @@ def supply_levels(spark, sf_dir, price: float = 0.12) -> tuple[dict[str, DataFra
     """Supplier, nation, region and market by month.  Customers are counted anew at each level: suppliers share them."""
     from .functions.expressions import broadcast_checked
 
-    rows = supply_months(spark, sf_dir).withColumn("element_id", F.concat(F.lit("supplier-"), F.col("l_suppkey").cast("string")))
+    folded = supply_months(spark, sf_dir).groupBy("window_start", "l_suppkey", "o_custkey").agg(F.sum("l_quantity").alias("quantity"), F.sum("revenue").alias("revenue"), F.sum("returned").alias("returned"), F.count("returned").alias("lines"))
+    # Lines and orders are joined once; every level is asked of the folded table.
+    rows = stored(folded, "supply").withColumn("element_id", F.concat(F.lit("supplier-"), F.col("l_suppkey").cast("string")))
     elements = supply_structure(spark, sf_dir)
     pairs = structure.closure(elements)
-    metrics = [F.count_distinct("o_custkey").cast("double").alias("clients"), F.sum("l_quantity").alias("throughput"), F.sum("revenue").alias("revenue"), F.avg("returned").alias("returnShare"), (F.count_distinct("element_id") * F.lit(price)).alias("costPerMonth")]
-    levels = {VM: rows.groupBy("window_start", "element_id").agg(*metrics)}
+    sums = [F.sum(c).alias(c) for c in ("quantity", "revenue", "returned", "lines")]
+    customer = ["window_start", "element_id", "o_custkey"]
+
+    def level_of(part: DataFrame, machines: DataFrame | None) -> DataFrame:
+        """Rows of one customer each, so clients are a plain count; machines of the level are counted from their own table."""
+        seen = part.groupBy("window_start", "element_id").agg(F.count("o_custkey").cast("double").alias("clients"), F.sum("quantity").alias("throughput"), F.sum("revenue").alias("revenue"), F.try_divide(F.sum("returned"), F.sum("lines")).alias("returnShare"))
+        if machines is None:
+            return seen.withColumn("costPerMonth", F.lit(price))
+        return seen.join(machines.groupBy("window_start", "element_id").agg((F.count("*") * F.lit(price)).alias("costPerMonth")), ["window_start", "element_id"])
+
+    # Customers are folded from level to level; each machine appears once a window in ``machines``.
+    part, machines = rows.select(*customer, "quantity", "revenue", "returned", "lines"), rows.select("window_start", "element_id").distinct()
+    levels = {VM: level_of(part, None)}
     for level in (UNIT, TOPOLOGY, SERVICE):
-        up = pairs.where((F.col("ancestor_level") == level) & (F.col("descendant_level") == VM)).select(F.col("descendant_id").alias("element_id"), "ancestor_id")
-        joined = rows.join(broadcast_checked(up), "element_id")
-        levels[level] = joined.groupBy("window_start", F.col("ancestor_id").alias("__a")).agg(*metrics).withColumnRenamed("__a", "element_id")
+        up = broadcast_checked(pairs.where((F.col("ancestor_level") == level) & (F.col("hops") == 1)).select(F.col("descendant_id").alias("element_id"), "ancestor_id"))
+        lift = lambda df, up=up: df.join(up, "element_id").drop("element_id").withColumnRenamed("ancestor_id", "element_id")
+        part, machines = lift(part).groupBy(*customer).agg(*sums), lift(machines)
+        levels[level] = level_of(part, machines)
     return {k: v.withColumn("costPerClient", F.try_divide("costPerMonth", "clients")) for k, v in levels.items()}, elements
 
 
 def supply_space(spark, sf_dir, limit: float):
     levels, _ = supply_levels(spark, sf_dir)
-    long = snapshot.to_long(levels, [])
+    long = stored(snapshot.to_long(levels, []), "supply-long")
     return space.MinMaxSpace().fit(space.gate(long, space.requirements(spark, space.requirement("market", "costPerClient", upper=limit))))
 
 
