@@ -1,8 +1,10 @@
 """Quality rules by distribution divergence (DataFrame functions only).
 
 Each text becomes two histograms: of character classes, and of the common words of its language with one cell
-for all others.  Both are compared with the language's reference, the pooled histograms of all its texts, by
-Jensen-Shannon distance (base 2, so 0 to 1).  A text fails a histogram only if it is long enough to tell
+for words of punctuation and symbols alone (separators and the like) and one for all others.  Both are compared
+with the language's reference, the pooled histograms of all its texts, by Jensen-Shannon distance (base 2, so 0
+to 1).  With common words at 0.17 to 0.19 of the references, a text without any lies just above ``max_common``
+and clean texts of ``guard_words`` just below.  A text fails a histogram only if it is long enough to tell
 (``min_chars``, ``min_words``) and if the language's reference rests on ``min_reference`` texts.  Counting
 rules (few words, repeated windows) come first and fail a text whatever its divergence.
 
@@ -30,6 +32,8 @@ COMMON = {
 }
 #: Character classes in the order in which they are taken out of the text; whatever is left is the last class.
 CLASSES = {"lower": r"[a-z\x20\x09-\x0D]+", "upper": r"[A-Z]+", "digit": r"[0-9]+", "symbol": r"[#*$%&|<>!=+~^{}\[\]\\/@_`]+", "stop": r"[.,;:?'\"()-]+"}
+#: A word of punctuation and symbols alone, with the white space before it.
+BARE = r"(?:^|[\x20\x09-\x0D])[\p{P}\p{S}]++(?![^\x20\x09-\x0D])"
 WINDOW = 5
 
 
@@ -63,6 +67,7 @@ def measures(docs: DataFrame) -> DataFrame:
         F.size("words").cast("long").alias("n_words"),
         F.length(F.array_join("words", "")).cast("long").alias("word_chars"),
         F.regexp_count("text", F.lit(r"[#*$%&|<>]")).cast("long").alias("n_symbols"),
+        F.regexp_count("text", F.lit(BARE)).alias("bare"),
         (F.size(lines) - F.size(F.array_distinct(lines))).cast("long").alias("n_dup_lines"),
         grams.alias("grams"),
         F.col("text").alias("left0"),
@@ -85,6 +90,7 @@ def measures(docs: DataFrame) -> DataFrame:
     hist = none
     for code, words in COMMON.items():
         hist = F.when(F.col("lang") == code, F.array(*[_count(k) for k in words])).otherwise(hist)
+    hist = F.concat(hist, F.array("bare"))
     others = lambda total, cells: F.concat(cells, F.array((total - F.aggregate(cells, F.lit(0), lambda s, x: s + x)).cast("int")))
     full = at.select("doc_id", "uid", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", F.coalesce(covered, F.lit(0)).cast("long").alias("n_repeat_words"), "classes", hist.alias("hist"))
     return full.select("doc_id", "uid", "lang", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "classes", others(F.col("n_words"), F.col("hist")).alias("common"))
@@ -105,11 +111,11 @@ def js_distance(p: str, q: str) -> Column:
 def references(measured: DataFrame) -> DataFrame:
     """lang, texts, ref_classes, ref_common: one row for each known language and one for the rest."""
     sums = lambda c, n: F.array(*[F.sum(F.col(c)[i].cast("double")) for i in range(n)])
-    pooled = measured.groupBy("lang").agg(F.count("*").alias("texts"), sums("classes", len(CLASSES) + 1).alias("c"), sums("common", len(COMMON["en"]) + 1).alias("w"))
+    pooled = measured.groupBy("lang").agg(F.count("*").alias("texts"), sums("classes", len(CLASSES) + 1).alias("c"), sums("common", len(COMMON["en"]) + 2).alias("w"))
     return pooled.select("lang", "texts", _shares("c").alias("ref_classes"), _shares("w").alias("ref_common"))
 
 
-def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_words: int = 50, guard_chars: int = 200, min_reference: int = 20, max_classes: float = 0.35, max_common: float = 0.7) -> DataFrame:
+def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_words: int = 50, guard_chars: int = 200, min_reference: int = 20, max_classes: float = 0.35, max_common: float = 0.3) -> DataFrame:
     """``measured`` with base_failed, the two distances and kept."""
     # One row for each known language and one for all others: broadcast by construction.
     known = measured.join(F.broadcast(references(measured)), "lang")
@@ -119,7 +125,7 @@ def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_
     ).withColumn("js_classes", js_distance("p_classes", "ref_classes")).withColumn("js_common", js_distance("p_common", "ref_common"))
     base = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat * F.col("n_words"))
     trusted = F.col("texts") >= min_reference
-    odd = trusted & (((F.col("word_chars") >= guard_chars) & (F.col("js_classes") > max_classes)) | ((F.col("lang") != "") & (F.col("n_words") >= guard_words) & (F.col("js_common") > max_common)))
+    odd = trusted & (((F.col("word_chars") >= guard_chars) & (F.col("js_classes") > max_classes)) | ((F.col("n_words") >= guard_words) & (F.col("js_common") > max_common)))
     return scored.select("doc_id", "uid", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & ~odd).alias("kept"), "js_classes", "js_common")
 
 

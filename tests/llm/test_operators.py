@@ -242,6 +242,19 @@ def test_quality_odd_rows(odd, none):
     assert left.columns == odd.columns and left.where("text IS NULL").count() == 0
 
 
+def test_quality_common_words_and_separators(spark):
+    def text(i, n=100, common=("the", "of", "and", "to"), every=5):
+        return " ".join(common[j // every % len(common)] if common and j % every == 0 else f"{'bcdfgklm'[j % 8]}a{'nrst'[(i + j) % 4]}o{'bcdfgklmnp'[(j // 3 + i) % 10]}e" for j in range(n)) + "."
+
+    menu = lambda i: " | ".join(f"{'bcdfgklm'[j % 8]}a{'nrst'[(i + j) % 4]}o{'bcdfgklmnp'[(j // 3 + i) % 10]}e" for j in range(50))
+    clean = [(i, text(i), lang) for i in range(30) for lang in ("en", "xx")]
+    extra = [(100, text(40, common=()), "en"), (101, menu(41), "en"), (102, menu(42), "xx"), (103, text(43, every=10), "en"), (104, text(44, n=30, common=()), "en"), (105, text(45, common=()), "xx")]
+    got = {(r["doc_id"], r["js_common"] > 0.3): r["kept"] for r in rows(quality_rules.assess(spark.createDataFrame(clean + extra, "doc_id long, text string, lang string").coalesce(2))) if not r["base_failed"]}
+    assert len({d for d, _ in got}) == 36
+    # Fewer common words than usual, too few words to tell, and a language whose common words are not known are no failures.
+    assert {d for (d, _), kept in got.items() if not kept} == {100, 101, 102}
+
+
 def test_js_distance(spark):
     df = spark.createDataFrame([([1.0, 0.0], [0.0, 1.0]), ([0.5, 0.5], [0.5, 0.5])], "p array<double>, q array<double>")
     assert [round(r[0], 9) for r in rows(df.select(quality_rules.js_distance("p", "q")))] == [1.0, 0.0]
