@@ -110,5 +110,5 @@ def findings(docs: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = BASE
 
 
 def scan_all(docs: DataFrame) -> DataFrame:
-    """The first scan of a corpus, with an empty ledger, joined back to all paths."""
-    return findings(docs, materialise(scan(docs).where(F.size("spans") > 0), "ledger"))
+    """The first scan of a corpus, with an empty ledger, joined back to all paths.  The ledger holds clean blobs too."""
+    return findings(docs, materialise(scan(docs), "ledger"))

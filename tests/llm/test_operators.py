@@ -113,6 +113,14 @@ def test_secret_ledger_is_incremental(spark, odd, none):
     assert secrets.scan_all(none).count() == 0
 
 
+def test_secret_ledger_of_first_scan_knows_clean_blobs(odd, monkeypatch):
+    written = []
+    monkeypatch.setattr(secrets, "materialise", lambda df, name: written.append(common.materialise(df, name)) or written[-1])
+    got = rows(secrets.scan_all(odd))
+    assert len(got) == odd.count() and len(written) == 1
+    assert secrets.scan(odd, written[0]).count() == 0
+
+
 # 3 -----------------------------------------------------------------------------------------------------------
 
 
