@@ -44,5 +44,21 @@ def text_or_empty(name: str = "text") -> Column:
 
 
 def row_uid(*names: str) -> Column:
-    """Content identity of a row.  Nulls and empty strings differ, repeated rows share it."""
-    return F.xxhash64(*[c for n in names for c in (F.col(n).isNull(), F.col(n))])
+    """Content identity of a row, 128 bits.  Nulls and empty strings differ, repeated rows share it."""
+    parts = [F.concat(F.when(F.col(n).isNull(), "n").otherwise("v"), F.coalesce(F.col(n).cast("string"), F.lit(""))) for n in names]
+    return F.unhex(F.md5(F.concat_ws(":", *parts)))
+
+
+#: Ids of rows are broadcast up to this number (about 80 bytes each in memory).
+FEW = 500_000
+
+
+def few(ids: DataFrame) -> DataFrame:
+    """``ids`` marked for a broadcast if a count shows that they are few, else for a hashed join, which sorts nothing."""
+    return F.broadcast(ids) if ids.limit(FEW + 1).count() <= FEW else ids.hint("shuffle_hash")
+
+
+def without(docs: DataFrame, bad: DataFrame) -> DataFrame:
+    """``docs`` without the rows whose identity (id and text) is in the written table ``bad`` (uid)."""
+    uid = "__uid"
+    return docs.withColumn(uid, row_uid("doc_id", "text")).join(few(bad.select(F.col("uid").alias(uid))), uid, "left_anti").drop(uid)

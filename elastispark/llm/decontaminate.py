@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, row_uid, text_or_empty
+from .common import materialise, row_uid, text_or_empty, without
 
 _SPACE = bytes(c if 0x30 <= c <= 0x39 or 0x61 <= c <= 0x7A or c >= 0x80 else c + 32 if 0x41 <= c <= 0x5A else 0x20 for c in range(256))
 
@@ -114,7 +114,7 @@ def _match(docs: DataFrame, items: list[tuple[str | None, bytes]], size: int) ->
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(n, pa.int64()), pa.array(spans, pa.list_(pa.int64())), pa.array(found, pa.list_(pa.string()))], ["doc_id", "uid", "n_words", "spans", "items"])
 
     narrow = docs.select(F.col("doc_id").cast("long"), row_uid("doc_id", "text").alias("uid"), text_or_empty().cast("binary").alias("text"))
-    return narrow.mapInArrow(run, "doc_id long, uid long, n_words long, spans array<long>, items array<string>")
+    return narrow.mapInArrow(run, "doc_id long, uid binary, n_words long, spans array<long>, items array<string>")
 
 
 def _digest(matched: DataFrame) -> DataFrame:
@@ -129,7 +129,7 @@ def _digest(matched: DataFrame) -> DataFrame:
                 sha.append(hashlib.sha256(",".join(ids).encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(hit, pa.int64()), pa.array(n, pa.int64()), pa.array(sha), pa.array([h > 0 for h in hit])], ["doc_id", "uid", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
 
-    return matched.mapInArrow(run, "doc_id long, uid long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+    return matched.mapInArrow(run, "doc_id long, uid binary, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, size: int = 10, block_bytes: int = 8_000_000) -> DataFrame:
@@ -154,7 +154,6 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 10, block_bytes:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """``docs`` without the contaminated rows."""
-    uid = "__uid"
-    bad = materialise(matches(docs, benchmark, **options).where("contaminated").select(F.col("uid").alias(uid)).distinct(), "contaminated")
-    return docs.withColumn(uid, row_uid("doc_id", "text")).join(bad, uid, "left_anti").drop(uid)
+    """``docs`` without the contaminated rows; texts are not dealt out for it."""
+    bad = matches(docs, benchmark, **options).where("contaminated").select("uid").distinct()
+    return without(docs, materialise(bad, "contaminated"))

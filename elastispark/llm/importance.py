@@ -71,7 +71,7 @@ def score(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(c) for c in cells], pa.int64()), pa.array([float(w[c].sum()) for c in cells], pa.float64())], ["doc_id", "uid", "n_features", "log_ratio"])
 
     narrow = docs.select(F.col("doc_id").cast("long"), row_uid("doc_id", "text").alias("uid"), text_or_empty().cast("binary").alias("text"))
-    return narrow.mapInArrow(run, "doc_id long, uid long, n_features long, log_ratio double")
+    return narrow.mapInArrow(run, "doc_id long, uid binary, n_features long, log_ratio double")
 
 
 def kth_largest(rows: DataFrame, column: str, k: int, enough: int = 10_000, bins: int = 1024) -> float | None:

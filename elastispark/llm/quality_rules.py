@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, materialise, row_uid, text_or_empty
+from .common import WORD, materialise, row_uid, text_or_empty, without
 
 SPACE = r"[\x20\x09-\x0D]"
 #: Common function words by language.
@@ -135,7 +135,6 @@ def assess(docs: DataFrame, **limits) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, **limits) -> DataFrame:
-    """``docs`` without the rows that fail."""
-    uid = "__uid"
-    good = judge(materialise(measures(docs), "measures"), **limits).where("kept").select(F.col("uid").alias(uid)).distinct()
-    return docs.withColumn(uid, row_uid("doc_id", "text")).join(good, uid, "left_semi").drop(uid)
+    """``docs`` without the rows that fail; texts are not dealt out for it."""
+    bad = judge(materialise(measures(docs), "measures"), **limits).where(~F.col("kept")).select("uid").distinct()
+    return without(docs, materialise(bad, "rejected"))

@@ -64,7 +64,7 @@ def fingerprints(docs: DataFrame, shingle: int = 4) -> DataFrame:
             )
 
     narrow = docs.select(F.col("doc_id").cast("long"), row_uid("doc_id", "text").alias("uid"), text_or_empty().cast("binary").alias("text"))
-    return narrow.mapInArrow(run, "doc_id long, uid long, fp long")
+    return narrow.mapInArrow(run, "doc_id long, uid binary, fp long")
 
 
 class Forest:

@@ -3,6 +3,7 @@
 import brute
 import corpus_pipeline
 from elastispark.llm import mixing, sharding
+from test_near_copies import keepers
 
 
 def test_stages(spark, sf_dir, docs):
@@ -18,7 +19,7 @@ def test_stages(spark, sf_dir, docs):
         if name == "quality":
             assert not any(brute.quality(text[d])[5] for d in after)
         elif name == "near_duplicates":
-            assert set(after) == {c for _, c in brute.components(list(text.items())).values()} and len(after) == len(set(after))
+            assert set(after) == keepers(list(text.items()))[0] and len(after) == len(set(after))
         elif name == "decontamination":
             bench = [tuple(r) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()]
             assert set(after) == {d for d, x in brute.leaks(list(text.items()), bench).items() if not x[4]}
