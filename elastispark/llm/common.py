@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Words are maximal runs of anything but ASCII white space.
@@ -62,3 +62,21 @@ def without(docs: DataFrame, bad: DataFrame) -> DataFrame:
     """``docs`` without the rows whose identity (id and text) is in the written table ``bad`` (uid)."""
     uid = "__uid"
     return docs.withColumn(uid, row_uid("doc_id", "text")).join(few(bad.select(F.col("uid").alias(uid))), uid, "left_anti").drop(uid)
+
+
+def numbered(docs: DataFrame, repeated: DataFrame, uid: str, nth: str) -> DataFrame:
+    """``docs`` (with its identity in ``uid``) with a number in ``nth``: only rows whose identity is in the written
+    table ``repeated`` are sorted for it, all others are the first of their kind."""
+    if repeated.isEmpty():
+        return docs.withColumn(nth, F.lit(1))
+    marked = few(repeated.select(F.col("uid").alias(uid)))
+    again = docs.join(marked, uid, "left_semi").withColumn(nth, F.row_number().over(Window.partitionBy(uid).orderBy(F.lit(0))))
+    return docs.join(marked, uid, "left_anti").withColumn(nth, F.lit(1)).unionByName(again)
+
+
+def keep(docs: DataFrame, rows: DataFrame, kept: DataFrame) -> DataFrame:
+    """One row of ``docs`` for each identity in ``kept`` (distinct); ``rows`` has the identity of each row of ``docs``."""
+    uid, nth = "__uid", "__nth"
+    times = materialise(rows.groupBy("uid").count().join(kept.withColumn("kept", F.lit(True)), "uid", "left").where("kept IS NULL OR count > 1"), "times")
+    out = without(docs, times.where("kept IS NULL").select("uid")).withColumn(uid, row_uid("doc_id", "text"))
+    return numbered(out, times.where("kept").select("uid"), uid, nth).where(F.col(nth) == 1).drop(uid, nth)
