@@ -2,15 +2,17 @@
 
 A fingerprint is linked to every other one within ``radius`` differing bits.  64 bits are cut into
 ``radius + g`` blocks, so two linked fingerprints agree on at least ``g`` whole blocks; each choice of ``g``
-blocks with their bits is a shard, and linked fingerprints meet in one.  In every shard a BK-tree (children
-keyed by their integer Hamming distance to the parent) is searched along the edges within the radius.
+blocks with some of their bits is a shard, and linked fingerprints meet in one.  Of each block only as many bits
+name a shard as leave about ``SHARD`` fingerprints in it, so there are few shards and the search inside is that of
+a BK-tree: children keyed by their integer Hamming distance to the parent, followed along the edges within the radius.
 
 A tree over all fingerprints has no size bound and is never broadcast.  A shard is cut into trees of at most
 ``tree_size`` fingerprints; each tree goes, with one block of queries of the same shard, to a task of its own.
 Shards give a spanning forest of their links, never all pairs.
 
 Defined results: a null text counts as empty; texts without a word have fingerprint zero and link like any
-other; repeated rows each return a row; a row with a null id takes part in its group but never names it
+other; very long texts count whole; a bit that is set in just half of the shingles is 0; equal fingerprints are one
+key; ``doc_id`` is an integer or a text of one (others become null); repeated rows each return a row; a row with a null id takes part in its group but never names it
 (``component_id`` is null where a whole group has no id); an empty table gives an empty result; further
 columns are left out of the query and kept by ``keep_one``.
 """
@@ -26,10 +28,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, row_uid, text_or_empty
+from .common import keep, materialise, row_uid, text_or_empty
 
 SEED = 42
 SALTS = 32
+#: Fingerprints that an even shard holds.
+SHARD = 1024
 
 
 def fingerprint(text: bytes, shingle: int = 4) -> int:
@@ -97,8 +101,8 @@ class Forest:
 class BKTree:
     """BK-tree over distinct 64-bit keys; small subtrees stay flat arrays."""
 
-    def __init__(self, keys: np.ndarray, at: np.ndarray, leaf: int = 48):
-        self.keys = keys
+    def __init__(self, keys: np.ndarray, at: np.ndarray, leaf: int = 16):
+        self.keys, self.nodes, self.compared = keys, 0, 0
         self.root: tuple = ()
         todo: list[tuple[dict | None, int, np.ndarray]] = [(None, 0, at)]
         while todo:
@@ -107,6 +111,7 @@ class BKTree:
                 node: tuple = (None, part)
             else:
                 children: dict[int, tuple] = {}
+                self.nodes += 1
                 node = (int(part[0]), children)
                 rest = part[1:]
                 far = np.bitwise_count(keys[rest] ^ keys[part[0]])
@@ -122,6 +127,7 @@ class BKTree:
         keys, todo = self.keys, [(self.root, queries)]
         while todo:
             (pivot, below), asked = todo.pop()
+            self.compared += len(asked) * (len(below) if pivot is None else 1)
             if pivot is None:
                 step = max(1, 2_000_000 // max(1, len(below)))
                 for i in range(0, len(asked), step):
@@ -151,19 +157,22 @@ def link_shard(keys: np.ndarray, side: np.ndarray, radius: int) -> tuple[np.ndar
     return keys[a], keys[b]
 
 
-def _blocks(n: int, radius: int) -> tuple[int, int]:
-    """Blocks and how many of them make a shard's name, so that even fingerprints make small shards."""
+def _blocks(n: int, radius: int) -> tuple[int, int, int]:
+    """Blocks, how many of them name a shard and how many bits of each, so that even fingerprints make shards of ``SHARD``."""
+    need = max(0, (max(1, n) // SHARD).bit_length())
     for g in range(1, 6):
-        if n <= 64 * 2 ** (64 * g // (radius + g)):
-            return radius + g, g
-    return radius + 6, 6
+        if need <= g * (64 // (radius + g)):
+            return radius + g, g, -(-need // g)
+    return radius + 6, 6, 64 // (radius + 6)
 
 
-def _shard_columns(blocks: int, g: int) -> list[Column]:
-    edges = [64 * i // blocks for i in range(blocks + 1)]
+def _shard_columns(blocks: int, g: int, bits: int) -> list[Column]:
+    if not bits:  # one shard holds all
+        return [F.struct(F.lit(0).cast("short").alias("table"), F.lit(0).cast("long").alias("bits"))]
+    starts = [64 * i // blocks for i in range(blocks)]
     shards = []
     for k, chosen in enumerate(combinations(range(blocks), g)):
-        mask = sum(((1 << edges[i + 1]) - (1 << edges[i])) for i in chosen)
+        mask = sum(((1 << bits) - 1) << starts[i] for i in chosen)
         mask -= (mask >> 63) << 64
         shards.append(F.struct(F.lit(k).cast("short").alias("table"), F.col("fp").bitwiseAND(F.lit(mask).cast("long")).alias("bits")))
     return shards
@@ -171,8 +180,7 @@ def _shard_columns(blocks: int, g: int) -> list[Column]:
 
 def links(fps: DataFrame, n: int, radius: int = 4, tree_size: int = 4096) -> DataFrame:
     """Edges a, b that span the components of the fingerprints in column ``fp`` (distinct, ``n`` of them)."""
-    blocks, g = _blocks(n, radius)
-    keyed = fps.select("fp", F.explode(F.array(*_shard_columns(blocks, g))).alias("s")).select("fp", "s.table", "s.bits")
+    keyed = fps.select("fp", F.explode(F.array(*_shard_columns(*_blocks(n, radius)))).alias("s")).select("fp", "s.table", "s.bits")
     hot = keyed.groupBy("table", "bits").count().where(F.col("count") > tree_size).select("table", "bits", F.ceil(F.col("count") / tree_size).cast("int").alias("trees"))
     block = F.pmod(F.xxhash64("fp"), F.col("trees")).cast("int")
     other = F.explode(F.sequence(F.lit(0), F.col("trees") - 1)).alias("other")
@@ -262,11 +270,6 @@ def components(docs: DataFrame, **options) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one row left of each group: the one with the smallest id."""
-    from pyspark.sql import Window
-
-    _, groups = near_duplicates(docs, **options)
-    uid, nth = "__uid", "__nth"
-    kept = groups.select(F.col("keeper").alias(uid)).distinct()
-    first = Window.partitionBy(uid).orderBy(F.lit(0))
-    return docs.withColumn(uid, row_uid("doc_id", "text")).join(kept, uid, "left_semi").withColumn(nth, F.row_number().over(first)).where(F.col(nth) == 1).drop(uid, nth)
+    """``docs`` with one row left of each group: the one with the smallest id; of equal rows any one."""
+    rows, groups = near_duplicates(docs, **options)
+    return keep(docs, rows.select("uid"), groups.select(F.col("keeper").alias("uid")).distinct())
