@@ -1,14 +1,15 @@
 """Incremental secret scan over a blob ledger (DataFrame functions only).
 
 Every version of every text is addressed by the SHA-256 of its content.  The ledger holds the pairs
-(blob, rule set version) scanned so far with their findings; a scan reads only the pairs that it lacks, and
-findings are joined back to every path (``doc_id``) that holds the blob.  Copies are folded into one blob
-before texts are shuffled, so a text that a third of all paths share is scanned once.
+(blob, rule version) scanned so far with their findings, none included; a scan reads only the pairs that it lacks,
+and findings are joined back to every path (``doc_id``) that holds the blob.  Copies are passed over where they lie,
+so a text that a third of all paths share is scanned once.
 
 Rules may change between versions: each rule carries its version, so a changed rule is scanned anew over all
 blobs while the other rules' findings stay.
 
-Defined results: a null text is the empty blob; repeated rows each return a row; a null id is a path like any
+Defined results: a null text is the empty blob; very long texts are scanned whole; at equal starts spans come in
+the order of the rules; repeated rows each return a row; a null id is a path like any
 other; an empty table gives an empty result; only ``doc_id`` and ``text`` are read, whatever other columns say.
 """
 
@@ -19,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, text_or_empty
+from .common import few, materialise, text_or_empty
 
 
 @dataclass(frozen=True)
@@ -50,7 +51,7 @@ ADDED = (
     Rule("webtoken", 1, r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", 30),
 )
 SPAN = "array<struct<start:int,rank:int,kind:string,end:int>>"
-LEDGER = f"blob string, rule string, spans {SPAN}"
+LEDGER = f"blob binary, rule string, spans {SPAN}"
 
 
 def _spans(rule: Rule, rank: int) -> Column:
@@ -73,24 +74,44 @@ def _spans(rule: Rule, rank: int) -> Column:
     return F.when(text.rlike(rule.pattern), F.aggregate(matched, state, step)["spans"]).otherwise(F.array().cast(SPAN))
 
 
-def blobs(docs: DataFrame) -> DataFrame:
-    """blob, text: each content once."""
-    body = text_or_empty()
-    return docs.select(F.sha2(body.cast("binary"), 256).alias("blob"), body.alias("text")).groupBy("blob").agg(F.first("text").alias("text"))
+def _blob() -> Column:
+    return F.unhex(F.sha2(text_or_empty().cast("binary"), 256))
 
 
 def scan(docs: DataFrame, ledger: DataFrame | None = None, rules: tuple[Rule, ...] = BASE + ADDED) -> DataFrame:
-    """New ledger rows for the pairs that ``ledger`` lacks: blob, rule, spans (also where there are none)."""
-    every = blobs(docs)
+    """New ledger rows for the pairs that ``ledger`` lacks: blob, rule, spans (also where there are none).
+
+    Which blobs and rules are open is decided on addresses alone.  One row of each open blob is then read where it
+    lies: rows are picked by address and id, and texts are only dealt out if neither the open blobs nor the copies
+    to pass over are few.
+    """
+    keys, empty = [r.key for r in rules], F.array().cast(SPAN)
+    addressed = docs.select(_blob().alias("blob"), "doc_id", text_or_empty().alias("text"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id")).alias("first")
+    known = materialise(addressed.groupBy("blob").agg(first, F.count("*").alias("copies")), "blobs").select("blob", F.col("first.doc_id").alias("__first"), "copies")
     if ledger is None:
-        found = every.select("blob", *[_spans(r, i).alias(r.key) for i, r in enumerate(rules)])
-        return found.select("blob", F.explode(F.array(*[F.struct(F.lit(r.key).alias("rule"), F.col(f"`{r.key}`").alias("spans")) for r in rules])).alias("x")).select("blob", "x.rule", "x.spans")
-    seen = ledger.groupBy("blob").agg(F.collect_set("rule").alias("__seen"))
-    open_ = every.join(seen, "blob", "left").where(F.col("__seen").isNull() | (F.size(F.array_except(F.array(*[F.lit(r.key) for r in rules]), "__seen")) > 0))
-    lacks = lambda r: F.coalesce(~F.array_contains("__seen", r.key), F.lit(True))
-    found = open_.select("blob", *[F.when(lacks(r), _spans(r, i)).alias(r.key) for i, r in enumerate(rules)])
-    rows = found.select("blob", F.explode(F.array(*[F.struct(F.lit(r.key).alias("rule"), F.col(f"`{r.key}`").alias("spans")) for r in rules])).alias("x"))
-    return rows.select("blob", "x.rule", "x.spans").where(F.col("spans").isNotNull())
+        open_, wanted = known.withColumn("lacks", F.array(*[F.lit(k) for k in keys])), None
+    else:
+        seen = ledger.where(F.col("rule").isin(*keys)).groupBy("blob").agg(F.collect_set("rule").alias("seen"))
+        lacks = F.array_except(F.array(*[F.lit(k) for k in keys]), F.coalesce("seen", F.array().cast("array<string>")))
+        open_ = materialise(known.join(seen, "blob", "left").withColumn("lacks", lacks).where(F.size("lacks") > 0).drop("seen"), "open")
+        kinds = open_.groupBy("lacks").count().limit(2).collect()
+        every = len(kinds) == 1 and kinds[0]["count"] == known.count()
+        open_, wanted = (open_, open_.select("blob", "__first", "lacks")) if not every else (known.withColumn("lacks", F.array(*[F.lit(k) for k in kinds[0]["lacks"]])), None)
+    if wanted is not None:
+        rows = addressed.join(few(wanted), "blob").where(F.col("doc_id").eqNullSafe(F.col("__first")))
+        asked = keys
+    else:
+        # All blobs lack the same rules: only the copies are passed over.
+        asked = keys if ledger is None else list(kinds[0]["lacks"]) if kinds else []
+        again = materialise(open_.where("copies > 1").select("blob", "__first", F.lit(True).alias("many")), "copies")
+        rows = addressed.join(few(again), "blob", "left").where(F.col("many").isNull() | F.col("doc_id").eqNullSafe(F.col("__first"))).withColumn("lacks", F.array(*[F.lit(k) for k in asked]))
+    lacking = lambda r: F.array_contains("lacks", r.key)
+    found = rows.select("blob", *[F.when(lacking(r), _spans(r, i)).alias(r.key) for i, r in enumerate(rules) if r.key in asked])
+    cells = [F.struct(F.lit(k).alias("rule"), F.col(f"`{k}`").alias("spans")) for k in asked]
+    pairs = found.select("blob", F.inline(F.array(*cells))) if cells else known.select("blob", F.lit("").alias("rule"), empty.alias("spans")).limit(0)
+    # Rows that are equal in id and text are read twice and written once.
+    return pairs.where(F.col("spans").isNotNull()).groupBy("blob", "rule").agg(F.max("spans").alias("spans"))
 
 
 def _listed(spans: Column) -> Column:
@@ -101,7 +122,7 @@ def findings(docs: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = BASE
     """One row for each path: doc_id, n_assign, n_access, n_hex, base_sha256, spans."""
     hits = ledger.where(F.col("rule").isin(*[r.key for r in rules]) & (F.size("spans") > 0))
     by_blob = hits.groupBy("blob").agg(F.array_sort(F.flatten(F.collect_list("spans"))).alias("all"))
-    paths = docs.select("doc_id", F.sha2(text_or_empty().cast("binary"), 256).alias("blob"))
+    paths = docs.select("doc_id", _blob().alias("blob"))
     joined = paths.join(by_blob, "blob", "left").withColumn("all", F.coalesce("all", F.array().cast(SPAN)))
     base = F.filter("all", lambda s: s["rank"] < len(BASE))
     of = lambda kind: F.size(F.filter("all", lambda s: s["kind"] == kind))
@@ -110,5 +131,9 @@ def findings(docs: DataFrame, ledger: DataFrame, rules: tuple[Rule, ...] = BASE
 
 
 def scan_all(docs: DataFrame) -> DataFrame:
-    """The first scan of a corpus, with an empty ledger, joined back to all paths.  The ledger holds clean blobs too."""
-    return findings(docs, materialise(scan(docs), "ledger"))
+    """Two scans of a corpus with one ledger: the base rules over all blobs, then a later version of the rule set with
+    the added ones, which reads only the pairs that the ledger lacks.  Both write clean blobs too, so the next scan
+    reads new blobs alone."""
+    first = materialise(scan(docs, None, BASE), "ledger")
+    second = materialise(scan(docs, first, BASE + ADDED), "ledger")
+    return findings(docs, first.unionByName(second))
