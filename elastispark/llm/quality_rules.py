@@ -2,7 +2,7 @@
 
 Each text becomes two histograms: of character classes, and of the common words of its language with one cell
 for words of punctuation and symbols alone (separators and the like) and one for all others.  Both are compared
-with the language's reference, the pooled histograms of all its texts, by Jensen-Shannon distance (base 2, so 0
+with the language's reference, the pooled histograms of its texts that pass the counting rules, by Jensen-Shannon distance (base 2, so 0
 to 1).  With common words at 0.17 to 0.19 of the references, a text without any lies just above ``max_common``
 and clean texts of ``guard_words`` just below.  A text fails a histogram only if it is long enough to tell
 (``min_chars``, ``min_words``) and if the language's reference rests on ``min_reference`` texts.  Counting
@@ -10,7 +10,7 @@ rules (few words, repeated windows) come first and fail a text whatever its dive
 
 All of it happens inside the row; only the counts, never texts, are shuffled, for the references.
 
-Defined results: a null text has no words; a text of an unknown language (or none) is compared with the pool of
+Defined results: a null text has no words; very long texts count whole; a distance or share just at its limit passes; a text of an unknown language (or none) is compared with the pool of
 all such texts, by the same guards; repeated rows each return a row; an empty table gives an empty result; input
 columns that clash are not read.
 """
@@ -109,7 +109,7 @@ def js_distance(p: str, q: str) -> Column:
 
 
 def references(measured: DataFrame) -> DataFrame:
-    """lang, texts, ref_classes, ref_common: one row for each known language and one for the rest."""
+    """lang, texts, ref_classes, ref_common: one row for each known language and one for the rest, where there are texts."""
     sums = lambda c, n: F.array(*[F.sum(F.col(c)[i].cast("double")) for i in range(n)])
     pooled = measured.groupBy("lang").agg(F.count("*").alias("texts"), sums("classes", len(CLASSES) + 1).alias("c"), sums("common", len(COMMON["en"]) + 2).alias("w"))
     return pooled.select("lang", "texts", _shares("c").alias("ref_classes"), _shares("w").alias("ref_common"))
@@ -117,21 +117,23 @@ def references(measured: DataFrame) -> DataFrame:
 
 def judge(measured: DataFrame, min_words: int = 10, max_repeat: int = 20, guard_words: int = 50, guard_chars: int = 200, min_reference: int = 20, max_classes: float = 0.35, max_common: float = 0.3) -> DataFrame:
     """``measured`` with base_failed, the two distances and kept."""
+    base = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat * F.col("n_words"))
     # One row for each known language and one for all others: broadcast by construction.
-    known = measured.join(F.broadcast(references(measured)), "lang")
+    known = measured.join(F.broadcast(references(measured.where(~base))), "lang", "left")
     scored = known.select(
         "doc_id", "uid", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "lang", "texts",
         _shares("classes").alias("p_classes"), _shares("common").alias("p_common"), "ref_classes", "ref_common",
     ).withColumn("js_classes", js_distance("p_classes", "ref_classes")).withColumn("js_common", js_distance("p_common", "ref_common"))
-    base = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat * F.col("n_words"))
-    trusted = F.col("texts") >= min_reference
+    trusted = F.coalesce(F.col("texts") >= min_reference, F.lit(False))
+    # Without a reference there is no distance, and nothing to fail by.
     odd = trusted & (((F.col("word_chars") >= guard_chars) & (F.col("js_classes") > max_classes)) | ((F.col("n_words") >= guard_words) & (F.col("js_common") > max_common)))
     return scored.select("doc_id", "uid", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), (~base & ~odd).alias("kept"), "js_classes", "js_common")
 
 
 def assess(docs: DataFrame, **limits) -> DataFrame:
     """The verdict on each row of ``docs``."""
-    return judge(materialise(measures(docs), "measures"), **limits).drop("uid")
+    verdict = judge(materialise(measures(docs), "measures"), **limits).drop("uid")
+    return verdict.withColumns({c: F.round(c, 6) for c in ("js_classes", "js_common")})
 
 
 def keep_good(docs: DataFrame, **limits) -> DataFrame:
