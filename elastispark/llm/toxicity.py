@@ -4,10 +4,12 @@ Words, word pairs and pairs with one word between are hashed into 2 ** 22 cells;
 FTRL gives each coordinate a learning rate of its own and L1 sets most weights to zero, so the model is a short
 list that is broadcast (2 ** 22 weights at most, a few thousand in practice).
 
-Training reads at most ``max_rows`` labelled rows, chosen by a hash of the id (the one bounded sample here), and
-none whose ``crc32(doc_id) % 5`` is 0: those are held out.  All rows are scored over their whole texts.
+Training reads at most ``max_rows`` labelled rows whose cells take ``max_bytes`` at most, chosen by a hash of the id (the
+one bounded sample here), and none whose ``crc32(doc_id) % 5`` is 0: those are held out.  All rows are scored over their whole texts.
 
-Defined results: a null or empty text gets the score of the bias; a null id is never held out and never trains;
+Defined results: a null or empty text gets the score of the bias; very long texts are scored whole; a score of just 0.5
+is predicted 1; a document labelled twice is toxic if any label says so, and one that stands in the table twice trains
+twice; ``doc_id`` is an integer or a text of one (others become null); a null id is never held out and never trains;
 without both labels among the training rows all scores are 0.01; repeated rows each return a row; an empty table
 gives an empty result; language, source and other columns are not read.
 """
@@ -18,10 +20,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import materialise, text_or_empty
 from .features import Hasher, grams
 
 BITS = 22
@@ -53,7 +55,7 @@ class Ftrl:
         self.n[at] = n + g * g
 
 
-def train(docs: DataFrame, labels: DataFrame, max_rows: int = 16384, epochs: int = 8, least: int = 3) -> dict[int, float]:
+def train(docs: DataFrame, labels: DataFrame, max_rows: int = 16384, epochs: int = 8, least: int = 3, max_bytes: int = 256_000_000) -> dict[int, float]:
     """Weights that are not zero, by cell.  Cells in fewer than ``least`` training texts stay out."""
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -84,6 +86,10 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = 16384, epochs: int
     chosen = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic")).where(~held_out(F.col("doc_id")))
     chosen = F.broadcast(chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows))  # max_rows rows at most
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().cast("binary").alias("text")).join(chosen, "doc_id").select("doc_id", "toxic", "text").mapInArrow(featurise, "doc_id long, toxic int, cells binary")
+    rows = materialise(rows, "features")
+    sizes = rows.groupBy("doc_id").agg(F.sum(F.octet_length("cells")).alias("bytes"))  # max_rows rows at most
+    total = F.sum("bytes").over(Window.orderBy(F.xxhash64("doc_id"), "doc_id").rowsBetween(Window.unboundedPreceding, 0))
+    rows = rows.join(F.broadcast(sizes.withColumn("total", total).where(F.col("total") <= max_bytes).select("doc_id")), "doc_id", "left_semi")
     found = rows.groupBy(F.lit(0).alias("all")).applyInArrow(learn, "cell long, weight double").collect()
     return {r["cell"]: r["weight"] for r in found} or {BIAS: UNTRAINED}
 
