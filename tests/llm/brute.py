@@ -1,6 +1,7 @@
 """Plain Python versions of the operators' contracts, written apart from the operators."""
 
 import hashlib
+import math
 import re
 import zlib
 from collections import Counter, defaultdict
@@ -153,3 +154,47 @@ def cut_repeats(docs, n=50):
         spans = sum(1 for i, g in enumerate(gone) if g and not (i and gone[i - 1]))
         out[d] = (len(b), sum(gone), spans, hashlib.sha256(kept).hexdigest())
     return out
+
+
+def _mixed(salt, bits, *hashes):
+    x, m = salt, (1 << 64) - 1
+    for h in hashes:
+        x = (x ^ h) * 0x9E3779B97F4A7C15 & m
+        x ^= x >> 29
+    return (x * 0xBF58476D1CE4E5B9 & m) >> (64 - bits)
+
+
+def log_ratios(rows, good, bits, smooth=1.0):
+    """(id, features, log ratio) of each row: words and word pairs in hashed cells, counted one by one."""
+    def cells(text):
+        h = [zlib.crc32(w) for w in (text or "").encode().split()]
+        return [_mixed(1, bits, a) for a in h] + [_mixed(2, bits, a, b) for a, b in zip(h, h[1:], strict=False)]
+
+    raw, target = Counter(), Counter()
+    for d, t in rows:
+        raw.update(cells(t))
+        if d in good:
+            target.update(cells(t))
+    size = 1 << bits
+    of = lambda c, n: math.log((c + smooth) / (n + smooth * size))
+    n_raw, n_target = raw.total(), target.total()
+    return [(d, len(cells(t)), round(float(sum(of(target[c], n_target) - of(raw[c], n_raw) for c in cells(t))), 6)) for d, t in rows]
+
+
+def ftrl(rows, alpha, beta, l1, l2):
+    """Weights of FTRL-proximal, coordinate by coordinate."""
+    z, n = defaultdict(float), defaultdict(float)
+
+    def weight(i):
+        if abs(z[i]) <= l1:
+            return 0.0
+        return -(z[i] - math.copysign(l1, z[i])) / ((beta + math.sqrt(n[i])) / alpha + l2)
+
+    for at, label in rows:
+        w = {i: weight(i) for i in at}
+        g = 1 / (1 + math.exp(-sum(w.values()))) - label
+        for i in at:
+            sigma = (math.sqrt(n[i] + g * g) - math.sqrt(n[i])) / alpha
+            z[i] += g - sigma * w[i]
+            n[i] += g * g
+    return {i: weight(i) for i in list(z)}

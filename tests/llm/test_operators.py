@@ -1,5 +1,6 @@
 """Each operator against its plain version on a given table, and on odd rows."""
 
+import itertools
 import os
 
 import brute
@@ -7,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from elastispark.llm import common, decontaminate, importance, mixing, pii, quality_rules, queries, secrets, sharding, simhash, suffixes, toxicity
+from elastispark.llm import common, decontaminate, importance, mixing, oracles, pii, quality_rules, queries, secrets, sharding, simhash, suffixes, toxicity
 
 
 def rows(df):
@@ -66,8 +67,22 @@ def test_simhash_dense_cluster_in_split_trees(spark):
 
 @pytest.mark.parametrize("n", [10, 1_000_000, 10**9, 10**11])
 def test_blocks_leave_enough_whole_blocks(n):
-    blocks, g = simhash._blocks(n, 4)
-    assert blocks - 4 == g >= 1
+    blocks, g, bits = simhash._blocks(n, 4)
+    assert blocks - 4 == g >= 1 and bits <= 64 // blocks
+    assert n / 2 ** (g * bits) <= simhash.SHARD
+
+
+def test_blocks_of_any_two_linked_fingerprints_agree(spark):
+    rng = np.random.default_rng(8)
+    base = rng.integers(0, 1 << 62, 200)
+    near = base.copy()
+    for _ in range(4):
+        near ^= np.int64(1) << rng.integers(0, 63, 200)
+    for n in (5_000, 10**7, 10**11):
+        columns = simhash._shard_columns(*simhash._blocks(n, 4))
+        df = spark.createDataFrame([(int(i), int(x)) for i, pair in enumerate(zip(base, near, strict=True)) for x in pair], "i long, fp long")
+        met = df.select("i", "fp", F.explode(F.array(*columns)).alias("s")).groupBy("i", "s").agg(F.count_distinct("fp").alias("n")).where("n = 2").select("i").distinct().count()
+        assert met == sum(int(x) != int(y) for x, y in zip(base, near, strict=True))
 
 
 def test_tree_finds_what_a_scan_finds():
@@ -80,6 +95,15 @@ def test_tree_finds_what_a_scan_finds():
         assert forest.label[i] == forest.label[j]
 
 
+def test_tree_builds_nodes_and_prunes_edges():
+    """A shard of the usual size: the tree is searched along edges and passes over much of what a scan compares."""
+    rng = np.random.default_rng(5)
+    keys = np.unique(rng.integers(0, 1 << 63, simhash.SHARD).astype(np.uint64))
+    tree, forest = simhash.BKTree(keys, np.arange(len(keys))), simhash.Forest(len(keys))
+    tree.link(np.arange(len(keys)), 4, forest)
+    assert tree.nodes > 20 and tree.compared < 0.5 * len(keys) ** 2
+
+
 # 2 -----------------------------------------------------------------------------------------------------------
 
 
@@ -117,8 +141,28 @@ def test_secret_ledger_of_first_scan_knows_clean_blobs(odd, monkeypatch):
     written = []
     monkeypatch.setattr(secrets, "materialise", lambda df, name: written.append(common.materialise(df, name)) or written[-1])
     got = rows(secrets.scan_all(odd))
-    assert len(got) == odd.count() and len(written) == 1
-    assert secrets.scan(odd, written[0]).count() == 0
+    ledgers = [df for df in written if df.columns == ["blob", "rule", "spans"]]
+    assert len(got) == odd.count() and len(ledgers) == 2
+    assert {r[0] for r in rows(ledgers[0].select("rule").distinct())} == {r.key for r in secrets.BASE}
+    assert {r[0] for r in rows(ledgers[1].select("rule").distinct())} == {r.key for r in secrets.ADDED}
+    both = ledgers[0].unionByName(ledgers[1])
+    assert both.count() == (len(secrets.BASE) + len(secrets.ADDED)) * odd.select(F.coalesce("text", F.lit(""))).distinct().count()
+    assert secrets.scan(odd, both).count() == 0
+
+
+def test_secret_ledger_reads_open_blobs_alone(spark, odd):
+    """Blobs that lack different rules, copies and rows without an id among them."""
+    first = common.materialise(secrets.scan(odd.where("doc_id < 5 OR doc_id IS NULL")), "ledger")
+    part = common.materialise(secrets.scan(odd, first.where("rule <> 'hex@1'")), "ledger")
+    want = {(bytes(r["blob"]), r["rule"]): r["spans"] for r in rows(secrets.scan(odd))}
+    got = {(bytes(r["blob"]), r["rule"]): r["spans"] for r in rows(first.where("rule <> 'hex@1'").unionByName(part))}
+    assert got == want and part.count() + first.where("rule <> 'hex@1'").count() == len(want)
+
+
+def test_added_secret_rules(spark):
+    texts = ["x -----BEGIN RSA PRIVATE KEY----- y", "ghp_" + "a1B2" * 9, "eyJabcdefghij.eyJabcdefghij.abcdefghij"]
+    got = {r["doc_id"]: r["spans"] for r in rows(secrets.scan_all(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))}
+    assert got == {0: "key_header:2:33", 1: "forge:0:40", 2: "webtoken:0:38"}
 
 
 # 3 -----------------------------------------------------------------------------------------------------------
@@ -195,6 +239,16 @@ def test_pii_base(spark, sf_dir, texts):
             assert set(listed) <= set(r["spans"].split(",")) | {""}
 
 
+def test_pii_base_columns_against_sql(spark):
+    import duckdb
+
+    sf_dir = "/root/testdata/sf0.01"
+    duckdb.sql(f"CREATE OR REPLACE VIEW documents AS SELECT * FROM read_parquet('{sf_dir}/documents.parquet')")
+    names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256"]
+    want = duckdb.sql(f"SELECT {', '.join(names)} FROM ({oracles.OP5_BASE})").fetchall()
+    assert sorted(want) == sorted(tuple(r) for r in rows(queries.op5_personal_data(spark, sf_dir).select(*names)))
+
+
 def test_pii_learns_from_votes(spark, odd, none):
     good = [(i, f"please call our phone desk {i} at 614-555-8{i:03d} today") for i in range(60)]
     odd_ones = [(100 + i, f"part 114-155-9{i:03d} stays in the box") for i in range(60)]
@@ -204,6 +258,33 @@ def test_pii_learns_from_votes(spark, odd, none):
     assert pii.fit({}) == {}
 
 
+def test_pii_adds_planted_spans_and_leaves_decoys(spark):
+    """Recall of kinds that no base rule covers, beside decoys of the same shape."""
+    given, good, decoys = sorted(pii.GIVEN), [], []
+    for i in range(80):
+        good.append(("name", f"report {i}: please contact Dr. {given[i % len(given)]} Smith about it"))
+        good.append(("social", f"record {i} has the ssn 2{i % 90 + 10}-4{i % 9}-1{i:03d} on file"))
+        good.append(("masked_email", f"write mail to user{i} [at] mail{i} [dot] org today"))
+        good.append(("local_phone", f"call our phone at ({i % 700 + 200}) 555-{i + 1000}"))
+        decoys += [f"order {i} serial 9{i % 90 + 10}-00-0000 closed", f"part 114-155-{i + 9000} stays", f"version 300.{i}.999.{i} is out", f"ticket 9{i:02d}{i * 7919 % 10**12:012d}0 closed"]
+    texts = [t for _, t in good] + [f"write to a{i}@mail.example.com from 10.20.30.{i}" for i in range(40)] + decoys
+    got = [r["spans"] for r in sorted(rows(pii.find(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))), key=lambda r: r["doc_id"])]
+    caught = sum(kind + ":" in spans for (kind, _), spans in zip(good, got, strict=False)) / len(good)
+    wrong = sum(any(k + ":" in spans for k in pii.ADDED) for spans in got[-len(decoys) :]) / len(decoys)
+    assert caught > 0.95 and wrong < 0.02
+
+
+def test_pii_reliabilities_are_estimated():
+    rng = np.random.default_rng(6)
+    truth = rng.random(4000) < 0.4
+    rates = [(0.95, 0.9), (0.8, 0.7), (0.6, 0.55), (0.85, 0.9), (0.7, 0.8)]
+    votes = np.array([np.where(rng.random(4000) < np.where(truth, a, 1 - b), 1, -1) for a, b in rates]).T
+    soft, found, prior = pii.estimate(votes.astype(float), np.ones(4000))
+    assert abs(prior - 0.4) < 0.06 and np.mean((soft > 0.5) == truth) > 0.9
+    for k, (a, b) in enumerate(rates):
+        assert abs(found[1, k, 2] - a) < 0.08 and abs(found[0, k, 0] - b) < 0.08
+
+
 # 6 -----------------------------------------------------------------------------------------------------------
 
 
@@ -216,9 +297,24 @@ def test_resampling_prefers_good_texts(spark, sf_dir):
     assert sorted(map(tuple, rows(got.select("doc_id", "kept")))) == sorted(map(tuple, rows(again.select("doc_id", "kept"))))
 
 
+def test_resampling_scores_against_plain_counts(spark, odd):
+    labels = spark.createDataFrame([(1, 1, 0), (6, 0, 0), (7, 1, 0), (7, 0, 0), (None, 1, 1)], "doc_id long, quality int, toxic int")
+    got = rows(importance.score(odd, importance.model(odd, labels, bits=14)))
+    want = brute.log_ratios([(r["doc_id"], r["text"]) for r in odd.collect()], {1, 7}, 14)
+    assert sorted(map(str, ((r["doc_id"], r["n_features"], round(r["log_ratio"], 6)) for r in got))) == sorted(map(str, want))
+
+
+def test_cells_grow_with_the_corpus(spark):
+    assert importance.cell_bits(spark.createDataFrame([(1, "a b c")], "doc_id long, text string")) == importance.MIN_BITS
+    assert importance.cell_bits(spark.createDataFrame([(i, "a " * 100_000) for i in range(20)], "doc_id long, text string")) == 17
+
+
 def test_resampling_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(1, 1, 0), (6, 0, 0), (None, 1, 1)], "doc_id long, quality int, toxic int")
-    assert importance.resample(odd, labels).count() == odd.count()
+    got = rows(importance.resample(odd, labels, share=0.5))
+    assert len(got) == odd.count() and sum(r["kept"] for r in got) >= round(0.5 * len(got))
+    assert all(r["log_ratio"] == 0 and r["n_features"] == 0 for r in got if r["doc_id"] in (3, 4, 5))
+    assert len({(r["log_ratio"], r["key"], r["kept"]) for r in got if r["doc_id"] == 2}) == 1
     assert importance.resample(none, labels).count() == 0
     assert importance.resample(odd, labels.limit(0)).where("kept").count() == odd.count()
 
@@ -284,7 +380,7 @@ def _check_mix(df):
         assert 0 <= r["taken"] <= 2 * r["size"]
     goal = brute.fill({s: v[0] for s, v in by.items()})
     for s, (size, taken, said, target) in by.items():
-        assert size == said and target == pytest.approx(goal[s]) and abs(taken - target) <= 3 * 128
+        assert size == said and target == pytest.approx(goal[s]) and abs(taken - target) <= 0.5
     return got
 
 
@@ -299,15 +395,61 @@ def test_mix(docs, odd, none, texts):
 
 
 def test_schedule_is_even(spark):
-    goals = spark.createDataFrame([("sa", 6000, 60000.0), ("sb", 6000, 30000.0), ("sc", 6000, 10000.0)], "skey string, source_size long, target double")
+    goals = spark.createDataFrame([("sa", 6000, 60000.0, 60000), ("sb", 6000, 30000.0, 30000), ("sc", 6000, 10000.0, 10000)], "skey string, source_size long, target double, reach long")
     slots = sorted(map(tuple, rows(mixing.schedule(goals, block=100, stretch=64))))
-    assert [s[0] for s in slots] == list(range(1000))
+    # Each source has just its blocks; a few slots may be empty, a few stand at the end.
+    assert len(slots) == 1000 and slots[-1][0] < 1010 and len({s[0] for s in slots}) == 1000
     seen = {}
     for slot, key, rank in slots:
         assert rank == seen.get(key, 0)
         seen[key] = rank + 1
         for k, share in (("sa", 0.6), ("sb", 0.3), ("sc", 0.1)):
-            assert abs(seen.get(k, 0) - share * (slot + 1)) < 4
+            assert abs(seen.get(k, 0) - share * (slot + 1)) < 5
+
+
+def test_points_are_exact_at_any_slot(spark):
+    slots = [0, 1, 2, 12345, 2**26 - 1, 2**26, 2**40 + 7, 10**14]
+    df = spark.createDataFrame([(x,) for x in slots], "s long")
+    assert [r[0] for r in rows(df.select(mixing._point(F.col("s"))))] == [x * mixing.STEP % mixing.POINTS for x in slots]
+
+
+def test_blocks_hold_their_weights_in_every_prefix(docs):
+    at, goals = mixing.streams(docs)
+    pieces = sorted((r["slot"], r["start"], r["skey"], r["last"] - r["first"]) for r in rows(mixing.blocks(at, goals)))
+    shares = {r["skey"]: r["target"] for r in rows(goals)}
+    total, seen = sum(shares.values()), dict.fromkeys(shares, 0)
+    for k, (slot, _, key, words) in enumerate(pieces):
+        seen[key] += words
+        if k + 1 == len(pieces) or pieces[k + 1][0] != slot:
+            done = sum(seen.values())
+            assert all(abs(seen[x] - done * shares[x] / total) < 5 * 128 for x in shares)
+    assert all(seen[x] == round(shares[x]) for x in shares)
+    # One block of a slot: pieces follow each other without a gap.
+    assert max(sum(1 for _ in g) for _, g in itertools.groupby(pieces, key=lambda p: p[0])) > 1
+
+
+def test_mixed_documents_come_in_the_order_of_the_schedule(docs, spark, tmp_path):
+    mixing.mixed(docs).write.parquet(str(tmp_path / "mix"))
+    files = sorted((tmp_path / "mix").glob("*.parquet"))
+    got = [r for f in files for r in spark.read.parquet(str(f)).collect()]
+    size = {r["doc_id"]: len(brute.words(r["text"])) for r in rows(docs)}
+    goals = {r["source"]: r["target"] for r in rows(mixing.plan(docs).groupBy("source").agg(F.first("target").alias("target")))}
+    total, seen, longest = sum(goals.values()), dict.fromkeys(goals, 0), 0
+    for r in got:
+        seen[r["source"]] += size[r["doc_id"]]
+        longest = max(longest, size[r["doc_id"]])
+        done = sum(seen.values())
+        # Whole documents run ahead of their blocks by no more than the documents that are open.
+        assert all(abs(seen[x] - done * goals[x] / total) <= 2 * longest + 5 * 128 for x in goals)
+
+
+def test_tiny_sources_get_their_target(spark):
+    big = [(i, "w " * 400, "big") for i in range(200)]
+    tiny = [(1000 + i, "v v v", f"tiny{i}") for i in range(40)]
+    df = spark.createDataFrame([*big, *tiny], "doc_id long, text string, source string")
+    got = rows(mixing.plan(df).groupBy("source").agg(F.sum("taken").alias("taken"), F.first("target").alias("target")))
+    assert all(abs(r["taken"] - r["target"]) <= 0.5 for r in got)
+    assert {r["source"] for r in rows(mixing.mixed(df).select("source").distinct())} >= {f"tiny{i}" for i in range(40) if i % 3 != 1}
 
 
 # 9 -----------------------------------------------------------------------------------------------------------
@@ -356,8 +498,31 @@ def test_toxicity_held_out(spark):
     assert all(r["held_out"] == (brute.crc(str(r["doc_id"])) % 5 == 0) for r in rows(got))
 
 
+def test_ftrl_against_a_plain_version():
+    rng = np.random.default_rng(9)
+    seen = [(np.unique(rng.integers(0, 50, rng.integers(1, 12))), int(rng.random() < 0.4)) for _ in range(300)]
+    fast = toxicity.Ftrl(alpha=0.5, beta=1.0, l1=2.0, l2=0.1)
+    for at, label in seen:
+        fast.learn(at, label)
+    plain = brute.ftrl([(x.tolist(), y) for x, y in seen], 0.5, 1.0, 2.0, 0.1)
+    assert np.allclose(fast.weights(np.arange(50)), [plain.get(i, 0.0) for i in range(50)])
+    assert 0 < sum(plain.get(i, 0.0) == 0.0 for i in range(50)) < 50
+
+
+def test_toxicity_bounds_its_training_by_bytes(spark):
+    df = spark.createDataFrame([(i, f"{'vile' if i % 2 else 'kind'} word{i} " * 50) for i in range(60)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)], "doc_id long, toxic int")
+    whole, few = toxicity.train(df, labels, least=1), toxicity.train(df, labels, least=1, max_bytes=200)
+    assert few != whole and few == toxicity.train(df, labels, least=1, max_bytes=200)
+    assert toxicity.train(df, labels, max_bytes=1) == {toxicity.BIAS: toxicity.UNTRAINED}
+
+
 def test_toxicity_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(1, 1, 1), (6, 0, 0), (7, 0, 0), (None, 1, 1), (2, None, None)], "doc_id long, quality int, toxic int")
-    assert toxicity.toxicity(odd, labels).count() == odd.count()
+    got = rows(toxicity.toxicity(odd, labels))
+    assert len(got) == odd.count() and all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.5) for r in got)
+    empty = {r["score"] for r in got if r["doc_id"] in (3, 4, 5)}
+    assert len(empty) == 1 and not any(r["held_out"] for r in got if r["doc_id"] is None)
+    assert len({r["score"] for r in got if r["doc_id"] == 2}) == 1
     assert toxicity.toxicity(none, labels).count() == 0
     assert toxicity.toxicity(odd, labels.limit(0)).where("predicted = 1").count() == 0
