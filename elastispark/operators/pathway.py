@@ -6,6 +6,8 @@ from dataclasses import dataclass, field
 from functools import reduce
 from itertools import combinations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -14,7 +16,7 @@ from ..functions.expressions import encounter_table
 
 @dataclass(frozen=True)
 class View:
-    """A choice of metrics, scaled as asked: none, minmax or zscore (by the view's own statistics)."""
+    """A choice of metrics, scaled as asked: none, minmax or zscore, by the statistics of each element."""
 
     metrics: tuple[str, ...]
     scale: str = "none"
@@ -25,8 +27,8 @@ class View:
         src = wide
         if self.scale != "none":
             a, b = (F.min, F.max) if self.scale == "minmax" else (F.avg, F.stddev_pop)
-            stats = wide.agg(*[f(m).alias(f"__{n}{i}") for i, m in enumerate(self.metrics) for n, f in (("a", a), ("b", b))])
-            src = wide.join(F.broadcast(stats))  # one row
+            stats = wide.groupBy("element_id").agg(*[f(m).alias(f"__{n}{i}") for i, m in enumerate(self.metrics) for n, f in (("a", a), ("b", b))])
+            src = wide.join(stats, "element_id")
             width = lambda i: F.col(f"__b{i}") - F.col(f"__a{i}") if self.scale == "minmax" else F.col(f"__b{i}")
             cols = [F.coalesce(F.try_divide(F.col(m) - F.col(f"__a{i}"), width(i)), F.col(m) * 0.0) for i, m in enumerate(self.metrics)]
         rows = src.select(*keys, F.array(*[F.coalesce(c, F.lit(float("nan"))) for c in cols]).alias("vector"))
@@ -72,16 +74,38 @@ class LinearPathway(PathwayFunction):
 
 @dataclass
 class KMeansPathway(PathwayFunction):
+    """A control for the map: k-means of each element by itself, from ``k`` of its vectors far from each other.
+
+    Elements run in parallel, the vectors of one in one task, as those of an exact map.
+    """
+
     k: int = 8
-    seed: int = 1
+    rounds: int = 50
+
+    def groups(self, x: np.ndarray) -> np.ndarray:
+        """The group of each row of ``x``; rows come in window order, and ties go to the first."""
+        at = [0]
+        near = ((x - x[0]) ** 2).sum(axis=1)
+        while len(at) < min(self.k, len(x)) and near.max() > 0:
+            at.append(int(near.argmax()))
+            near = np.minimum(near, ((x - x[at[-1]]) ** 2).sum(axis=1))
+        centres, label = x[at].copy(), None
+        for _ in range(self.rounds):
+            now = ((x[:, None, :] - centres[None]) ** 2).sum(axis=2).argmin(axis=1)
+            if label is not None and (now == label).all():
+                break
+            label = now
+            for g in np.unique(label):
+                centres[g] = x[label == g].mean(axis=0)
+        return label
 
     def fit(self, wide: DataFrame, view: View) -> DataFrame:
-        from pyspark.ml.clustering import KMeans
-        from pyspark.ml.functions import array_to_vector
+        def run(pdf: pd.DataFrame) -> pd.DataFrame:
+            label = self.groups(np.array(pdf.sort_values("window_start", kind="stable")["vector"].tolist(), float))
+            found, hits = np.unique(label, return_counts=True)
+            return pd.DataFrame({"element_id": pdf["element_id"].iloc[0], "group_id": found, "hits": hits})
 
-        rows = view.vectors(wide).withColumn("features", array_to_vector("vector"))
-        model = KMeans(k=self.k, seed=self.seed).fit(rows)
-        counted = model.transform(rows).groupBy("element_id", F.col("prediction").alias("group_id")).agg(F.count("*").alias("hits"))
+        counted = view.vectors(wide).groupBy("element_id").applyInPandas(run, "element_id string, group_id int, hits long")
         return encounter_table(counted, "hits", ["element_id"])
 
 
@@ -120,6 +144,13 @@ def next_state(trans: DataFrame) -> DataFrame:
     return trans.withColumn("r", F.row_number().over(w)).where("r = 1").drop("r")
 
 
+def foresee(states: DataFrame, trans: DataFrame) -> DataFrame:
+    """``states`` with next_state (null at the end) and expected: the likeliest one to follow by ``trans``."""
+    w = Window.partitionBy("element_id").orderBy("window_start")
+    likely = next_state(trans).select("element_id", "state", F.col("next_state").alias("expected"))
+    return states.withColumn("next_state", F.lead("state").over(w)).join(likely, ["element_id", "state"], "left")
+
+
 def situation_share(pathway: DataFrame, predicate: Column, over: str = "groups") -> DataFrame:
     """Share of situations for which the predicate holds: rates of groups, or rows."""
     if over == "groups":

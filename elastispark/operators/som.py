@@ -129,12 +129,15 @@ def merge_groups(pdf: pd.DataFrame, tol: float = 1e-9, include_empty: bool = Fal
 
 
 def predict(df: DataFrame, pathway: DataFrame) -> DataFrame:
-    """The nearest group of each vector, its class, rate and distance: a join on the element, as wide as its groups."""
-    groups = pathway.select("element_id", "group_id", "centroid", "encounter_rate", "class")
-    total = F.aggregate(F.zip_with("vector", "centroid", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x)
+    """The nearest group of each vector, its class, rate and distance.
+
+    An element's groups (as many as its map has cells at most) travel in one array, so every row stays one row.
+    """
+    books = pathway.groupBy("element_id").agg(F.collect_list(F.struct("group_id", "class", "encounter_rate", "centroid")).alias("__book"))
+    far = lambda c: F.sqrt(F.aggregate(F.zip_with("vector", c, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x))
+    ranked = F.transform("__book", lambda g: F.struct(far(g["centroid"]).alias("distance"), g["group_id"].alias("group_id"), g["class"].alias("class"), g["encounter_rate"].alias("encounter_rate")))
     keys = [c for c in df.columns if c != "vector"]
-    near = F.min_by(F.struct("group_id", "class", "encounter_rate"), F.struct(F.sqrt(total), "group_id"))
-    return df.join(groups, "element_id").groupBy(*keys).agg(near.alias("g"), F.min(F.sqrt(total)).alias("distance")).select(*keys, "g.group_id", "g.class", "g.encounter_rate", "distance")
+    return df.join(books, "element_id").withColumn("__g", F.array_min(ranked)).select(*keys, "__g.group_id", "__g.class", "__g.encounter_rate", "__g.distance")
 
 
 def assign(df: DataFrame, codebook: list[list[float]], metric: str = "l2") -> DataFrame:

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 
 from ..functions.expressions import broadcast_checked, excess_expr, inside_expr
 from ..model import REQUIREMENT
+from ..storage import stored
+from .structure import VALID, has_validity, holds_at
 
 EM = ["element_id", "level", "metric"]
 
@@ -24,13 +26,23 @@ def requirements(spark: SparkSession, *rows: tuple) -> DataFrame:
 
 
 def evaluate(long: DataFrame, reqs: DataFrame) -> DataFrame:
-    """Each requirement in each window: value and ok (null where the metric is missing)."""
-    windows = long.select("window_start").distinct()
-    asked = windows.join(F.broadcast(reqs)) if reqs.limit(1000).count() < 1000 else windows.join(reqs)
-    values = long.select("window_start", "element_id", "metric", "value")
-    joined = asked.join(values, ["window_start", "element_id", "metric"], "left")
+    """Each requirement in each window: value and ok (null where the metric is missing).
+
+    Values meet their requirements by element and metric; a window then lists the requirements it has values for and
+    is given the missing ones from one array of all, so nothing is paired but requirements and windows, once each.
+    """
+    asked = reqs.select("req_id", "element_id", "metric", "lower", "upper", "lower_incl", "upper_incl")
+    hit = long.select("window_start", "element_id", "metric", "value").join(broadcast_checked(asked), ["element_id", "metric"])
+    cell = F.struct("req_id", "element_id", "metric", "lower", "upper", "lower_incl", "upper_incl", "value")
+    found = long.select("window_start").distinct().join(hit.groupBy("window_start").agg(F.collect_list(cell).alias("found")), "window_start", "left")
+    every = asked.agg(F.collect_list(F.struct("*")).alias("every"))  # one row, the requirements of one service
+    kind = dict(found.dtypes)["found"]
+    known = F.coalesce("found", F.array().cast(kind))
+    ids = F.transform(known, lambda x: x["req_id"])
+    missing = F.transform(F.filter("every", lambda r: ~F.array_contains(ids, r["req_id"])), lambda r: F.struct(*[r[c].alias(c) for c in asked.columns], F.lit(None).cast("double").alias("value")))
+    rows = found.join(F.broadcast(every)).select("window_start", F.inline(F.concat(known, missing)))
     ok = inside_expr(F.col("value"), F.col("lower"), F.col("upper"), F.col("lower_incl"), F.col("upper_incl"))
-    return joined.select("window_start", "req_id", "element_id", "metric", "value", "lower", "upper", ok.alias("ok"))
+    return rows.select("window_start", "req_id", "element_id", "metric", "value", "lower", "upper", ok.alias("ok"))
 
 
 def fulfils(evaluated: DataFrame, by: list[str] | None = None, unknown_as: str = "unknown") -> DataFrame:
@@ -47,8 +59,10 @@ def gate(long: DataFrame, reqs: DataFrame, closure: DataFrame | None = None, sco
     if scope == "element":
         verdicts = fulfils(judged, ["element_id"], unknown_as)
     else:
-        below = closure.select(F.col("ancestor_id").alias("element_id"), "descendant_id")
-        reach = judged.join(broadcast_checked(below), "element_id").select("window_start", F.col("descendant_id").alias("element_id"), "ok").unionByName(judged.select("window_start", "element_id", "ok"))
+        dated = has_validity(closure)
+        below = closure.select(F.col("ancestor_id").alias("element_id"), "descendant_id", *(VALID if dated else ()))
+        under = judged.join(broadcast_checked(below), "element_id")
+        reach = (under.where(holds_at()) if dated else under).select("window_start", F.col("descendant_id").alias("element_id"), "ok").unionByName(judged.select("window_start", "element_id", "ok"))
         verdicts = fulfils(reach, ["element_id"], unknown_as)
     return long.join(verdicts, ["window_start", "element_id"], "left").withColumn("verdict", F.coalesce("verdict", F.lit("in")))
 
@@ -115,11 +129,12 @@ def space_function(level: str) -> Callable[[type[SpaceFunction]], type[SpaceFunc
     return add
 
 
-def fit_registered(gated: DataFrame) -> DataFrame:
+def fit_registered(gated: DataFrame, registry: dict[str, list[SpaceFunction]] | None = None) -> DataFrame:
     """Each level by its registered functions; min and max where none is registered."""
+    registry = REGISTRY if registry is None else registry
     common = [*EM, "lower", "upper", "n_in"]
-    parts = [f.fit(gated.where(F.col("level") == level)).select(*common) for level, fs in REGISTRY.items() for f in fs]
-    rest = MinMaxSpace().fit(gated.where(~F.col("level").isin(*REGISTRY)) if REGISTRY else gated).select(*common)
+    parts = [f.fit(gated.where(F.col("level") == level)).select(*common) for level, fs in registry.items() for f in fs]
+    rest = MinMaxSpace().fit(gated.where(~F.col("level").isin(*registry)) if registry else gated).select(*common)
     return reduce(DataFrame.unionByName, parts, rest)
 
 
@@ -145,20 +160,22 @@ def detect_reconfiguration(counts: DataFrame, lookback: int = 3) -> DataFrame:
     return moved.withColumn("elastic", recent)
 
 
-def extract(long: DataFrame, runs: DataFrame) -> DataFrame:
-    """The rows of ``long`` inside the runs (an equi-join on the runs' windows, laid out hour by hour)."""
-    hours = runs.select(F.explode(F.sequence("run_start", "run_end", F.expr("INTERVAL 1 HOUR"))).alias("window_start"))
+def extract(long: DataFrame, runs: DataFrame, width_seconds: int = 3600) -> DataFrame:
+    """The rows of ``long`` inside the runs: an equi-join on the runs' windows, laid out by the width of a window."""
+    step = F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.lit(float(width_seconds)))
+    hours = runs.select(F.explode(F.sequence("run_start", "run_end", step)).alias("window_start"))
     return long.join(hours, "window_start", "left_semi")
 
 
 def boundary_gap(space: DataFrame, reqs: DataFrame) -> DataFrame:
     asked = reqs.select("element_id", "metric", F.col("lower").alias("asked_lower"), F.col("upper").alias("asked_upper"))
-    return space.join(F.broadcast(asked), ["element_id", "metric"]).withColumn("slack_upper", F.col("asked_upper") - F.col("upper")).withColumn("slack_lower", F.col("lower") - F.col("asked_lower"))
+    return space.join(broadcast_checked(asked), ["element_id", "metric"]).withColumn("slack_upper", F.col("asked_upper") - F.col("upper")).withColumn("slack_lower", F.col("lower") - F.col("asked_lower"))
 
 
 def series(long: DataFrame, space: DataFrame) -> DataFrame:
     """Values with the bounds of their element and metric, and whether they lie inside."""
-    bounds = space.select("element_id", "metric", "lower", "upper")
+    # Written once: the check of the size and the join both read it.
+    bounds = stored(space.select("element_id", "metric", "lower", "upper"), "bounds")
     return long.join(broadcast_checked(bounds), ["element_id", "metric"]).withColumn("inside", inside_expr(F.col("value"), F.col("lower"), F.col("upper")))
 
 
@@ -174,6 +191,14 @@ def inside(long: DataFrame, space: DataFrame) -> DataFrame:
     return series(long, space).groupBy("window_start", "element_id").agg(F.every("inside").alias("inside"))
 
 
+def only(rows: DataFrame, pairs: set[tuple[str, str]]) -> DataFrame:
+    """The rows of some (level, metric) pairs, such as those that drive a requirement (``rules.relevant``)."""
+    by_level: dict[str, list[str]] = {}
+    for level, metric in sorted(pairs):
+        by_level.setdefault(level, []).append(metric)
+    return rows.where(reduce(lambda a, b: a | b, [(F.col("level") == lv) & F.col("metric").isin(*ms) for lv, ms in by_level.items()]))
+
+
 def derived_requirements(space: DataFrame) -> DataFrame:
     """Bounds that bind, as requirements for every element."""
     return space.where("lower_binds OR upper_binds").select(F.concat_ws(".", "element_id", "metric").alias("req_id"), "element_id", "metric", F.when(F.col("lower_binds"), F.col("lower")).alias("lower"), F.when(F.col("upper_binds"), F.col("upper")).alias("upper"), F.lit(True).alias("lower_incl"), F.lit(True).alias("upper_incl"))

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import json
 import xml.etree.ElementTree as ET
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..model import CLUSTER, ELEMENT, LEVELS, RANK, VM
@@ -65,33 +66,75 @@ def check_structure(elements: DataFrame) -> DataFrame:
     return bad_level.unionByName(twice).unionByName(orphan).unionByName(order)
 
 
+VALID = ("valid_from", "valid_to")
+
+
+def has_validity(df: DataFrame) -> bool:
+    return set(VALID) <= set(df.columns)
+
+
+def holds_at(window: str = "window_start") -> Column:
+    """Whether an interval (null: open) holds at a window."""
+    return (F.col("valid_from").isNull() | (F.col(window) >= F.col("valid_from"))) & (F.col("valid_to").isNull() | (F.col(window) < F.col("valid_to")))
+
+
+def _both(rows: DataFrame, tail: str) -> DataFrame:
+    """``rows`` with the common part of their validity and of that in the columns with ``tail``; without those that have none."""
+    start = F.greatest("valid_from", f"valid_from{tail}")  # nulls are open and passed over
+    end = F.least("valid_to", f"valid_to{tail}")
+    return rows.withColumn("valid_from", start).withColumn("valid_to", end).drop(f"valid_from{tail}", f"valid_to{tail}").where("valid_from IS NULL OR valid_to IS NULL OR valid_from < valid_to")
+
+
 def closure(elements: DataFrame, via: str = "logical", max_hops: int = 4) -> DataFrame:
     """Pairs of ancestor and descendant.  via: the logical tree, or the clusters of machines.
 
-    Levels bound the depth, so the hops are unrolled: each is one equi-join on the element table.
+    Levels bound the depth, so the hops are unrolled: each is one equi-join on the element table.  If elements have
+    validity (an element may have several rows, one an interval), a pair has one row for each interval in which the
+    descendant, the ancestor and all between them hold.
     """
-    node = elements.select("element_id", "level", "parent_id")
+    dated = has_validity(elements)
+    valid = list(VALID) if dated else []
+    node = elements.select("element_id", "level", "parent_id", *valid)
+    tail = lambda df, t: df.select(*[F.col(c).alias(c + t) if c in valid else F.col(c) for c in df.columns])
+    meet = lambda df, t: _both(df, t) if dated else df
     if via == "cluster":
-        hosted = elements.where((F.col("level") == VM) & F.col("cluster_id").isNotNull()).select(F.col("cluster_id").alias("ancestor_id"), F.lit(CLUSTER).alias("ancestor_level"), F.col("element_id").alias("descendant_id"), F.lit(VM).alias("descendant_level"), F.lit(1).alias("hops"))
-        return hosted
-    up = node.where("parent_id IS NOT NULL").select(F.col("element_id").alias("child"), "parent_id")
-    level = node.select(F.col("element_id").alias("ancestor_id"), F.col("level").alias("ancestor_level"))
-    step = node.select(F.col("element_id").alias("descendant_id"), F.col("level").alias("descendant_level"), F.col("parent_id").alias("at")).where("at IS NOT NULL")
-    hops = [step.select(F.col("at").alias("ancestor_id"), "descendant_id", "descendant_level", F.lit(1).alias("hops"))]
-    for h in range(2, max_hops + 1):
-        step = step.join(up.withColumnRenamed("child", "at"), "at").select("descendant_id", "descendant_level", F.col("parent_id").alias("at"))
-        hops.append(step.select(F.col("at").alias("ancestor_id"), "descendant_id", "descendant_level", F.lit(h).alias("hops")))
-    out = hops[0]
-    for h in hops[1:]:
-        out = out.unionByName(h)
-    return out.join(level, "ancestor_id").select("ancestor_id", "ancestor_level", "descendant_id", "descendant_level", "hops")
+        hosted = elements.where((F.col("level") == VM) & F.col("cluster_id").isNotNull())
+        return hosted.select(F.col("cluster_id").alias("ancestor_id"), F.lit(CLUSTER).alias("ancestor_level"), F.col("element_id").alias("descendant_id"), F.lit(VM).alias("descendant_level"), F.lit(1).alias("hops"), *valid)
+    up = tail(node.where("parent_id IS NOT NULL").select(F.col("element_id").alias("at"), F.col("parent_id").alias("next"), *valid), "_up")
+    above = tail(node.select(F.col("element_id").alias("ancestor_id"), F.col("level").alias("ancestor_level"), *valid).distinct(), "_up")
+    step = node.select(F.col("element_id").alias("descendant_id"), F.col("level").alias("descendant_level"), F.col("parent_id").alias("at"), *valid).where("at IS NOT NULL")
+    hops = []
+    for h in range(1, max_hops + 1):
+        if h > 1:
+            step = meet(step.join(up, "at").drop("at").withColumnRenamed("next", "at"), "_up")
+        hops.append(step.select(F.col("at").alias("ancestor_id"), "descendant_id", "descendant_level", F.lit(h).alias("hops"), *valid))
+    out = meet(reduce(DataFrame.unionByName, hops).join(above, "ancestor_id"), "_up")
+    return out.select("ancestor_id", "ancestor_level", "descendant_id", "descendant_level", "hops", *valid)
 
 
 def apply_scaling(elements: DataFrame, changes: DataFrame) -> DataFrame:
-    """Validity intervals from a log of changes (element_id, at, action add or remove): each add is open until the next row."""
+    """``elements`` with validity intervals from a whole log of changes (element_id, at, action add or remove).
+
+    An add is open until the next change of the element; one that the log removes first was there from the start;
+    one that the log never names always holds.  Ids that ``elements`` lack are new elements, if the log has their
+    level and parent_id (cluster_id too, where there is one).
+    """
     w = Window.partitionBy("element_id").orderBy("at")
-    spans = changes.withColumn("valid_to", F.lead("at").over(w)).where("action = 'add'").select("element_id", F.col("at").alias("valid_from"), "valid_to")
-    return elements.drop("valid_from", "valid_to").join(spans, "element_id", "left")
+    later = changes.withColumn("next_at", F.lead("at").over(w)).withColumn("nth", F.row_number().over(w))
+    spans = later.where("action = 'add'").select("element_id", F.col("at").alias("valid_from"), F.col("next_at").alias("valid_to"))
+    spans = spans.unionByName(later.where("action = 'remove' AND nth = 1").select("element_id", F.lit(None).cast("timestamp").alias("valid_from"), F.col("at").alias("valid_to")))
+    known = elements.drop(*VALID).distinct()
+    if {"level", "parent_id"} <= set(changes.columns):
+        extra = [F.col(c) if c in changes.columns else F.lit(None).cast(kind).alias(c) for c, kind in known.dtypes]
+        known = known.unionByName(changes.where("level IS NOT NULL").select(*extra).distinct().join(known.select("element_id"), "element_id", "left_anti").select(*known.columns))
+    return known.join(spans, "element_id", "left")
+
+
+def hosted(elements: DataFrame, found: DataFrame) -> DataFrame:
+    """``elements`` whose machines stand under the units, and for the time, that a metric reports (``detect_structure``)."""
+    open_ = [F.lit(None).cast("timestamp").alias(c) for c in VALID]
+    machines = elements.where(F.col("level") == VM).drop("parent_id", *VALID).distinct().join(found, "element_id")
+    return elements.where(F.col("level") != VM).drop(*VALID).distinct().select("*", *open_).unionByName(machines.select(*[c for c in elements.columns if c not in VALID], *VALID))
 
 
 def detect_structure(readings: DataFrame, hosted: str = "hosted_units", gap_seconds: int = 3600) -> DataFrame:

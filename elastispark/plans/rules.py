@@ -338,7 +338,7 @@ class RuleSet:
 
 
 def cost_rules(clients_from: str, clients_target: str, price: float = 0.12) -> list[Rule]:
-    """Cost template: count machines, price them per topology, add up at the service, divide by the clients."""
+    """Cost template: count machines, price them per topology, divide by its clients, and the same for the service."""
     from ..model import COST, QUALITY, RESOURCE, SERVICE, TOPOLOGY, UNIT, VM
 
     count, cost = Metric("numberOfVMs", "count", RESOURCE), Metric("costPerHour", "$/h", COST)
@@ -351,6 +351,7 @@ def cost_rules(clients_from: str, clients_target: str, price: float = 0.12) -> l
         Rule(TOPOLOGY, count, Sum("numberOfVMs", VM)),
         Rule(TOPOLOGY, cost, Mul(Sum("numberOfVMs", VM), price)),
         Rule(TOPOLOGY, clients, Keep("numberOfClients", UNIT, clients_from), (clients_target,)),
+        Rule(TOPOLOGY, Metric("costPerClientHour", "$/client/h", COST), Div(Sum("costPerHour"), Keep("numberOfClients")), (clients_target,)),
         Rule(SERVICE, count, Sum("numberOfVMs", TOPOLOGY)),
         Rule(SERVICE, cost, Sum("costPerHour", TOPOLOGY)),
         Rule(SERVICE, clients, Keep("numberOfClients", TOPOLOGY, clients_target)),

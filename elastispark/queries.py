@@ -12,10 +12,10 @@ from .functions.expressions import broadcast_checked, distance, encounter_table
 from .model import CLUSTER, SERVICE, TOPOLOGY, UNIT, VM
 from .operators import baselines, joins, pathway, snapshot, som, space, structure
 from .operators.pathway import View
-from .oracles import CONTROLS, FLEET, GATED, LEVELS, LOADED, LONG, SPACE
-from .plans.rules import Add, Avg, Const, Div, Keep, Max, Metric, Min, Mul, Rule, Sub, Sum
+from .oracles import CLOSED, CLOSED_SPACE, CONTROLS, FLEET, GATED, LEVELS, LOADED, LONG, SCALED, SCALED_SPACE, SCALING, SPACE, SPACE_OF
+from .plans.rules import Add, Avg, Const, Div, Fold, Keep, Max, Metric, Min, Mul, Rule, Sub, Sum, live_rules, relevant
 from .sources import tables
-from .storage import stored
+from .storage import scratch, stored
 from .streaming import pipelines
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -189,9 +189,84 @@ def multilevel_snapshot_long(spark, sf_dir):
     return shown(wl.pilot(spark, sf_dir).long.select("window_start", "element_id", "level", "metric", "value"))
 
 
-@query()
+TREE = LONG + """, par AS (SELECT DISTINCT element_id, 'pilot/'||topology||'/'||parent_id||'/'||element_id path FROM vm UNION SELECT DISTINCT parent_id, 'pilot/'||topology||'/'||parent_id FROM vm UNION SELECT DISTINCT topology, 'pilot/'||topology FROM vm UNION SELECT DISTINCT element_id, 'pilot/'||element_id FROM cluster UNION SELECT 'pilot', 'pilot')
+SELECT window_start, path, level, count(*) metrics, round(max("value") FILTER (WHERE metric='costPerHour'),6) cost_per_hour FROM long JOIN par USING (element_id) GROUP BY 1,2,3"""
+
+
+@query(TREE)
 def snapshot_tree_json(spark, sf_dir):
-    return shown(wl.full_snapshot(spark, sf_dir))
+    """The nested JSON text of every window, read back and laid out by path."""
+    node = "element_id string, level string, cost map<string,double>, quality map<string,double>, resource map<string,double>"
+    for _ in range(3):
+        node = f"{node.split(', children')[0]}, children array<struct<{node}>>"
+    rows = wl.full_snapshot(spark, sf_dir).select("window_start", F.from_json("snapshot", node).alias("x")).select("window_start", F.lit("").alias("above"), "x.*")
+    parts = []
+    for depth in range(4):
+        here = rows.withColumn("path", F.concat("above", "element_id"))
+        cells = sum((F.greatest(F.size(F.coalesce(c, F.create_map().cast("map<string,double>"))), F.lit(0)) for c in ("cost", "quality", "resource")), F.lit(0))
+        parts.append(here.select("window_start", "path", "level", cells.cast("long").alias("metrics"), F.try_element_at("cost", F.lit("costPerHour")).alias("cost_per_hour")))
+        if depth < 3:
+            rows = here.select("window_start", F.concat("path", F.lit("/")).alias("above"), F.inline("children"))
+    return shown(parts[0].unionByName(parts[1]).unionByName(parts[2]).unionByName(parts[3]))
+
+
+def _scaled(spark, sf_dir):
+    """The pilot while machines come and go."""
+    kind = "element_id string, at string, action string"
+    changes = spark.createDataFrame(list(SCALING), kind).withColumn("at", F.col("at").cast("timestamp"))
+    elements = structure.apply_scaling(tables.fleet_structure(spark), changes)
+    machines = snapshot.initial_snapshot(wl.readings(spark, sf_dir), tables.fleet_metrics())
+    rules = wl.pilot_rules()
+    return snapshot.compose(machines, elements, rules, keep=lambda df, level: stored(df, f"scaled-{level.lower()}")), rules
+
+
+@query(SCALED + " SELECT window_start, element_id, numberOfVMs, round(costPerHour,6) costPerHour, numberOfClients FROM unit UNION ALL SELECT window_start, element_id, numberOfVMs, round(costPerHour,6), numberOfClients FROM topology UNION ALL SELECT window_start, element_id, numberOfVMs, round(costPerHour,6), numberOfClients FROM service")
+def compose_after_scaling(spark, sf_dir):
+    """A removed machine does not count while it is away, one that comes back counts once."""
+    levels, _ = _scaled(spark, sf_dir)
+    parts = [levels[lv].select("window_start", "element_id", "numberOfVMs", "costPerHour", "numberOfClients") for lv in (UNIT, TOPOLOGY, SERVICE)]
+    return shown(parts[0].unionByName(parts[1]).unionByName(parts[2]))
+
+
+@query(FLEET + " SELECT window_start, parent_id element_id, CAST(count(*) AS DOUBLE) numberOfVMs, round(avg(cpuUsage),6) cpuUsage FROM vm GROUP BY 1, 2")
+def compose_detected_structure(spark, sf_dir):
+    """The units composed from which machine hosts what, and when, as a metric reports it."""
+    elements = stored(structure.hosted(tables.fleet_structure(spark), _hosting(spark, sf_dir)), "hosted")
+    machines = snapshot.initial_snapshot(wl.readings(spark, sf_dir), tables.fleet_metrics())
+    rules = [COUNTER, Rule(UNIT, Metric("numberOfVMs"), Sum("numberOfVMs", VM)), Rule(UNIT, Metric("cpuUsage"), Avg("cpuUsage", VM))]
+    return shown(snapshot.compose(machines, elements, rules, order=(VM, UNIT))[UNIT].select("window_start", "element_id", "numberOfVMs", "cpuUsage"))
+
+
+@query(FLEET + " SELECT window_start, topology element_id, sum(activeConnections) clients, sum(operations) operations FROM vm GROUP BY 1, 2")
+def compose_by_unit(spark, sf_dir):
+    """Two metrics of one name and different units stay apart, and references choose by unit."""
+    clients, operations = Metric("load", "clients", "quality"), Metric("load", "operations", "resource")
+    rules = [Rule(UNIT, clients, Sum("activeConnections", VM)), Rule(UNIT, operations, Sum("operations", VM))]
+    rules += [Rule(TOPOLOGY, Metric("clients"), Fold("SUM", Metric("load", "clients"), UNIT)), Rule(TOPOLOGY, Metric("operations"), Fold("SUM", Metric("load", "operations"), UNIT))]
+    return shown(wl.pilot(spark, sf_dir, rules=rules).levels[TOPOLOGY].select("window_start", "element_id", "clients", "operations"))
+
+
+@query(LEVELS + " SELECT window_start, element_id, round(costPerHour,6) costPerHour, numberOfClients, round(costPerClientHour,6) costPerClientHour FROM topology")
+def compose_cost_client_topology(spark, sf_dir):
+    return shown(wl.pilot(spark, sf_dir).levels[TOPOLOGY].select("window_start", "element_id", "costPerHour", "numberOfClients", "costPerClientHour"))
+
+
+@query("""WITH m AS (SELECT date_trunc('hour', ts) + INTERVAL 30 MINUTE * CAST(extract(minute FROM ts) >= 30 AS INT) window_start, event_type element_id, ts, event_id, "value" v FROM events)
+SELECT window_start, element_id, round(avg(v),6) "avg", round(sum(v),4) "sum", round(max(v),6) "max", round(min(v),6) "min" FROM m GROUP BY 1,2""")
+def bin_measurements_half_hours(spark, sf_dir):
+    """Long measurements binned to windows of any width by any of the folds, then laid out wide."""
+    long = tables.load_table(spark, sf_dir, "events").select(F.col("event_type").alias("element_id"), "ts", F.lit("m").alias("metric"), "value")
+    parts = [snapshot.bin_measurements(long, "30 minutes", agg).withColumn("metric", F.lit(agg)) for agg in ("avg", "sum", "max", "min")]
+    wide = snapshot.widen(parts[0].unionByName(parts[1]).unionByName(parts[2]).unionByName(parts[3]), ["avg", "sum", "max", "min"])
+    return shown(wide.withColumn("sum", F.round("sum", 4)))
+
+
+@query("SELECT 'market' service_id, 'SERVICE_TOPOLOGY' level, 'region-'||r_regionkey element_id, CAST(NULL AS VARCHAR) parent_id FROM region WHERE r_regionkey IN (SELECT n_regionkey FROM nation) UNION ALL SELECT 'market', 'SERVICE_UNIT', 'nation-'||n_nationkey, 'region-'||n_regionkey FROM nation")
+def structure_from_columns_supply(spark, sf_dir):
+    """Elements from the columns of a table, outermost level first."""
+    key = lambda p, c: F.concat(F.lit(p), F.col(c).cast("string")).alias(p[:-1])
+    named = tables.load_table(spark, sf_dir, "nation").select(key("region-", "n_regionkey"), key("nation-", "n_nationkey"))
+    return structure.structure_from_columns(named, [(TOPOLOGY, "region"), (UNIT, "nation")], "market").select("service_id", "level", "element_id", "parent_id")
 
 
 SUPPLY = """WITH l AS (SELECT date_trunc('month', l_shipdate) window_start, 'supplier-'||l_suppkey vm, 'nation-'||s_nationkey unit, 'region-'||n_regionkey topology, o_custkey, l_quantity, l_extendedprice*(1-l_discount) revenue, CASE WHEN l_returnflag='R' THEN 1.0 ELSE 0.0 END returned FROM lineitem JOIN orders ON l_orderkey=o_orderkey JOIN supplier ON l_suppkey=s_suppkey JOIN nation ON s_nationkey=n_nationkey),
@@ -396,6 +471,48 @@ def space_of_elastic_runs(spark, sf_dir):
     return shown(space.extract(long, runs).groupBy("element_id", "metric").agg(F.count("*").alias("n"), F.min("value").alias("lower"), F.max("value").alias("upper")))
 
 
+@query(SCALED_SPACE + f" SELECT element_id, level, metric, {BOUNDS} FROM space WHERE level <> 'VM'")
+def space_recompute_after_scaling(spark, sf_dir):
+    """The space anew after a change of the structure."""
+    levels, rules = _scaled(spark, sf_dir)
+    long = stored(snapshot.to_long(levels, rules).where(F.col("level") != VM), "scaled")
+    return shown(space.recompute(long, wl.wish(spark, wl.LIMIT)))
+
+
+ROOT = {(SERVICE, "costPerClientHour")}
+
+
+@query(SPACE + f" SELECT element_id, level, metric, {BOUNDS} FROM space WHERE (level='SERVICE' AND metric='costPerClientHour') OR (level='SERVICE_TOPOLOGY' AND metric IN ('costPerHour','numberOfClients')) OR (level='SERVICE_UNIT' AND metric='numberOfClients') OR (level='VM' AND metric IN ('numberOfVMs','activeConnections'))")
+def space_relevant_metrics(spark, sf_dir):
+    """The space of what drives the requirement alone: rules that it does not need never reach the plan."""
+    rules = live_rules(wl.pilot_rules(), ROOT)
+    p = wl.pilot(spark, sf_dir, rules=rules)
+    return shown(space.MinMaxSpace().fit(space.only(space.gate(stored(p.long, "relevant"), wl.wish(spark, wl.LIMIT)), relevant(rules, ROOT))))
+
+
+@query(GATED + """ SELECT element_id, level, metric, round(min("value") FILTER (WHERE verdict='in'),6) "lower", round(max("value") FILTER (WHERE verdict='in'),6) "upper", count(*) FILTER (WHERE verdict='in') n_in FROM gated WHERE level IN ('SERVICE_TOPOLOGY') GROUP BY 1,2,3
+UNION ALL SELECT element_id, level, metric, round(quantile_cont("value",0.05),6), round(quantile_cont("value",0.95),6), count(*) FROM gated WHERE level='SERVICE' AND verdict='in' GROUP BY 1,2,3""")
+def space_registered_functions(spark, sf_dir):
+    """Each level by the function registered for it; min and max elsewhere."""
+    g = wl.gated(spark, sf_dir).where(F.col("level").isin(SERVICE, TOPOLOGY))
+    return shown(space.fit_registered(g, {SERVICE: [space.QuantileSpace(0.05, 0.95, exact=True)]}))
+
+
+CHANGED = GATED + """, g2 AS (SELECT * FROM gated WHERE NOT (level='SERVICE_UNIT' AND metric='cpuUsage' AND window_start < TIMESTAMP '2024-01-16') AND NOT (level='SERVICE_TOPOLOGY' AND metric='responseTime' AND window_start >= TIMESTAMP '2024-01-16'))""" + SPACE_OF.replace("FROM gated", "FROM g2")
+
+
+@query(CHANGED + f" SELECT element_id, level, metric, {BOUNDS} FROM space")
+def space_after_rule_change(spark, sf_dir):
+    """Rules change half-way: what is learnt stays, a new metric joins, one that is taken out keeps its bounds."""
+    machines = stored(snapshot.initial_snapshot(wl.readings(spark, sf_dir), tables.fleet_metrics()), "machines")
+    early, rules = F.col("window_start") < F.lit("2024-01-16").cast("timestamp"), wl.pilot_rules()
+    live = pipelines.LiveSpace(spark, scratch(spark, "live"), tables.fleet_structure(spark), [r for r in rules if (r.target, r.result.name) != (UNIT, "cpuUsage")], wl.wish(spark, wl.LIMIT))
+    live(machines.where(early), 0)
+    live.change(rules=[r for r in rules if (r.target, r.result.name) != (TOPOLOGY, "responseTime")])
+    live(machines.where(~early), 1)
+    return shown(live.current())
+
+
 # --- pathways ------------------------------------------------------------------------------------------------
 
 
@@ -480,6 +597,39 @@ def pathway_lag(spark, sf_dir):
     return shown(pathway.lagged(wl.pilot(spark, sf_dir).levels[UNIT], "numberOfVMs", "cpuUsage", 2), 3)
 
 
+CLASS_STEPS = HISTOGRAM + """, u AS (SELECT unit.element_id, window_start, "class" state FROM unit JOIN c ON unit.element_id=c.element_id AND CAST(floor(unit.cpuUsage/10) AS BIGINT)=bin_cpuUsage AND CAST(floor(unit.numberOfVMs) AS BIGINT)=bin_numberOfVMs), st AS (SELECT element_id, window_start, state, lead(state) OVER (PARTITION BY element_id ORDER BY window_start) next_state FROM u),
+tr AS (SELECT element_id, state, next_state, count(*) n FROM st WHERE next_state IS NOT NULL GROUP BY 1,2,3), nx AS (SELECT element_id, state, next_state AS "expected" FROM (SELECT *, row_number() OVER (PARTITION BY element_id, state ORDER BY n DESC, next_state) r FROM tr) WHERE r=1)"""
+
+
+def _class_states(spark, sf_dir):
+    """Each snapshot of a unit with the class of its situation."""
+    exact, wide = pathway.HistogramPathway({"cpuUsage": 10.0}), wl.pilot(spark, sf_dir).levels[UNIT]
+    bins = ["element_id", "bin_cpuUsage", "bin_numberOfVMs"]
+    classes = exact.fit(wide, CPU_VMS).select(*bins, F.col("class").alias("state"))
+    return exact.bins(wide, CPU_VMS).join(classes, bins).select("element_id", "window_start", "state")
+
+
+@query(CLASS_STEPS + " SELECT element_id, state, next_state, n, round(n/sum(n) OVER (PARTITION BY element_id, state),6) rate FROM tr")
+def pathway_class_transitions(spark, sf_dir):
+    """How dominant, non-dominant and rare situations follow each other."""
+    return shown(pathway.transitions(_class_states(spark, sf_dir)))
+
+
+@query(CLASS_STEPS + " SELECT element_id, count(*) steps, count(*) FILTER (WHERE next_state = expected) foreseen FROM st JOIN nx USING (element_id, state) WHERE next_state IS NOT NULL GROUP BY 1")
+def pathway_foreseen_classes(spark, sf_dir):
+    """How often the likeliest next class is the one that comes."""
+    states = _class_states(spark, sf_dir)
+    return shown(pathway.foresee(states, pathway.transitions(states)).where("next_state IS NOT NULL").groupBy("element_id").agg(F.count("*").alias("steps"), F.count_if(F.col("next_state") == F.col("expected")).alias("foreseen")))
+
+
+@query()
+def som_group_transitions(spark, sf_dir):
+    """How the groups of a learnt map follow each other."""
+    rows = View(("numberOfClients", "costPerHour")).vectors(_event_processing(spark, sf_dir))
+    states = som.predict(rows, som.SomPathway().fit(rows)).select("element_id", "window_start", F.col("group_id").cast("string").alias("state"))
+    return shown(pathway.transitions(states))
+
+
 def _digest(df):
     return shown(df.select("element_id", "group_id", "centroid", F.size("members").alias("cells"), "hits", "encounter_rate", "deviation", "aad", "class"))
 
@@ -570,13 +720,13 @@ def pathways_registered(spark, sf_dir):
     return pathway.evaluate_pathways(wl.pilot(spark, sf_dir).levels, functions).groupBy("level", "function", "element_id").agg(F.count("*").alias("n"))
 
 
-@query(LEVELS + ", s AS (SELECT min(cpuUsage) a, max(cpuUsage) b, avg(numberOfVMs) m, stddev_pop(numberOfVMs) d FROM unit) SELECT window_start, element_id, round((cpuUsage-a)/(b-a),6) cpu_minmax FROM unit, s WHERE cpuUsage IS NOT NULL")
+@query(LEVELS + ", s AS (SELECT element_id, min(cpuUsage) a, max(cpuUsage) b FROM unit GROUP BY 1) SELECT window_start, element_id, round(CASE WHEN b = a THEN 0 ELSE (cpuUsage-a)/(b-a) END,6) cpu_minmax FROM unit JOIN s USING (element_id) WHERE cpuUsage IS NOT NULL")
 def view_minmax(spark, sf_dir):
     rows = View(("cpuUsage",), "minmax").vectors(wl.pilot(spark, sf_dir).levels[UNIT])
     return shown(rows.select("window_start", "element_id", F.col("vector")[0].alias("cpu_minmax")))
 
 
-@query(LEVELS + ", s AS (SELECT avg(numberOfVMs) m, stddev_pop(numberOfVMs) d FROM unit) SELECT window_start, element_id, round((numberOfVMs-m)/d,6) vms_zscore FROM unit, s WHERE numberOfVMs IS NOT NULL")
+@query(LEVELS + ", s AS (SELECT element_id, avg(numberOfVMs) m, stddev_pop(numberOfVMs) d FROM unit GROUP BY 1) SELECT window_start, element_id, round(CASE WHEN d = 0 THEN 0 ELSE (numberOfVMs-m)/d END,6) vms_zscore FROM unit JOIN s USING (element_id) WHERE numberOfVMs IS NOT NULL")
 def view_zscore(spark, sf_dir):
     rows = View(("numberOfVMs",), "zscore").vectors(wl.pilot(spark, sf_dir).levels[UNIT])
     return shown(rows.select("window_start", "element_id", F.col("vector")[0].alias("vms_zscore")))
@@ -794,19 +944,44 @@ def lateral_latest_readings(spark, sf_dir):
 # --- streams -------------------------------------------------------------------------------------------------
 
 
-@query(FLEET + " SELECT window_start, element_id, throughput, operations, round(sv,6) sum_value, round(cpuUsage,6) cpuUsage FROM vm")
+@query(FLEET + " SELECT window_start, element_id, TRUE clients_near, throughput, operations, round(sv,6) sum_value, round(cpuUsage,6) cpuUsage FROM vm")
 def stream_snapshot_parity(spark, sf_dir):
-    """Machine snapshots from a stream of files; equal to those of the batch."""
+    """Machine snapshots from a stream of files; equal to those of the batch, the sketch of clients within 15 % or one."""
     stream = pipelines.stream_machine_snapshots(pipelines.stream_events(spark, f"{sf_dir}/events.parquet"))
     rows = pipelines.latest(pipelines.run_to_table(stream, "snapshots"), ["window_start", "element_id"])
-    return shown(rows.drop("activeConnections"))
+    exact = wl.readings(spark, sf_dir).groupBy("window_start", "element_id").agg(F.count_distinct("user_id").alias("clients"))
+    near = F.abs(F.col("activeConnections") - F.col("clients")) <= F.greatest(F.lit(1.0), 0.15 * F.col("clients"))
+    return shown(rows.join(exact, ["window_start", "element_id"], "left").withColumn("clients_near", F.coalesce(near, F.lit(False))).drop("activeConnections", "clients"))
+
+
+def _live(spark, sf_dir, limit: float) -> pipelines.LiveSpace:
+    """The space learnt from raw events as they come: windows close, are composed, gated and merged batch by batch."""
+    base = scratch(spark, "live")
+    live = pipelines.LiveSpace(spark, base, tables.fleet_structure(spark), wl.pilot_rules(), wl.wish(spark, limit))
+    pipelines.run_space(pipelines.stream_client_rows(pipelines.stream_events(spark, f"{sf_dir}/events.parquet")), live, f"{base}/checkpoint")
+    return live
 
 
-@query(SPACE + f" SELECT element_id, level, metric, {BOUNDS} FROM space WHERE level IN ('SERVICE','SERVICE_TOPOLOGY')")
+@query(CLOSED + " SELECT window_start, element_id, activeConnections, throughput, operations, round(responseTime,6) responseTime, round(cpuUsage,6) cpuUsage FROM vm")
+def stream_closed_windows(spark, sf_dir):
+    """Machine windows that the watermark has closed, with exact counts of clients."""
+    clients = pipelines.stream_client_rows(pipelines.stream_events(spark, f"{sf_dir}/events.parquet"))
+    rows = pipelines.machines_of(pipelines.run_to_table(clients, "clients", "append"))
+    return shown(rows.drop("writeLatency"))
+
+
+@query(CLOSED_SPACE[0.75] + f" SELECT element_id, level, metric, {BOUNDS} FROM space")
 def stream_space_parity(spark, sf_dir):
-    """The space from a stream of closed snapshots, merged batch by batch; equal to that of the batch."""
-    closed = stored(wl.gated(spark, sf_dir).where(F.col("level").isin(SERVICE, TOPOLOGY)), "closed", files=3)
-    return shown(pipelines.stream_space(closed.inputFiles()[0].rpartition("/")[0], spark))
+    """The space of all levels from raw events, equal to that of the batch over the windows that are closed."""
+    return shown(_live(spark, sf_dir, 0.75).current())
+
+
+@query(CLOSED_SPACE[0.55] + f" SELECT element_id, level, metric, {BOUNDS} FROM space")
+def stream_space_requirement_change(spark, sf_dir):
+    """A requirement changes after the fact: the space is computed anew from the kept windows."""
+    live = _live(spark, sf_dir, 0.75)
+    live.change(reqs=wl.wish(spark, 0.55))
+    return shown(live.current())
 
 
 @query()

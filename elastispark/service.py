@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from typing import Protocol
 
 from pyspark.sql import DataFrame, SparkSession
@@ -57,9 +57,10 @@ class CollectorDataSource(DataSource):
 
 
 class ControllerSink:
-    """Hands learnt bounds to a controller, micro-batch by micro-batch; the last rows handed over stay in ``table``."""
+    """Hands the bounds that bind, as requirements, to a controller: ``deliver(number, rows)`` once a micro-batch of
+    learnt spaces.  For ``foreachBatch``; a replayed batch is delivered again under its own number."""
 
-    def __init__(self, deliver):
+    def __init__(self, deliver: Callable[[int, DataFrame], None]):
         self.deliver = deliver
 
     def __call__(self, batch: DataFrame, number: int) -> None:
@@ -72,6 +73,8 @@ class Engine:
     def __init__(self, spark: SparkSession):
         self.spark = spark
         self.elements: DataFrame | None = None
+        self._structure: DataFrame | None = None
+        self._changes: DataFrame | None = None
         self.rules: list[Rule] = []
         self.reqs: DataFrame | None = None
         self.machines: DataFrame | None = None
@@ -86,11 +89,19 @@ class Engine:
         problems = structure.check_structure(elements).limit(20).collect()
         if problems:
             raise ValueError("; ".join(f"{r[0]}: {r[1]}" for r in problems))
-        self.elements = elements
+        self.elements, self._structure, self._changes = elements, elements, None
         self._changed()
 
     def scale(self, changes: DataFrame) -> None:
-        self.elements = structure.apply_scaling(self.elements, changes)
+        """Machines that come and go (element_id, at, action); calls add up.  The past is composed anew."""
+        log = changes if self._changes is None else self._changes.unionByName(changes, allowMissingColumns=True)
+        self._changes = stored(log, "changes")
+        self.elements = structure.apply_scaling(self._structure, self._changes)
+        self._changed()
+
+    def detect(self, reported: DataFrame, hosted: str = "hosted_units", gap_seconds: int = 3600) -> None:
+        """Take which machine hosts which unit, and when, from a metric instead of the given structure."""
+        self.elements = stored(structure.hosted(self._structure, structure.detect_structure(reported, hosted, gap_seconds)), "hosted")
         self._changed()
 
     def put_readings(self, machines: DataFrame) -> None:
@@ -120,16 +131,17 @@ class Engine:
     def metrics(self) -> DataFrame:
         return self.long().select("level", "metric", "unit", "dim").distinct()
 
-    def snapshot_json(self, at: str) -> str | None:
-        rows = snapshot.snapshot_tree(self.long().where(F.col("window_start") == F.lit(at).cast("timestamp")), self.elements)
+    def _tree(self, at: str, fmt: str, down_to: str) -> str | None:
+        rows = snapshot.snapshot_tree(self.long().where(F.col("window_start") == F.lit(at).cast("timestamp")), self.elements, fmt, down_to)
         row = rows.first()
         return row["snapshot"] if row else None
 
-    def snapshot_xml(self, at: str) -> list[str]:
-        """One XML text for each element of the window."""
-        rows = snapshot.nested(self.long().where(F.col("window_start") == F.lit(at).cast("timestamp")))
-        as_list = lambda c: F.transform(F.map_entries(c), lambda e: F.struct(e["key"].alias("metric"), e["value"].alias("value"))).alias(c)
-        return [r[0] for r in rows.orderBy("level", "element_id").select(F.to_xml(F.struct("element_id", "level", as_list("cost"), as_list("quality"), as_list("resource")))).collect()]
+    def snapshot_json(self, at: str, down_to: str = LEVELS[0]) -> str | None:
+        """The service at one window as one nested text, down to a level."""
+        return self._tree(at, "json", down_to)
+
+    def snapshot_xml(self, at: str, down_to: str = LEVELS[0]) -> str | None:
+        return self._tree(at, "xml", down_to)
 
     def gated(self, scope: str = "service") -> DataFrame:
         return space.gate(self.long(), self.reqs, structure.closure(self.elements), scope)
@@ -154,4 +166,7 @@ class Engine:
     def drill_down(self) -> DataFrame:
         """Violations with the parents of the elements that break out."""
         out = space.violation_sources(self.gated(), self.space())
+        if structure.has_validity(self.elements):
+            held = out.select("window_start", "element_id").distinct().join(self.elements.select("element_id", "parent_id", *structure.VALID), "element_id").where(structure.holds_at())
+            return out.join(held.drop(*structure.VALID), ["window_start", "element_id"], "left")
         return out.join(broadcast_checked(self.elements.select("element_id", "parent_id")), "element_id", "left")

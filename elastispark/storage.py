@@ -24,6 +24,11 @@ def scratch_dir(spark: SparkSession) -> str:
     return _LOCAL[app]
 
 
+def scratch(spark: SparkSession, name: str) -> str:
+    """A folder of its own in the scratch folder."""
+    return f"{scratch_dir(spark)}/elastispark/{name}-{uuid.uuid4().hex}"
+
+
 def stored(df: DataFrame, name: str, files: int | None = None) -> DataFrame:
     """``df`` written to the scratch folder and read back: its lineage is cut, and it is computed once."""
     spark = df.sparkSession

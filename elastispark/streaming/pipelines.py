@@ -11,10 +11,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from ..operators import snapshot, structure
 from ..operators.som import SomPathway
-from ..operators.space import EM, MinMaxSpace
+from ..operators.space import EM, MinMaxSpace, gate
+from ..plans.rules import Rule
 from ..sources.tables import fleet_vm
-from ..storage import scratch_dir
+from ..storage import scratch_dir, stored
 
 
 def stream_events(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
@@ -35,7 +37,12 @@ def stream_machine_snapshots(events: DataFrame, watermark: str = "1 hour", width
     return agg.select(F.col("w.start").alias("window_start"), "element_id", "activeConnections", "throughput", "operations", "sum_value", "cpuUsage")
 
 
-def run_to_table(stream: DataFrame, name: str, mode: str = "update") -> DataFrame:
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came behind the watermark and were dropped, over the progress that the query remembers."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
+def run_to_table(stream: DataFrame, name: str, mode: str = "update", progress: list | None = None) -> DataFrame:
     """Run what is there to the end, writing each micro-batch; a key's last version counts.  Safe to replay:
     a batch writes to a folder of its own number."""
     spark = stream.sparkSession
@@ -48,6 +55,8 @@ def run_to_table(stream: DataFrame, name: str, mode: str = "update") -> DataFram
     query.awaitTermination()
     if query.exception():
         raise query.exception()
+    if progress is not None:
+        progress.append(query)
     return spark.read.parquet(f"{base}/data").drop("batch")
 
 
@@ -56,26 +65,108 @@ def latest(table: DataFrame, keys: list[str]) -> DataFrame:
     return table.groupBy(*keys).agg(F.max_by(F.struct(*rest), "__batch").alias("v")).select(*keys, "v.*")
 
 
-def stream_space(snapshots_path: str, spark: SparkSession, files_per_batch: int = 1) -> DataFrame:
-    """Bounds from a stream of closed, gated snapshots: each micro-batch is fitted and merged with what is known.
+def stream_client_rows(events: DataFrame, watermark: str = "1 hour", width: str = "1 hour") -> DataFrame:
+    """One row for each client of a machine and window, once the watermark has closed the window.
 
-    A batch's result is a table of its own number, so a replayed batch overwrites itself (idempotent).
+    Clients are kept apart, so a count of rows is the exact count of distinct clients; the state is bounded by the
+    clients of the open windows.  All rows of a window come in one micro-batch.
     """
-    space = MinMaxSpace()
-    schema = spark.read.parquet(snapshots_path).schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(snapshots_path)
-    base = f"{scratch_dir(spark)}/elastispark/space-{uuid.uuid4().hex}"
-    done: list[int] = []
+    k = F.get_json_object("props", "$.k").cast("int")
+    keyed = events.withWatermark("ts", watermark).select("ts", fleet_vm().alias("element_id"), "user_id", "value", k.alias("k"))
+    sums = [F.count("*").alias("n"), F.sum(1 + F.col("k") % 10).alias("operations"), F.sum("value").alias("value"), F.sum("k").alias("k"), F.count("k").alias("n_k"), F.count("value").alias("n_value")]
+    agg = keyed.groupBy(F.window("ts", width).alias("w"), "element_id", "user_id").agg(*sums)
+    return agg.select(F.col("w.start").alias("window_start"), *[c for c in agg.columns if c != "w"])
+
+
+def machines_of(clients: DataFrame) -> DataFrame:
+    """The machine level of closed windows, from the rows of ``stream_client_rows``."""
+    total = lambda c: F.sum(c).cast("double")
+    mean = F.try_divide(total("value"), total("n_value"))
+    return clients.groupBy("window_start", "element_id").agg(F.count("user_id").cast("double").alias("activeConnections"), total("n").alias("throughput"), total("operations").alias("operations"), mean.alias("responseTime"), mean.alias("writeLatency"), F.try_divide(total("k"), total("n_k")).alias("cpuUsage"))
+
+
+class NumberedTables:
+    """Tables of micro-batches in a folder, each under its batch's number: a replayed batch overwrites its own."""
+
+    def __init__(self, spark: SparkSession, base: str):
+        self.spark, self.base = spark, base
+
+    def numbers(self) -> list[int]:
+        """The numbers that are written to the end, from the folder alone: nothing is lost with the driver."""
+        jvm = self.spark._jvm
+        path = jvm.org.apache.hadoop.fs.Path(f"{self.base}/batch=*/_SUCCESS")
+        found = path.getFileSystem(self.spark._jsc.hadoopConfiguration()).globStatus(path)
+        return sorted(int(str(f.getPath().getParent().getName()).partition("=")[2]) for f in found or [])
 
-    def fold(batch: DataFrame, number: int) -> None:
-        learnt = space.fit(batch)
-        if done and done[-1] < number:
-            learnt = space.merge(batch.sparkSession.read.parquet(f"{base}/space/{done[-1]}"), learnt)
-        learnt.write.mode("overwrite").parquet(f"{base}/space/{number}")
-        done.append(number)
+    def write(self, df: DataFrame, number: int) -> None:
+        df.write.mode("overwrite").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "true").parquet(f"{self.base}/batch={number}")
 
-    stream.writeStream.foreachBatch(fold).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.parquet(f"{base}/space/{done[-1]}") if done else space.fit(spark.read.parquet(snapshots_path).limit(0))
+    def read(self, *numbers: int) -> DataFrame:
+        return self.spark.read.option("mergeSchema", "true").parquet(*[f"{self.base}/batch={n}" for n in numbers])
+
+
+class LiveSpace:
+    """A space learnt from micro-batches of closed machine windows: each is composed to all levels, gated, fitted and
+    merged with the space stored under the greatest number below its own.
+
+    The machine windows of every batch are kept.  After a change of rules the space goes on: what is learnt stays and
+    new metrics join it.  After a change of requirements or of the structure it is computed anew from all kept windows
+    at the next batch, or by ``current``.  Which requirements and structure a stored space rests on is stored with it,
+    so this also holds if the process ended in between.
+    """
+
+    def __init__(self, spark: SparkSession, base: str, elements: DataFrame, rules: list[Rule], reqs: DataFrame, scope: str = "service"):
+        self.spark, self.function, self.scope, self.rules = spark, MinMaxSpace(), scope, rules
+        self.windows, self.spaces = NumberedTables(spark, f"{base}/windows"), NumberedTables(spark, f"{base}/space")
+        self.change(elements=elements, reqs=reqs)
+
+    def change(self, rules: list[Rule] | None = None, reqs: DataFrame | None = None, elements: DataFrame | None = None) -> None:
+        self.rules = self.rules if rules is None else rules
+        self.reqs = reqs if reqs is not None else self.reqs
+        self.elements = elements if elements is not None else self.elements
+        digest = lambda df: df.select(F.bit_xor(F.xxhash64(*sorted(df.columns))), F.count("*")).first()
+        self.version = f"{tuple(digest(self.reqs))}/{tuple(digest(self.elements))}/{self.scope}"
+
+    def learn(self, machines: DataFrame) -> DataFrame:
+        levels = snapshot.compose(machines, self.elements, self.rules)
+        long = stored(snapshot.to_long(levels, self.rules), "closed")
+        pairs = structure.closure(self.elements) if self.scope == "ancestors" else None
+        return self.function.fit(gate(long, self.reqs, pairs, self.scope))
+
+    def __call__(self, machines: DataFrame, number: int) -> None:
+        if machines.isEmpty():
+            return
+        self.windows.write(machines, number)
+        self._store(number)
+
+    def _store(self, number: int) -> None:
+        before = [n for n in self.spaces.numbers() if n < number]
+        known = self.spaces.read(before[-1]) if before else None
+        if known is not None and known.select("version").first() != (self.version,):
+            # All kept windows up to this batch, under what is asked for now.
+            learnt = self.learn(self.windows.read(*[n for n in self.windows.numbers() if n <= number]))
+        else:
+            learnt = self.learn(self.windows.read(number))
+            learnt = learnt if known is None else self.function.merge(known.drop("version"), learnt)
+        self.spaces.write(learnt.withColumn("version", F.lit(self.version)), number)
+
+    def current(self) -> DataFrame:
+        """The space of all batches so far under the requirements and structure that hold now."""
+        last = self.spaces.numbers()[-1]
+        space = self.spaces.read(last)
+        if space.select("version").first() != (self.version,):
+            self.spaces.write(self.learn(self.windows.read(*self.windows.numbers())).withColumn("version", F.lit(self.version)), last)
+            space = self.spaces.read(last)
+        return space.drop("version")
+
+
+def run_space(clients: DataFrame, live: LiveSpace, checkpoint: str) -> StreamingQuery:
+    """Run what is there to the end into ``live``; the same checkpoint goes on where the last run ended."""
+    query = clients.writeStream.outputMode("append").foreachBatch(lambda batch, number: live(machines_of(batch), number)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    if query.exception():
+        raise query.exception()
+    return query
 
 
 def stream_som(vectors: DataFrame, som: SomPathway | None = None) -> DataFrame:
@@ -121,4 +212,4 @@ def collectors_in_band(one: DataFrame, other: DataFrame, key: str, band_minutes:
     return a.join(b, near)
 
 
-__all__ = ["EM", "collectors_in_band", "latest", "run_to_table", "sessions", "sliding_bounds", "stream_events", "stream_machine_snapshots", "stream_som", "stream_space"]
+__all__ = ["EM", "LiveSpace", "collectors_in_band", "late_rows", "latest", "machines_of", "run_space", "run_to_table", "sessions", "sliding_bounds", "stream_client_rows", "stream_events", "stream_machine_snapshots", "stream_som"]

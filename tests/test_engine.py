@@ -2,6 +2,7 @@
 
 import datetime as dt
 import json
+import xml.etree.ElementTree as ET
 
 import numpy as np
 import pandas as pd
@@ -12,8 +13,8 @@ from elastispark import workloads as wl
 from elastispark.functions.expressions import break_even_clients, encounter_table, fee_to_hourly, inside_expr
 from elastispark.model import SERVICE, TOPOLOGY, UNIT, VM
 from elastispark.operators import baselines, joins, pathway, snapshot, som, space, structure
-from elastispark.plans.rules import Div, Keep, Metric, Rule, Sum, cost_rules
-from elastispark.service import CollectorDataSource, Engine
+from elastispark.plans.rules import Div, Fold, Keep, Metric, Mul, Rule, RuleError, Sum, cost_rules
+from elastispark.service import CollectorDataSource, ControllerSink, Engine
 from elastispark.sources.tables import synthetic_load
 from elastispark.storage import Repository
 from elastispark.streaming import pipelines
@@ -53,6 +54,102 @@ def test_scaling_intervals(spark, tree):
     assert {r[0]: r[1] for r in valid.groupBy("element_id").count().collect()} == {"a": 3, "b": 7}
 
 
+def test_removed_and_returned_machines(spark, tree):
+    """One machine removed long before, another removed and added again, one new: each counts once, and only while it is there."""
+    changes = spark.createDataFrame(
+        [("b", at(0), "remove", None, None), ("a", at(1), "remove", None, None), ("a", at(2), "add", None, None), ("e", at(3), "add", VM, "u1")],
+        "element_id string, at timestamp, action string, level string, parent_id string",
+    )
+    machines = spark.createDataFrame([(at(h), v, 1.0) for h in range(5) for v in "abe"], "window_start timestamp, element_id string, load double")
+    elements = structure.apply_scaling(tree, changes)
+    rules = [Rule(UNIT, Metric("load"), Sum("load", VM)), Rule(SERVICE, Metric("load"), Sum("load", VM))]
+    levels = snapshot.compose(machines, elements, rules)
+    want = {0: 1.0, 2: 1.0, 3: 2.0, 4: 2.0}
+    for level in (UNIT, SERVICE):
+        assert {r["window_start"].hour: r["load"] for r in levels[level].collect()} == want
+    pairs = structure.closure(elements)
+    assert pairs.where("ancestor_id = 's' AND descendant_id = 'a'").count() == 2 and pairs.where("descendant_id = 'e'").count() == 3
+    texts = {r["window_start"].hour: r["snapshot"] for r in snapshot.snapshot_tree(snapshot.to_long(levels, rules), elements).collect()}
+    assert set(texts) == {0, 2, 3, 4} and '"e"' not in texts[2] and '"e"' in texts[3] and '"b"' not in texts[0]
+    engine = Engine(spark)
+    engine.put_structure(XML)
+    engine.put_readings(machines)
+    engine.put_rules(rules)
+    engine.scale(changes.limit(2))
+    engine.scale(changes.where("element_id = 'e' OR (element_id = 'a' AND action = 'add')"))
+    got = {r["window_start"].hour: r["value"] for r in engine.long().where("element_id = 's'").collect()}
+    assert got == want
+
+
+def test_units_tell_metrics_apart(spark, tree):
+    machines = spark.createDataFrame([(at(1), "a", 2.0, 10.0), (at(1), "b", 4.0, 20.0)], "window_start timestamp, element_id string, x double, y double")
+    one, other = Metric("load", "a"), Metric("load", "b")
+    rules = [Rule(UNIT, one, Sum("x", VM)), Rule(UNIT, other, Sum("y", VM)), Rule(TOPOLOGY, Metric("z"), Fold("SUM", Metric("load", "b"), UNIT))]
+    levels = snapshot.compose(machines, tree, rules)
+    assert levels[TOPOLOGY].first()["z"] == 30.0
+    assert {(r["metric"], r["unit"], r["value"]) for r in snapshot.to_long(levels, rules).where("level = 'SERVICE_UNIT'").collect()} == {("load", "a", 6.0), ("load", "b", 30.0)}
+    with pytest.raises(RuleError, match="ambiguous"):
+        snapshot.compose(machines, tree, [*rules[:2], Rule(TOPOLOGY, Metric("z"), Sum("load", UNIT))])
+
+
+def test_live_space_replays_restarts_and_changes(spark, tree, tmp_path):
+    """A batch that comes twice, a process that starts anew, changed requirements, structure and rules."""
+    rules = [Rule(SERVICE, Metric("load"), Sum("load", VM))]
+    part = lambda *rows: spark.createDataFrame([(at(h), "a", float(v)) for h, v in rows], "window_start timestamp, element_id string, load double")
+    reqs = lambda limit: space.requirements(spark, space.requirement("s", "load", upper=limit))
+    live = pipelines.LiveSpace(spark, f"file://{tmp_path}", tree, rules, reqs(100.0))
+    bounds = lambda x: {(r["lower"], r["upper"], r["n_in"], r["n_out"]) for r in x.current().where("element_id = 's'").collect()}
+    live(part((1, 1), (2, 5)), 0)
+    live(part((3, 9)), 1)
+    assert bounds(live) == {(1.0, 9.0, 3, 0)}
+    live(part((3, 9)), 1)
+    assert bounds(live) == {(1.0, 9.0, 3, 0)}
+    again = pipelines.LiveSpace(spark, f"file://{tmp_path}", tree, rules, reqs(100.0))
+    again(part((4, 12)), 2)
+    assert bounds(again) == {(1.0, 12.0, 4, 0)}
+    again.change(reqs=reqs(6.0))
+    again(part((5, 3)), 3)
+    assert bounds(again) == {(1.0, 5.0, 3, 2)}
+    gone = structure.apply_scaling(tree, spark.createDataFrame([("a", at(2), "remove")], "element_id string, at timestamp, action string"))
+    again.change(elements=gone)
+    assert bounds(again) == {(1.0, 1.0, 1, 0)}
+    again.change(elements=tree)
+    assert bounds(again) == {(1.0, 5.0, 3, 2)}
+    again.change(rules=[*rules, Rule(SERVICE, Metric("double"), Mul(Sum("load", VM), 2))])
+    again(part((6, 4)), 4)
+    assert {r["metric"]: (r["lower"], r["upper"]) for r in again.current().where("element_id = 's'").collect()} == {"load": (1.0, 5.0), "double": (8.0, 8.0)}
+
+
+def test_controller_gets_the_bounds_that_bind(spark):
+    got = []
+    sink = ControllerSink(lambda number, rows: got.append((number, [(r["element_id"], r["metric"], r["lower"], r["upper"]) for r in rows.collect()])))
+    kind = "element_id string, level string, metric string, lower double, upper double, lower_binds boolean, upper_binds boolean"
+    sink(spark.createDataFrame([("e", SERVICE, "m", 1.0, 2.0, True, False), ("e", SERVICE, "k", 1.0, 2.0, False, False)], kind), 7)
+    assert got == [(7, [("e", "m", 1.0, None)])]
+
+
+def test_runs_of_windows_of_any_width(spark):
+    long = spark.createDataFrame([(at(0) + dt.timedelta(minutes=15 * i), "e", float(i)) for i in range(8)], "window_start timestamp, element_id string, value double")
+    verdicts = long.select("window_start", F.when((F.col("value") >= 2) & (F.col("value") <= 5), "in").otherwise("out").alias("verdict"))
+    runs = space.detect(verdicts, width_seconds=900)
+    assert sorted(r["value"] for r in space.extract(long, runs, 900).collect()) == [2.0, 3.0, 4.0, 5.0]
+
+
+def test_class_transitions(spark):
+    states = spark.createDataFrame([("e", at(h), s) for h, s in enumerate("DDNDDR")], "element_id string, window_start timestamp, state string")
+    trans = pathway.transitions(states)
+    assert {(r["state"], r["next_state"]): r["n"] for r in trans.collect()} == {("D", "D"): 2, ("D", "N"): 1, ("N", "D"): 1, ("D", "R"): 1}
+    seen = pathway.foresee(states, trans).orderBy("window_start").collect()
+    assert [r["expected"] for r in seen] == ["D", "D", "D", "D", "D", None] and seen[-1]["next_state"] is None
+
+
+def test_kmeans_of_each_element(spark):
+    rows = [(at(h), e, float(10 * (h % 2) + k)) for h in range(10) for k, e in enumerate("ef")]
+    wide = spark.createDataFrame(rows, "window_start timestamp, element_id string, x double")
+    got = pathway.KMeansPathway(k=2).fit(wide, pathway.View(("x",))).collect()
+    assert sorted((r["element_id"], r["hits"]) for r in got) == [("e", 5), ("e", 5), ("f", 5), ("f", 5)]
+
+
 def test_compose_small(spark, tree):
     machines = spark.createDataFrame([(at(1), "a", 2.0), (at(1), "b", 4.0), (at(1), "c", 9.0), (at(2), "a", 0.0)], "window_start timestamp, element_id string, load double")
     rules = [Rule(UNIT, Metric("load"), Sum("load", VM)), Rule(TOPOLOGY, Metric("load"), Sum("load", UNIT)), Rule(SERVICE, Metric("share"), Div(Keep("load", TOPOLOGY, "t1"), Sum("load", TOPOLOGY)))]
@@ -62,7 +159,10 @@ def test_compose_small(spark, tree):
     long = snapshot.to_long(levels, rules)
     assert long.where("metric = 'share'").count() == 1
     doc = json.loads(snapshot.snapshot_tree(long, tree).orderBy("window_start").first()["snapshot"])
-    assert {e["element_id"] for e in doc} == {"a", "b", "c", "u1", "u3", "t1", "t2", "s"}
+    ids = lambda node: {node["element_id"]: [ids(c) for c in node["children"]]}
+    assert ids(doc) == {"s": [{"t1": [{"u1": [{"a": []}, {"b": []}]}]}, {"t2": [{"u3": [{"c": []}]}]}]}
+    top = ET.fromstring(snapshot.snapshot_tree(long, tree, "xml", TOPOLOGY).orderBy("window_start").first()["snapshot"])
+    assert [c.get("id") for c in top.findall("element")] == ["t1", "t2"] and not top.findall("element/element")
     clash = [Rule(UNIT, Metric("x"), Keep("load", VM))]
     with pytest.raises(Exception, match="more than one value"):
         snapshot.compose(machines, tree, clash)[UNIT].collect()
@@ -182,10 +282,10 @@ def test_facade_repository_and_collector(spark, tree, tmp_path):
     engine.put_readings(machines)
     engine.put_rules(cost_rules("u1", "t1"))
     engine.put_requirements(space.requirement("s", "costPerClientHour", upper=0.1))
-    assert engine.metrics().where("metric = 'costPerClientHour'").count() == 1
+    assert {r["level"] for r in engine.metrics().where("metric = 'costPerClientHour'").collect()} == {SERVICE, TOPOLOGY}
     bounds = [json.loads(x) for x in engine.space_json("s")]
     assert next(b for b in bounds if b["metric"] == "numberOfClients")["lower"] == 6
-    assert json.loads(engine.snapshot_json("2024-01-01 02:00:00")) and engine.snapshot_xml("2024-01-01 02:00:00")
+    assert json.loads(engine.snapshot_json("2024-01-01 02:00:00"))["element_id"] == "s" and ET.fromstring(engine.snapshot_xml("2024-01-01 02:00:00")).get("id") == "s"
     assert engine.pathway_json("s", SERVICE, ("costPerClientHour",)) and json.loads(engine.rules_json())
     assert engine.derived_requirements().count() > 0 and engine.drill_down().count() > 0
     with pytest.raises(ValueError):
@@ -202,12 +302,15 @@ def test_facade_repository_and_collector(spark, tree, tmp_path):
 
 def test_late_rows_are_dropped_after_the_watermark(spark, tmp_path):
     kind = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
-    for i, hours in enumerate(([1, 2, 6], [5.6, 1.5], [9])):
+    for i, hours in enumerate(([1, 2, 6], [5.6], [1.5], [9])):
         rows = [(100 * i + k, at(0) + dt.timedelta(hours=h), 1, "click", 1.0, '{"k": 1}') for k, h in enumerate(hours)]
         spark.createDataFrame(rows, kind).coalesce(1).write.mode("append").parquet(str(tmp_path / "events.parquet"))
     stream = pipelines.stream_machine_snapshots(pipelines.stream_events(spark, str(tmp_path / "events.parquet")), exact_once_ids=True)
-    done = pipelines.latest(pipelines.run_to_table(stream, "late"), ["window_start", "element_id"])
-    assert done.agg(F.sum("throughput")).first()[0] in (5.0, 6.0)
+    ran = []
+    done = pipelines.latest(pipelines.run_to_table(stream, "late", progress=ran), ["window_start", "element_id"])
+    # A batch drops what is behind the watermark of the batch before: 5:00 when the reading of 1:30 comes.
+    assert done.agg(F.sum("throughput")).first()[0] == 5.0
+    assert pipelines.late_rows(ran[0]) == 1
 
 
 def test_reference_behaviour(spark):
