@@ -7,7 +7,8 @@ shard takes rows from the others only into itself.
 Slots number the rows of a shard without gaps.  A shard is cut into ``cells`` by a hash of id and text, rows
 are numbered inside their cell, and the counts of the cells before are added; no task sorts a whole shard.
 
-Defined results: a null text has no bytes and the CRC of the empty text; repeated rows each get a slot; an
+Defined results: a null text has no bytes and the CRC of the empty text; very long texts are sized whole; ties of
+scores go to the smaller shard, ties of slots by CRC, size and id; repeated rows each get a slot; an
 empty table gives an empty result; input columns that clash with a new column are replaced.
 """
 
@@ -18,7 +19,7 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import materialise, text_or_empty
 
 LAW = "key"
 
@@ -37,7 +38,7 @@ def _best(digests: str, first: int, weights: list[float]) -> Column:
     return F.array_max(F.array(*entries))
 
 
-def assign(docs: DataFrame, shards: int = 40, weights: list[float] | None = None, grown_weight: float = 1.0, cells: int = 64) -> DataFrame:
+def assign(docs: DataFrame, shards: int = 40, weights: list[float] | None = None, grown_weight: float = 1.0, cells: int = 64, write: bool = False) -> DataFrame:
     """``docs`` with size, text_crc32, law, shard, slot, grown_shard (the shard if there were one more)."""
     weights = [1.0] * shards if weights is None else list(weights)
     if len(weights) != shards or not shards or min(weights) <= 0:
@@ -46,8 +47,9 @@ def assign(docs: DataFrame, shards: int = 40, weights: list[float] | None = None
     rest = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in new]
     key = F.coalesce(F.col("doc_id").cast("string"), F.lit(""))
     digests = F.array(*[F.md5(F.concat(key, F.lit(f":{i}"))) for i in range(math.ceil((shards + 2) / 2))])
-    body = text_or_empty()
-    hashed = docs.select(*rest, (F.octet_length(body) + 16).cast("long").alias("size"), F.crc32(body).alias("text_crc32"), digests.alias("__d"))
+    body = text_or_empty() if "text" in docs.columns else None
+    size, crc = ((F.octet_length(body) + 16).cast("long"), F.crc32(body)) if body is not None else (F.col("__size"), F.col("__crc"))
+    hashed = docs.select(*rest, size.alias("size"), crc.alias("text_crc32"), digests.alias("__d"))
     scored = hashed.select(*rest, "size", "text_crc32", _best("__d", 0, weights).alias("__best"), _best("__d", shards, [grown_weight]).alias("__grown"), _uniform("__d", shards + 1).alias("__order"))
     placed = scored.select(
         *rest, "size", "text_crc32", F.lit(LAW).alias("law"),
@@ -55,6 +57,8 @@ def assign(docs: DataFrame, shards: int = 40, weights: list[float] | None = None
         F.when(F.col("__grown.score") > F.col("__best.score"), shards).otherwise(-F.col("__best.shard")).alias("grown_shard"),
         "__order", F.pmod(F.col("__order") + F.col("text_crc32"), F.lit(cells)).cast("int").alias("__cell"),
     )
+    # Counting and numbering both read the placed rows; narrow ones are written, so that they are hashed once.
+    placed = materialise(placed, "placed") if write else placed
     # The cells are a fixed number for each shard, whatever the input: this table is small by construction.
     before = Window.partitionBy("shard").orderBy("__cell").rowsBetween(Window.unboundedPreceding, -1)
     counts = placed.groupBy("shard", "__cell").count()
@@ -66,4 +70,6 @@ def assign(docs: DataFrame, shards: int = 40, weights: list[float] | None = None
 
 def assignment(docs: DataFrame, **options) -> DataFrame:
     """Only the ids and the assignment; texts are not shuffled."""
-    return assign(docs.select("doc_id", "text"), **options).drop("text")
+    body = text_or_empty()
+    narrow = docs.select("doc_id", (F.octet_length(body) + 16).cast("long").alias("__size"), F.crc32(body).alias("__crc"))
+    return assign(narrow, write=True, **options).drop("__size", "__crc")

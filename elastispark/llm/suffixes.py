@@ -10,8 +10,9 @@ at the same offset, and about one suffix in seventeen is an anchor.
 2. Each chunk sends the distinct hashes of its anchors; those that no other chunk has, and that stand once in
    their own, cannot belong to a repeated string and are dropped.
 3. For the others, each chunk sends the distinct contexts (the bytes that a string with this anchor can cover)
-   with the smallest id that holds them.  Sampled splitters range-partition them by their leading bytes, so no
-   group of equal leading bytes is cut by a boundary.
+   with the smallest id that holds them.  Sampled splitters range-partition them by their eight leading bytes; a
+   leading word that fills more than one range is split by the eight bytes after it.  Equal strings agree in all
+   ``GRAM`` bytes of their anchor, so none is cut by a boundary and neighbours across one have nothing in common that counts.
 4. Each range sorts the suffixes to the right of the anchors and the reversed prefixes to the left by multikey
    refinement (eight bytes a symbol, only ties go on), compares neighbours for common lengths, and reads off
    for each offset which strings are equal and the smallest id among them.
@@ -19,7 +20,8 @@ at the same offset, and about one suffix in seventeen is an anchor.
 
 Copies cost one context for each chunk, however many they are.
 
-Defined results: a null text is empty; a text shorter than ``length`` keeps all its bytes; rows with the same
+Defined results: a null text is empty; very long texts are read whole; ties between rows of one id cut neither;
+``doc_id`` is an integer or a text of one (others become null); a text shorter than ``length`` keeps all its bytes; rows with the same
 id never cut each other; a row with a null id neither cuts nor is cut; repeated rows each return a row; an
 empty table gives an empty result; columns but doc_id and text are not read.
 """
@@ -110,6 +112,19 @@ class Chunk:
         self.at, self.doc = at[known], doc[known]
         self.hashes, self.which, self.counts = np.unique(h[known], return_inverse=True, return_counts=True)
 
+    def places(self, splitters: np.ndarray, shares: np.ndarray) -> np.ndarray:
+        """The range of each context.  A leading word that is several splitters at once has as many ranges of its own."""
+        first = self.leading(self.first_at)
+        where = np.searchsorted(splitters, first, side="right")
+        hot = np.zeros(len(where), bool)
+        if len(splitters):
+            hot = (where > 0) & (splitters[np.maximum(where - 1, 0)] == first) & (shares[np.maximum(where - 1, 0)] > 1)
+        at = where[hot] - 1
+        begins = len(splitters) + 1 + np.cumsum(shares) - shares
+        second = _mix(self.leading(self.first_at[hot] + 8))
+        where[hot] = begins[at] + (second % shares[at].astype(np.uint64)).astype(np.int64)
+        return where
+
     def leading(self, at: np.ndarray) -> np.ndarray:
         """The first eight bytes of suffixes, as numbers that sort like the bytes."""
         return np.ascontiguousarray(self.data[at[:, None] + np.arange(8)]).view(">u8")[:, 0].astype(np.uint64)
@@ -317,7 +332,8 @@ def remove_repeats(docs: DataFrame, length: int = 50, chunk_bytes: int = 4 << 20
     # At most 65,536 samples of eight bytes reach the driver.
     sample = flags.where(F.octet_length("lead") > 0).select(F.xxhash64("chunk", "bucket").alias("o"), F.substring("lead", 1, 64).alias("lead")).orderBy("o").limit(8192).collect()
     lead = np.sort(np.concatenate([np.zeros(0, np.uint64)] + [np.frombuffer(bytes(r["lead"]), np.uint64) for r in sample]))
-    splitters = np.unique(lead[np.arange(1, ranges) * len(lead) // ranges]) if len(lead) else lead
+    splitters, shares = np.unique(lead[np.arange(1, ranges) * len(lead) // ranges] if len(lead) else lead, return_counts=True)
+    every = len(splitters) + 1 + int(shares.sum())
 
     gathered = flags.select("chunk", F.struct("bucket", "bits").alias("f")).repartition(lanes, "chunk").groupBy("chunk").agg(F.collect_list("f").alias("flags"))
     marked = table.select("chunk", "ids", "sizes", "packed").join(gathered.hint("shuffle_hash"), "chunk", "left")
@@ -325,9 +341,9 @@ def remove_repeats(docs: DataFrame, length: int = 50, chunk_bytes: int = 4 << 20
     def prepared(b: pa.RecordBatch) -> Iterator[tuple[int, Chunk, np.ndarray, list[np.ndarray]]]:
         for (chunk, c), f in zip(_chunks(b, length), b.column("flags"), strict=True):
             c.contexts(_repeated(c.hashes, buckets, f.as_py() or []))
-            where = np.searchsorted(splitters, c.leading(c.first_at), side="right")
+            where = c.places(splitters, shares)
             order = np.argsort(where, kind="stable")
-            yield chunk, c, order, np.split(order, np.searchsorted(where[order], np.arange(1, len(splitters) + 1)))
+            yield chunk, c, order, np.split(order, np.searchsorted(where[order], np.arange(1, every)))
 
     def send_contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = pa.Codec("zstd")
@@ -366,4 +382,6 @@ def remove_repeats(docs: DataFrame, length: int = 50, chunk_bytes: int = 4 << 20
                 yield pa.RecordBatch.from_arrays([ids, *[pa.array(x, pa.int64()) for x in cols[1:4]], pa.array(cols[4], pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     both = marked.join(answers.hint("shuffle_hash"), "chunk", "left")
-    return both.mapInArrow(cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    out = materialise(both.mapInArrow(cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"), "kept")
+    spark.sql(f"DROP TABLE {name}")
+    return out

@@ -5,6 +5,7 @@ import os
 
 import brute
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -476,6 +477,22 @@ def test_repeated_strings_tricky(spark, odd, none):
     assert suffixes.remove_repeats(none).count() == 0
 
 
+def test_repeated_strings_behind_one_leading_word(spark):
+    """A phrase that stands before many different passages: its contexts are split, and the results are the same."""
+    rng = np.random.default_rng(7)
+    word = lambda: "".join(rng.choice(list("abcdefgh"), 6))
+    tails = [" ".join(word() for _ in range(12)) for _ in range(60)]
+    docs = [(i, " ".join(f"All rights reserved {tails[rng.integers(60)]} {word()}" for _ in range(6))) for i in range(80)]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: tuple(r)[1:] for r in rows(suffixes.remove_repeats(df, chunk_bytes=4000, range_bytes=200))}
+    assert got == brute.cut_repeats(docs)
+    assert not [t.name for t in spark.catalog.listTables() if t.name.startswith("repeats_")]
+    chunk = suffixes.Chunk([1], [34], pa.Codec("zstd").compress(b"abcdefgh11111111abcdefgh22222222zz", asbytes=True), 24)
+    chunk.first_at = np.array([0, 16, 8])
+    at = chunk.places(chunk.leading(np.array([0])), np.array([50]))
+    assert at[0] != at[1] and at[2] == 0 and min(at[:2]) >= 2
+
+
 def test_multikey_sort():
     rng = np.random.default_rng(4)
     rows_ = rng.integers(97, 99, (500, 20)).astype(np.uint8)
