@@ -665,9 +665,9 @@ def som_batch(spark, sf_dir):
 
 @query()
 def som_embeddings_purity(spark, sf_dir):
-    rows = tables.embedding_snapshots(spark, sf_dir)
-    book = som.SomPathway().codebook(rows, "ord").where("hits > 0").orderBy("cell").select("cell", "weights")
-    cells = [list(r["weights"]) for r in book.collect()]  # 100 cells at most
+    """Vectors of one element alone: the batch map, as the exact one would learn them all in one task."""
+    rows = stored(tables.embedding_snapshots(spark, sf_dir), "vectors")
+    cells = som.BatchSomPathway(epochs=8).fit(rows, 64).tolist()  # 100 cells
     return shown(som.som_quality(rows, cells, 10, "label"))
 
 

@@ -24,6 +24,13 @@ def scratch_dir(spark: SparkSession) -> str:
     return _LOCAL[app]
 
 
+def state_of(spark: SparkSession, path: str) -> tuple[str, int, int]:
+    """path, time of change and size of a file or folder, by the store's own account."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    store = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    return path, store.getFileStatus(at).getModificationTime(), store.getContentSummary(at).getLength()
+
+
 def scratch(spark: SparkSession, name: str) -> str:
     """A folder of its own in the scratch folder."""
     return f"{scratch_dir(spark)}/elastispark/{name}-{uuid.uuid4().hex}"

@@ -12,7 +12,7 @@ from .operators import baselines, snapshot, space, structure
 from .operators.pathway import View, situation_share
 from .operators.som import SomPathway
 from .plans.rules import Rule, cost_rules, performance_rules
-from .storage import stored
+from .storage import state_of, stored
 from .sources.tables import fleet_events, fleet_metrics, fleet_structure, gaussian_load, load_table, supply_months, supply_structure
 
 LIMIT, LOAD_LIMIT = 0.75, 0.55
@@ -47,10 +47,10 @@ _KEPT: dict[tuple, Snapshot] = {}
 def pilot(spark: SparkSession, sf_dir: str, load: bool = False, rules: list[Rule] | None = None) -> Snapshot:
     """The pilot service, hour by hour, at every level.
 
-    With the standard rules each level is written once for a session and an input path: later questions are asked
-    of the stored snapshot, not of the raw readings.  ``forget`` drops what is known.
+    With the standard rules each level is written once for a session and the state of the input (path, time, size):
+    later questions are asked of the stored snapshot, not of the raw readings.  ``forget`` drops what is known.
     """
-    key = (spark.sparkContext.applicationId, sf_dir, load)
+    key = (spark.sparkContext.applicationId, *state_of(spark, f"{sf_dir}/events.parquet"), load)
     if rules is None and key in _KEPT:
         return _KEPT[key]
     elements = fleet_structure(spark)
@@ -161,7 +161,7 @@ def supply_levels(spark, sf_dir, price: float = 0.12) -> tuple[dict[str, DataFra
     # Lines and orders are joined once; every level is asked of the folded table.
     rows = stored(folded, "supply").withColumn("element_id", F.concat(F.lit("supplier-"), F.col("l_suppkey").cast("string")))
     elements = supply_structure(spark, sf_dir)
-    pairs = structure.closure(elements)
+    pairs = stored(structure.closure(elements), "closure")
     sums = [F.sum(c).alias(c) for c in ("quantity", "revenue", "returned", "lines")]
     customer = ["window_start", "element_id", "o_custkey"]
 
@@ -178,7 +178,8 @@ def supply_levels(spark, sf_dir, price: float = 0.12) -> tuple[dict[str, DataFra
     for level in (UNIT, TOPOLOGY, SERVICE):
         up = broadcast_checked(pairs.where((F.col("ancestor_level") == level) & (F.col("hops") == 1)).select(F.col("descendant_id").alias("element_id"), "ancestor_id"))
         lift = lambda df, up=up: df.join(up, "element_id").drop("element_id").withColumnRenamed("ancestor_id", "element_id")
-        part, machines = lift(part).groupBy(*customer).agg(*sums), lift(machines)
+        # Written once a level: its own rows and the level above both read it.
+        part, machines = stored(lift(part).groupBy(*customer).agg(*sums), "supply"), stored(lift(machines), "supply")
         levels[level] = level_of(part, machines)
     return {k: v.withColumn("costPerClient", F.try_divide("costPerMonth", "clients")) for k, v in levels.items()}, elements
 
