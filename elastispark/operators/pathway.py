@@ -151,8 +151,9 @@ def foresee(states: DataFrame, trans: DataFrame) -> DataFrame:
     return states.withColumn("next_state", F.lead("state").over(w)).join(likely, ["element_id", "state"], "left")
 
 
-def situation_share(pathway: DataFrame, predicate: Column, over: str = "groups") -> DataFrame:
-    """Share of situations for which the predicate holds: rates of groups, or rows."""
+def situation_share(pathway: DataFrame, predicate: Column | str, over: str = "groups") -> DataFrame:
+    """Share of situations for which the predicate (a column, or SQL text over the columns) holds: rates of groups, or rows."""
+    predicate = F.expr(predicate) if isinstance(predicate, str) else predicate
     if over == "groups":
         return pathway.groupBy("element_id").agg(F.sum(F.when(predicate, F.col("encounter_rate")).otherwise(0.0)).alias("share"))
     return pathway.groupBy("element_id").agg(F.avg(predicate.cast("double")).alias("share"), F.count("*").alias("n"))

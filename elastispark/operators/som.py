@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions.expressions import encounter_table, nearest
 from ..model import CODEBOOK
+from .pathway import PathwayFunction, View
 
 
 def ring_weights(rows: int = 10, cols: int = 10, radius: int = 2, grid: str = "square") -> np.ndarray:
@@ -112,6 +113,16 @@ class SomPathway:
         return self.pathway(self.codebook(snapshots, order))
 
 
+@dataclass
+class MapPathway(PathwayFunction):
+    """The map as a pathway function, to be registered for the levels of a service like any other."""
+
+    som: SomPathway
+
+    def fit(self, wide: DataFrame, view: View) -> DataFrame:
+        return self.som.fit(view.vectors(wide))
+
+
 def merge_groups(pdf: pd.DataFrame, tol: float = 1e-9, include_empty: bool = False) -> pd.DataFrame:
     pdf = pdf.sort_values("cell")
     weights, hits, cells = np.array(pdf["weights"].tolist(), float), pdf["hits"].to_numpy(), pdf["cell"].to_numpy()

@@ -38,6 +38,14 @@ def read_structure(spark: SparkSession, source: str | DataFrame, fmt: str = "xml
     return spark.createDataFrame(_walk(top, top["id"], None), "service_id string, element_id string, name string, level string, parent_id string, cluster_id string")
 
 
+def read_structure_file(spark: SparkSession, path: str, fmt: str | None = None) -> DataFrame:
+    """Elements from a file that Spark can reach: nested XML or JSON, or a CSV table of edges with a header."""
+    fmt = fmt or path.rpartition(".")[2].lower()
+    if fmt == "csv":
+        return read_structure(spark, spark.read.option("header", True).csv(path), "table")
+    return read_structure(spark, spark.read.text(path, wholetext=True).first()[0], fmt)
+
+
 def structure_from_columns(df: DataFrame, levels: list[tuple[str, str]], service: str) -> DataFrame:
     """Elements from columns of data, outermost level first."""
     parts, parent = [], F.lit(None).cast("string")

@@ -720,6 +720,15 @@ def pathways_registered(spark, sf_dir):
     return pathway.evaluate_pathways(wl.pilot(spark, sf_dir).levels, functions).groupBy("level", "function", "element_id").agg(F.count("*").alias("n"))
 
 
+@query(LEVELS + " SELECT 'SERVICE' level, 'map' \"function\", 'pilot' element_id, CAST(count(*) AS BIGINT) hits FROM service WHERE costPerClientHour IS NOT NULL UNION ALL SELECT 'SERVICE_TOPOLOGY', 'map', element_id, count(*) FROM topology GROUP BY 3 UNION ALL SELECT 'SERVICE_UNIT', 'map', element_id, count(*) FROM unit GROUP BY 3 UNION ALL SELECT 'SERVICE_UNIT', 'histogram', element_id, count(*) FROM unit WHERE cpuUsage IS NOT NULL GROUP BY 3 UNION ALL SELECT 'VIRTUAL_CLUSTER', 'map', element_id, count(*) FROM cluster GROUP BY 3")
+def pathways_of_all_levels(spark, sf_dir):
+    """Maps and histograms registered from the clusters up to the service; every snapshot is in one group of each."""
+    learn = som.MapPathway(som.SomPathway())
+    functions = {SERVICE: [("map", learn, View(("costPerClientHour",)))], TOPOLOGY: [("map", learn, View(("numberOfVMs", "costPerHour")))], UNIT: [("map", learn, CPU_VMS), ("histogram", pathway.HistogramPathway({"cpuUsage": 10.0}), CPU_VMS)], CLUSTER: [("map", learn, View(("cpuUsage",)))]}
+    rows = pathway.evaluate_pathways(wl.pilot(spark, sf_dir).levels, functions)
+    return rows.groupBy("level", "function", "element_id").agg(F.sum(F.get_json_object("row", "$.hits").cast("long")).alias("hits"))
+
+
 @query(LEVELS + ", s AS (SELECT element_id, min(cpuUsage) a, max(cpuUsage) b FROM unit GROUP BY 1) SELECT window_start, element_id, round(CASE WHEN b = a THEN 0 ELSE (cpuUsage-a)/(b-a) END,6) cpu_minmax FROM unit JOIN s USING (element_id) WHERE cpuUsage IS NOT NULL")
 def view_minmax(spark, sf_dir):
     rows = View(("cpuUsage",), "minmax").vectors(wl.pilot(spark, sf_dir).levels[UNIT])

@@ -7,12 +7,12 @@ from typing import Protocol
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition, SimpleDataSourceStreamReader
 
 from .functions.expressions import broadcast_checked
 from .model import LEVELS
 from .operators import snapshot, space, structure
-from .operators.pathway import View
+from .operators.pathway import PathwayFunction, View, evaluate_pathways
 from .operators.som import SomPathway
 from .plans.rules import Rule, RuleError, check_rules, rules_to_json
 from .storage import stored
@@ -42,8 +42,29 @@ class _ShardReader(DataSourceReader):
             yield (f"vm-{i % 8}", i // 8, float(i % 100))
 
 
+class _TickReader(SimpleDataSourceStreamReader):
+    """Ticks that the collector has reached so far; a batch that is asked for again gives the same rows."""
+
+    def __init__(self, options: dict):
+        self.ticks, self.step = int(options.get("ticks", "100")), int(options.get("step", "10"))
+
+    def initialOffset(self) -> dict:
+        return {"tick": 0}
+
+    def _rows(self, first: int, last: int) -> Iterator[tuple]:
+        return iter([(f"vm-{i}", t, float((8 * t + i) % 100)) for t in range(first, last) for i in range(8)])
+
+    def read(self, start: dict) -> tuple[Iterator[tuple], dict]:
+        last = min(self.ticks, start["tick"] + self.step)
+        return self._rows(start["tick"], last), {"tick": last}
+
+    def readBetweenOffsets(self, start: dict, end: dict) -> Iterator[tuple]:
+        return self._rows(start["tick"], end["tick"])
+
+
 class CollectorDataSource(DataSource):
-    """A collector as a data source, one partition for each of its shards: element_id, tick, cpuUsage (generated)."""
+    """A collector as a data source, one partition for each of its shards, or as a stream of ticks: element_id, tick,
+    cpuUsage (generated)."""
 
     @classmethod
     def name(cls) -> str:
@@ -55,6 +76,9 @@ class CollectorDataSource(DataSource):
     def reader(self, schema) -> DataSourceReader:
         return _ShardReader(self.options)
 
+    def simpleStreamReader(self, schema) -> SimpleDataSourceStreamReader:
+        return _TickReader(self.options)
+
 
 class ControllerSink:
     """Hands the bounds that bind, as requirements, to a controller: ``deliver(number, rows)`` once a micro-batch of
@@ -80,6 +104,7 @@ class Engine:
         self.machines: DataFrame | None = None
         self._long: DataFrame | None = None
         self._levels: dict[str, DataFrame] = {}
+        self.pathways: dict[str, list[tuple[str, PathwayFunction, View]]] = {}
 
     def _changed(self) -> None:
         self._long, self._levels = None, {}
@@ -156,6 +181,18 @@ class Engine:
         self.long()
         return (som or SomPathway()).fit(View(metrics).vectors(self._levels[level]))
 
+    def functions(self) -> dict[str, list[str]]:
+        """The functions registered for each level: those of spaces, and those of pathways."""
+        return {level: [type(f).__name__ for f in fs] + [name for name, _, _ in self.pathways.get(level, [])] for level in LEVELS if (fs := space.REGISTRY.get(level, [])) or level in self.pathways}
+
+    def put_pathway(self, level: str, name: str, function: PathwayFunction, view: View) -> None:
+        self.pathways.setdefault(level, []).append((name, function, view))
+
+    def all_pathways(self) -> DataFrame:
+        """Every registered pathway function over all elements of its level."""
+        self.long()
+        return evaluate_pathways(self._levels, self.pathways)
+
     def pathway_json(self, element: str, level: str, metrics: tuple[str, ...]) -> list[str]:
         rows = self.pathway(level, metrics).where(F.col("element_id") == element).orderBy(F.desc("hits"), "group_id")
         return [r[0] for r in rows.select(F.to_json(F.struct("*"))).collect()]

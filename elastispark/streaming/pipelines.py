@@ -37,11 +37,6 @@ def stream_machine_snapshots(events: DataFrame, watermark: str = "1 hour", width
     return agg.select(F.col("w.start").alias("window_start"), "element_id", "activeConnections", "throughput", "operations", "sum_value", "cpuUsage")
 
 
-def late_rows(query: StreamingQuery) -> int:
-    """Rows that came behind the watermark and were dropped, over the progress that the query remembers."""
-    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
-
-
 def run_to_table(stream: DataFrame, name: str, mode: str = "update", progress: list | None = None) -> DataFrame:
     """Run what is there to the end, writing each micro-batch; a key's last version counts.  Safe to replay:
     a batch writes to a folder of its own number."""
@@ -212,4 +207,4 @@ def collectors_in_band(one: DataFrame, other: DataFrame, key: str, band_minutes:
     return a.join(b, near)
 
 
-__all__ = ["EM", "LiveSpace", "collectors_in_band", "late_rows", "latest", "machines_of", "run_space", "run_to_table", "sessions", "sliding_bounds", "stream_client_rows", "stream_events", "stream_machine_snapshots", "stream_som"]
+__all__ = ["EM", "LiveSpace", "collectors_in_band", "latest", "machines_of", "run_space", "run_to_table", "sessions", "sliding_bounds", "stream_client_rows", "stream_events", "stream_machine_snapshots", "stream_som"]

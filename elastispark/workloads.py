@@ -123,7 +123,7 @@ def unit_pathway(spark, sf_dir, unit: str = "data_controller", load: bool = Fals
 
 def high_response_few_clients(spark, sf_dir, rt_high: float, clients_low: float, load: bool = False):
     rows = pilot(spark, sf_dir, load).levels[TOPOLOGY].where(F.col("element_id") == "event_processing").dropna(subset=["responseTime", "numberOfClients"])
-    return situation_share(rows, (F.col("responseTime") > rt_high) & (F.col("numberOfClients") < clients_low), "snapshots")
+    return situation_share(rows, f"responseTime > {rt_high} AND numberOfClients < {clients_low}", "snapshots")
 
 
 def drill_down(spark, sf_dir, limit: float = LIMIT, load: bool = False):

@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 from elastispark import workloads as wl
 from elastispark.functions.expressions import break_even_clients, encounter_table, fee_to_hourly, inside_expr
-from elastispark.model import SERVICE, TOPOLOGY, UNIT, VM
+from elastispark.measures import Cost, stream_cost
+from elastispark.model import CLUSTER, SERVICE, TOPOLOGY, UNIT, VM
 from elastispark.operators import baselines, joins, pathway, snapshot, som, space, structure
 from elastispark.plans.rules import Div, Fold, Keep, Metric, Mul, Rule, RuleError, Sum, cost_rules
 from elastispark.service import CollectorDataSource, ControllerSink, Engine
@@ -135,6 +136,64 @@ def test_runs_of_windows_of_any_width(spark):
     assert sorted(r["value"] for r in space.extract(long, runs, 900).collect()) == [2.0, 3.0, 4.0, 5.0]
 
 
+def test_structure_files(spark, tree, tmp_path):
+    (tmp_path / "s.xml").write_text(XML)
+    tree.select("service_id", "element_id", "level", "parent_id", "cluster_id").toPandas().to_csv(tmp_path / "s.csv", index=False)
+    (tmp_path / "s.json").write_text(json.dumps({"kind": "service", "id": "s", "children": [{"kind": "topology", "id": "t1"}]}))
+    edges = lambda df: {(r["element_id"], r["level"], r["parent_id"]) for r in df.collect()}
+    for name in ("s.xml", "s.csv"):
+        assert edges(structure.read_structure_file(spark, str(tmp_path / name))) == edges(tree)
+    assert edges(structure.read_structure_file(spark, str(tmp_path / "s.json"))) == {("s", SERVICE, None), ("t1", TOPOLOGY, "s")}
+
+
+def test_two_services_and_their_clusters(spark, tree):
+    """Federated trees: services side by side, machines of both in shared clusters."""
+    other = structure.read_structure(spark, XML.replace('id="', 'id="x-').replace('cluster="', 'cluster="'))
+    both = tree.unionByName(other)
+    assert structure.check_structure(both).count() == 0
+    machines = spark.createDataFrame([(at(1), v, 1.0) for v in ("a", "b", "c", "x-a", "x-d")], "window_start timestamp, element_id string, load double")
+    rules = [Rule(CLUSTER, Metric("load"), Sum("load", VM)), Rule(SERVICE, Metric("load"), Sum("load", VM))]
+    levels = snapshot.compose(machines, both, rules)
+    assert {r["element_id"]: r["load"] for r in levels[SERVICE].collect()} == {"s": 3.0, "x-s": 2.0}
+    assert {r["element_id"]: r["load"] for r in levels[CLUSTER].collect()} == {"c1": 3.0, "c2": 2.0}
+
+
+def test_streamed_map_equals_the_batch_map(spark, tmp_path):
+    rng = np.random.default_rng(3)
+    rows = [(e, at(0) + dt.timedelta(hours=h), [float(v) for v in rng.normal(size=2)]) for h in range(40) for e in "ef"]
+    df = spark.createDataFrame(rows, "element_id string, window_start timestamp, vector array<double>")
+    for i, part in enumerate((df.where("window_start < '2024-01-01 20:00:00'"), df.where("window_start >= '2024-01-01 20:00:00'"))):
+        part.coalesce(1).write.mode("append").parquet(str(tmp_path / "v"))
+    stream = spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "v"))
+    last = {r["element_id"]: r for r in pipelines.latest(pipelines.run_to_table(pipelines.stream_som(stream), "som"), ["element_id"]).collect()}
+    for e in "ef":
+        book = sorted(som.SomPathway().codebook(df.where(F.col("element_id") == e)).collect(), key=lambda r: r["cell"])
+        assert last[e]["n"] == 40 and list(last[e]["hits"]) == [r["hits"] for r in book]
+        assert np.allclose(np.array(last[e]["weights"]).reshape(100, -1), [r["weights"] for r in book])
+
+
+def test_collector_streams_its_ticks(spark):
+    spark.dataSource.register(CollectorDataSource)
+    stream = spark.readStream.format("collector").option("ticks", 25).option("step", 10).load()
+    query = stream.writeStream.format("memory").queryName("ticks").start()
+    try:
+        query.processAllAvailable()
+    finally:
+        query.stop()
+    got = spark.table("ticks")
+    assert got.count() == 200 and got.agg(F.max("tick")).first()[0] == 24
+
+
+def test_costs(spark):
+    with Cost(spark) as cost:
+        spark.range(10_000).repartition(3).groupBy((F.col("id") % 7).alias("k")).count().collect()
+    got = cost.of()
+    assert got["seconds"] > 0 and got["stages"] >= 2 and got["shuffle_mb"] > 0 and got["rows_read"] == 10_000
+    with Cost(spark) as nothing:
+        pass
+    assert nothing.of()["stages"] == 0
+
+
 def test_class_transitions(spark):
     states = spark.createDataFrame([("e", at(h), s) for h, s in enumerate("DDNDDR")], "element_id string, window_start timestamp, state string")
     trans = pathway.transitions(states)
@@ -288,6 +347,8 @@ def test_facade_repository_and_collector(spark, tree, tmp_path):
     assert json.loads(engine.snapshot_json("2024-01-01 02:00:00"))["element_id"] == "s" and ET.fromstring(engine.snapshot_xml("2024-01-01 02:00:00")).get("id") == "s"
     assert engine.pathway_json("s", SERVICE, ("costPerClientHour",)) and json.loads(engine.rules_json())
     assert engine.derived_requirements().count() > 0 and engine.drill_down().count() > 0
+    engine.put_pathway(SERVICE, "bins", pathway.HistogramPathway(), pathway.View(("numberOfClients",)))
+    assert engine.functions() == {SERVICE: ["bins"]} and engine.all_pathways().count() > 0
     with pytest.raises(ValueError):
         engine.put_rules([Rule(UNIT, Metric("q"), Sum("nothing", VM))])
     repo = Repository(spark, str(tmp_path))
@@ -310,7 +371,8 @@ def test_late_rows_are_dropped_after_the_watermark(spark, tmp_path):
     done = pipelines.latest(pipelines.run_to_table(stream, "late", progress=ran), ["window_start", "element_id"])
     # A batch drops what is behind the watermark of the batch before: 5:00 when the reading of 1:30 comes.
     assert done.agg(F.sum("throughput")).first()[0] == 5.0
-    assert pipelines.late_rows(ran[0]) == 1
+    cost = stream_cost(ran[0])
+    assert (cost["late_rows"], cost["rows"]) == (1, 6) and cost["state_rows"] > 0
 
 
 def test_reference_behaviour(spark):
