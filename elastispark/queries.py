@@ -909,11 +909,14 @@ def clients_distinct_exact(spark, sf_dir):
     return shown(wl.readings(spark, sf_dir).groupBy("window_start").agg(F.count_distinct("user_id").alias("clients")))
 
 
-@query()
+@query("SELECT date_trunc('hour', ts) window_start, count(DISTINCT user_id) clients, TRUE near FROM events GROUP BY 1")
 def clients_hll(spark, sf_dir):
-    """Sketches per machine, united per window: distinct counts that merge over levels."""
-    per = wl.readings(spark, sf_dir).groupBy("window_start", "element_id").agg(F.hll_sketch_agg("user_id").alias("s"))
-    return shown(per.groupBy("window_start").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("clients")))
+    """Sketches per machine, united per window: distinct counts that merge over levels, within 5 % or one of the exact ones."""
+    rows = wl.readings(spark, sf_dir)
+    united = rows.groupBy("window_start", "element_id").agg(F.hll_sketch_agg("user_id").alias("s")).groupBy("window_start").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("sketched"))
+    exact = rows.groupBy("window_start").agg(F.count_distinct("user_id").alias("clients"))
+    near = F.abs(F.col("sketched") - F.col("clients")) <= F.greatest(F.lit(1.0), 0.05 * F.col("clients"))
+    return shown(united.join(exact, "window_start").select("window_start", "clients", near.alias("near")))
 
 
 @query("SELECT event_type, count(*) n, min(CAST(regexp_extract(props, '\"k\": *([0-9]+)', 1) AS BIGINT)) lo, max(CAST(regexp_extract(props, '\"k\": *([0-9]+)', 1) AS BIGINT)) hi FROM events GROUP BY 1")
@@ -985,6 +988,13 @@ def stream_space_parity(spark, sf_dir):
     return shown(_live(spark, sf_dir, 0.75).current())
 
 
+@query(CLOSED_SPACE[0.75] + " SELECT window_start, 'pilot.costPerClientHour' req_id, 'upper' side, round(any_value(costPerClientHour),6) \"value\", count(*) metrics FROM gated JOIN service USING (window_start) WHERE verdict='out' GROUP BY 1")
+def stream_rejected_snapshots(spark, sf_dir):
+    """The windows that break a requirement, as the live space has stored them."""
+    rows = _live(spark, sf_dir, 0.75).failing().withColumn("f", F.explode("failed"))
+    return shown(rows.select("window_start", "f.req_id", "f.side", "f.value", "metrics"))
+
+
 @query(CLOSED_SPACE[0.55] + f" SELECT element_id, level, metric, {BOUNDS} FROM space")
 def stream_space_requirement_change(spark, sf_dir):
     """A requirement changes after the fact: the space is computed anew from the kept windows."""
@@ -993,7 +1003,7 @@ def stream_space_requirement_change(spark, sf_dir):
     return shown(live.current())
 
 
-@query()
+@query(LEVELS + " SELECT element_id, count(*) n, count(*) hits FROM topology WHERE costPerHour IS NOT NULL GROUP BY 1")
 def stream_som_state(spark, sf_dir):
     """A map as state of a stream; its hits after the last micro-batch."""
     rows = View(("costPerHour",)).vectors(wl.pilot(spark, sf_dir).levels[TOPOLOGY])

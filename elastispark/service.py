@@ -16,6 +16,7 @@ from .operators.pathway import PathwayFunction, View, evaluate_pathways
 from .operators.som import SomPathway
 from .plans.rules import Rule, RuleError, check_rules, rules_to_json
 from .storage import stored
+from .streaming.pipelines import LiveSpace
 
 
 class Collector(Protocol):
@@ -200,6 +201,10 @@ class Engine:
     def derived_requirements(self) -> DataFrame:
         return space.derived_requirements(self.space())
 
+    def live(self, base: str, scope: str = "service") -> LiveSpace:
+        """This service's space over closed windows as they come, kept in the folder ``base``: it outlives changes."""
+        return LiveSpace(self.spark, base, self.elements, self.rules, self.reqs, scope)
+
     def drill_down(self) -> DataFrame:
         """Violations with the parents of the elements that break out."""
         out = space.violation_sources(self.gated(), self.space())

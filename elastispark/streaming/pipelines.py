@@ -13,7 +13,7 @@ from pyspark.sql.streaming import StreamingQuery
 
 from ..operators import snapshot, structure
 from ..operators.som import SomPathway
-from ..operators.space import EM, MinMaxSpace, gate
+from ..operators.space import EM, MinMaxSpace, evaluate, gate, rejected
 from ..plans.rules import Rule
 from ..sources.tables import fleet_vm
 from ..storage import scratch_dir, stored
@@ -107,12 +107,12 @@ class LiveSpace:
     The machine windows of every batch are kept.  After a change of rules the space goes on: what is learnt stays and
     new metrics join it.  After a change of requirements or of the structure it is computed anew from all kept windows
     at the next batch, or by ``current``.  Which requirements and structure a stored space rests on is stored with it,
-    so this also holds if the process ended in between.
+    so this also holds if the process ended in between.  Windows that break a requirement are kept with what they break.
     """
 
     def __init__(self, spark: SparkSession, base: str, elements: DataFrame, rules: list[Rule], reqs: DataFrame, scope: str = "service"):
         self.spark, self.function, self.scope, self.rules = spark, MinMaxSpace(), scope, rules
-        self.windows, self.spaces = NumberedTables(spark, f"{base}/windows"), NumberedTables(spark, f"{base}/space")
+        self.windows, self.spaces, self.rejected = (NumberedTables(spark, f"{base}/{kind}") for kind in ("windows", "space", "rejected"))
         self.change(elements=elements, reqs=reqs)
 
     def change(self, rules: list[Rule] | None = None, reqs: DataFrame | None = None, elements: DataFrame | None = None) -> None:
@@ -122,11 +122,13 @@ class LiveSpace:
         digest = lambda df: df.select(F.bit_xor(F.xxhash64(*sorted(df.columns))), F.count("*")).first()
         self.version = f"{tuple(digest(self.reqs))}/{tuple(digest(self.elements))}/{self.scope}"
 
-    def learn(self, machines: DataFrame) -> DataFrame:
+    def learn(self, machines: DataFrame, number: int) -> DataFrame:
         levels = snapshot.compose(machines, self.elements, self.rules)
         long = stored(snapshot.to_long(levels, self.rules), "closed")
         pairs = structure.closure(self.elements) if self.scope == "ancestors" else None
-        return self.function.fit(gate(long, self.reqs, pairs, self.scope))
+        gated = gate(long, self.reqs, pairs, self.scope)
+        self.rejected.write(rejected(gated, evaluate(long, self.reqs)).withColumn("version", F.lit(self.version)), number)
+        return self.function.fit(gated)
 
     def __call__(self, machines: DataFrame, number: int) -> None:
         if machines.isEmpty():
@@ -139,9 +141,9 @@ class LiveSpace:
         known = self.spaces.read(before[-1]) if before else None
         if known is not None and known.select("version").first() != (self.version,):
             # All kept windows up to this batch, under what is asked for now.
-            learnt = self.learn(self.windows.read(*[n for n in self.windows.numbers() if n <= number]))
+            learnt = self.learn(self.windows.read(*[n for n in self.windows.numbers() if n <= number]), number)
         else:
-            learnt = self.learn(self.windows.read(number))
+            learnt = self.learn(self.windows.read(number), number)
             learnt = learnt if known is None else self.function.merge(known.drop("version"), learnt)
         self.spaces.write(learnt.withColumn("version", F.lit(self.version)), number)
 
@@ -150,11 +152,17 @@ class LiveSpace:
         last = self.spaces.numbers()[-1]
         space = self.spaces.read(last)
         if space.select("version").first() != (self.version,):
-            self.spaces.write(self.learn(self.windows.read(*self.windows.numbers())).withColumn("version", F.lit(self.version)), last)
+            self.spaces.write(self.learn(self.windows.read(*self.windows.numbers()), last).withColumn("version", F.lit(self.version)), last)
             space = self.spaces.read(last)
         return space.drop("version")
 
 
+    def failing(self) -> DataFrame:
+        """The windows so far that break the requirements that hold now, each with what it breaks."""
+        self.current()
+        return self.rejected.read(*self.rejected.numbers()).where(F.col("version") == self.version).drop("version").dropDuplicates(["window_start"])
+
+
 def run_space(clients: DataFrame, live: LiveSpace, checkpoint: str) -> StreamingQuery:
     """Run what is there to the end into ``live``; the same checkpoint goes on where the last run ended."""
     query = clients.writeStream.outputMode("append").foreachBatch(lambda batch, number: live(machines_of(batch), number)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -82,6 +82,22 @@ def test_removed_and_returned_machines(spark, tree):
     assert got == want
 
 
+def test_structure_that_a_metric_reports(spark, tree, tmp_path):
+    """Machine c is reported under u1 for two hours, then under u3 again."""
+    reported = spark.createDataFrame([(at(h), "c", "u1" if h < 2 else "u3") for h in range(4)] + [(at(h), "a", "u1") for h in range(4)], "ts timestamp, element_id string, hosted_units string")
+    engine = Engine(spark)
+    engine.put_structure(XML)
+    engine.put_readings(spark.createDataFrame([(at(h), v, 1.0) for h in range(4) for v in "ac"], "window_start timestamp, element_id string, load double"))
+    engine.put_rules([Rule(UNIT, Metric("load"), Sum("load", VM)), Rule(SERVICE, Metric("load"), Sum("load", UNIT))])
+    engine.detect(reported, gap_seconds=3600)
+    got = {(r["window_start"].hour, r["element_id"]): r["value"] for r in engine.long().where("level = 'SERVICE_UNIT'").collect()}
+    assert got == {(0, "u1"): 2.0, (1, "u1"): 2.0, (2, "u1"): 1.0, (3, "u1"): 1.0, (2, "u3"): 1.0, (3, "u3"): 1.0}
+    engine.put_requirements(space.requirement("s", "load", upper=5.0))
+    live = engine.live(f"file://{tmp_path}")
+    live(engine.machines, 0)
+    assert live.current().where("element_id = 's'").first()["upper"] == 2.0
+
+
 def test_units_tell_metrics_apart(spark, tree):
     machines = spark.createDataFrame([(at(1), "a", 2.0, 10.0), (at(1), "b", 4.0, 20.0)], "window_start timestamp, element_id string, x double, y double")
     one, other = Metric("load", "a"), Metric("load", "b")
@@ -114,7 +130,9 @@ def test_live_space_replays_restarts_and_changes(spark, tree, tmp_path):
     gone = structure.apply_scaling(tree, spark.createDataFrame([("a", at(2), "remove")], "element_id string, at timestamp, action string"))
     again.change(elements=gone)
     assert bounds(again) == {(1.0, 1.0, 1, 0)}
+    assert {r["window_start"].hour for r in again.failing().collect()} == set()
     again.change(elements=tree)
+    assert {(r["window_start"].hour, r["failed"][0]["value"]) for r in again.failing().collect()} == {(3, 9.0), (4, 12.0)}
     assert bounds(again) == {(1.0, 5.0, 3, 2)}
     again.change(rules=[*rules, Rule(SERVICE, Metric("double"), Mul(Sum("load", VM), 2))])
     again(part((6, 4)), 4)
