@@ -13,7 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.expressions import broadcast_checked
+from ..functions.expressions import BROADCAST_ROWS, broadcast_checked
 from ..model import CLUSTER, LEVELS, RANK, SERVICE, TOPOLOGY, UNIT, VM
 from ..plans.rules import Arith, Const, Fold, Metric, Node, Rule, RuleError, fold_constants, leaves
 from ..storage import stored
@@ -87,8 +87,11 @@ def _found(ref: Metric, known: dict[Metric, str]) -> str:
     return found.pop() if found else ref.name
 
 
-def compose_level(level: str, rules: list[Rule], levels: dict[str, DataFrame], closure: DataFrame, known: dict[str, dict[Metric, str]] | None = None) -> DataFrame | None:
-    """The wide table of ``level``: leaves from the levels below, then the rules' scalar parts in their order."""
+def compose_level(level: str, rules: list[Rule], levels: dict[str, DataFrame], closure: DataFrame, known: dict[str, dict[Metric, str]] | None = None, small: bool | None = None) -> DataFrame | None:
+    """The wide table of ``level``: leaves from the levels below, then the rules' scalar parts in their order.
+
+    ``small``: whether the closure is known to be small enough for a broadcast; where it is not known, its rows are counted.
+    """
     known = metric_columns(rules) if known is None else known
     at = lambda leaf: _found(leaf.ref, known.get(leaf.source_level or level, {}))
     rules = [Rule(r.target, r.result, fold_constants(r.op), r.target_ids, r.version) for r in rules if r.target == level]
@@ -103,7 +106,8 @@ def compose_level(level: str, rules: list[Rule], levels: dict[str, DataFrame], c
         pairs = closure.where((F.col("ancestor_level") == level) & (F.col("descendant_level") == source)).drop("ancestor_level", "descendant_level", "hops")
         columns = sorted({at(x) for x in taken})
         rows = levels[source].select("window_start", F.col("element_id").alias("descendant_id"), *[f"`{c}`" for c in columns])
-        joined = rows.join(broadcast_checked(pairs), "descendant_id")
+        side = broadcast_checked(pairs) if small is None else F.broadcast(pairs) if small else pairs
+        joined = rows.join(side, "descendant_id")
         # A pair counts only while it holds: its intervals do not overlap, so a row meets an ancestor once.
         joined = joined.where(structure.holds_at()) if structure.has_validity(pairs) else joined
         part = joined.groupBy("window_start", F.col("ancestor_id").alias("element_id")).agg(*[_aggregate(x, at(x)).alias(names[x]) for x in taken])
@@ -125,10 +129,11 @@ def compose(machines: DataFrame, elements: DataFrame, rules: list[Rule], order:
     logical = structure.closure(elements)
     # Written once: every pair of levels reads it, and so does the check of its size.
     pairs = stored(logical.unionByName(structure.closure(elements, via="cluster")) if CLUSTER in order else logical, "closure")
+    small = pairs.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
     levels = {VM: machines}
     known = metric_columns(rules, [c for c in machines.columns if c not in KEYS])
     for level in order:
-        made = compose_level(level, rules, levels, pairs, known)
+        made = compose_level(level, rules, levels, pairs, known, small)
         if made is not None:
             levels[level] = keep(made, level) if keep else made
     return levels
