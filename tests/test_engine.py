@@ -9,6 +9,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__ as entry
 from elastispark import workloads as wl
 from elastispark.functions.expressions import break_even_clients, encounter_table, fee_to_hourly, inside_expr
 from elastispark.measures import Cost, stream_cost
@@ -421,3 +422,34 @@ def test_chunked_map_keeps_all_hits(spark):
     whole = som.SomPathway().fit(rows)
     assert merged.agg(F.sum("hits")).first()[0] == whole.agg(F.sum("hits")).first()[0] == 24
     assert {r["element_id"] for r in merged.collect()} == {"e"}
+
+
+MAPS = {
+    "som_service_cost": (SERVICE, None, ("costPerClientHour",)),
+    "som_event_processing": (TOPOLOGY, "event_processing", ("numberOfClients", "responseTime", "throughput", "costPerHour")),
+    "som_data_controller": (UNIT, "data_controller", ("writeLatency", "cpuUsage")),
+}
+
+
+@pytest.mark.parametrize("name", MAPS)
+def test_registered_maps_against_a_plain_version(spark, sf_dir, name):
+    """Each map query over its whole level, row by row: groups, hits, rates, deviations and classes."""
+    level, element, metrics = MAPS[name]
+    rows = wl.pilot(spark, sf_dir, load=True).levels[level]
+    rows = rows.where(F.col("element_id") == element) if element else rows
+    inputs = [[r[m] for m in metrics] for r in rows.dropna(subset=list(metrics)).orderBy("window_start").collect()]
+    w, hits = _plain_som(inputs)
+    groups = []
+    for c in range(100):
+        for g in groups:
+            if max(abs(a - b) for a, b in zip(w[g[0]], w[c], strict=True)) <= 1e-9:
+                g.append(c)
+                break
+        else:
+            groups.append([c])
+    found = [(g[0], sum(hits[c] for c in g)) for g in groups if sum(hits[c] for c in g)]
+    mean = len(inputs) / len(found)
+    aad = sum(abs(n - mean) for _, n in found) / len(found)
+    want = sorted((g, n, round(n / len(inputs), 6), "DOMINANT" if n - mean > aad else "RARE" if n - mean < -aad else "NON-DOMINANT") for g, n in found)
+    got = sorted((r["group_id"], r["hits"], r["encounter_rate"], r["class"]) for r in entry.queries()[name](spark, sf_dir).collect())
+    assert got == want
