@@ -29,6 +29,16 @@ def excess_expr(value: Column, lower: Column, upper: Column) -> Column:
     return F.coalesce(over, under)
 
 
+def correlation(a: Column, b: Column) -> Column:
+    """Correlation of two values over the rows that have both; NaN where one of them never changes, null without rows.
+
+    Spark's own ``corr`` divides by zero there, which is an error under ANSI rules.
+    """
+    x, y = F.when(b.isNotNull(), a), F.when(a.isNotNull(), b)
+    spread = F.stddev_pop(x) * F.stddev_pop(y)
+    return F.when(spread == 0, F.lit(float("nan"))).otherwise(F.try_divide(F.covar_pop(x, y), spread))
+
+
 def encounter_table(df: DataFrame, hits: str, by: list[str], cuts: tuple[float, ...] = (1.0,)) -> DataFrame:
     """Add encounter_rate, mean_hits, deviation, aad and class (dominant, non-dominant, rare) to counted groups.
 

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.expressions import encounter_table
+from ..functions.expressions import correlation, encounter_table
 
 
 @dataclass(frozen=True)
@@ -127,7 +127,7 @@ def lagged(wide: DataFrame, x: str, y: str, k: int) -> DataFrame:
     """Correlation of y with x ``k`` windows earlier."""
     w = Window.partitionBy("element_id").orderBy("window_start")
     rows = wide.withColumn("__x", F.lag(x, k).over(w)).where(F.col("__x").isNotNull() & F.col(y).isNotNull())
-    return rows.groupBy("element_id").agg(F.count("*").alias("n"), F.corr("__x", y).alias("corr"))
+    return rows.groupBy("element_id").agg(F.count("*").alias("n"), correlation(F.col("__x"), F.col(y)).alias("corr"))
 
 
 def transitions(states: DataFrame) -> DataFrame:

@@ -453,3 +453,13 @@ def test_registered_maps_against_a_plain_version(spark, sf_dir, name):
     want = sorted((g, n, round(n / len(inputs), 6), "DOMINANT" if n - mean > aad else "RARE" if n - mean < -aad else "NON-DOMINANT") for g, n in found)
     got = sorted((r["group_id"], r["hits"], r["encounter_rate"], r["class"]) for r in entry.queries()[name](spark, sf_dir).collect())
     assert got == want
+
+
+def test_lag_of_a_constant(spark):
+    """A value that never changes has no correlation: NaN, not an error; an element without pairs has no row."""
+    rows = [("a", at(h), 8.0, float(h)) for h in range(5)] + [("b", at(h), float(h), 2.0 * h) for h in range(5)] + [("c", at(0), 1.0, 1.0)]
+    wide = spark.createDataFrame(rows, "element_id string, window_start timestamp, x double, y double")
+    got = {r["element_id"]: (r["n"], r["corr"]) for r in pathway.lagged(wide, "x", "y", 2).collect()}
+    assert set(got) == {"a", "b"}
+    assert got["a"][0] == 3 and np.isnan(got["a"][1])
+    assert got["b"] == (3, pytest.approx(1.0))
