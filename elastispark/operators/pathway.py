@@ -61,13 +61,17 @@ class HistogramPathway(PathwayFunction):
 
 @dataclass
 class LinearPathway(PathwayFunction):
-    """Correlation and line for each pair of metrics of each element."""
+    """Correlation and line for each pair of metrics of each element.
+
+    Where a metric never changes the correlation is NaN; where it is ``x`` there is no line: the slope is NaN,
+    intercept and r2 are null.
+    """
 
     def fit(self, wide: DataFrame, view: View) -> DataFrame:
         parts = []
         for x, y in combinations(view.metrics, 2):
             a, b = F.when(F.col(y).isNotNull(), F.col(x)), F.when(F.col(x).isNotNull(), F.col(y))
-            parts.append(F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.count(a).alias("n"), F.corr(a, b).alias("corr"), F.regr_slope(b, a).alias("slope"), F.regr_intercept(b, a).alias("intercept"), F.regr_r2(b, a).alias("r2")))
+            parts.append(F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.count(a).alias("n"), correlation(a, b).alias("corr"), F.when(F.stddev_pop(a) == 0, F.lit(float("nan"))).otherwise(F.regr_slope(b, a)).alias("slope"), F.regr_intercept(b, a).alias("intercept"), F.regr_r2(b, a).alias("r2")))
         # All pairs are aggregates of one pass.
         return wide.groupBy("element_id").agg(F.array(*parts).alias("pairs")).select("element_id", F.explode("pairs").alias("p")).select("element_id", "p.*")
 

@@ -463,3 +463,11 @@ def test_lag_of_a_constant(spark):
     assert set(got) == {"a", "b"}
     assert got["a"][0] == 3 and np.isnan(got["a"][1])
     assert got["b"] == (3, pytest.approx(1.0))
+
+
+def test_registered_relations_of_constants(spark):
+    """Relations registered for a level, where one metric is the same in every window: a row for each, none fails."""
+    wide = spark.createDataFrame([("a", at(h), 8.0, float(h)) for h in range(4)], "element_id string, window_start timestamp, vms double, cpu double")
+    views = [("up", pathway.LinearPathway(), pathway.View(("vms", "cpu"))), ("down", pathway.LinearPathway(), pathway.View(("cpu", "vms")))]
+    rows = pathway.evaluate_pathways({UNIT: wide}, {UNIT: views}).collect()
+    assert sorted((r["function"], json.loads(r["row"])["corr"]) for r in rows) == [("down", "NaN"), ("up", "NaN")]
