@@ -471,3 +471,14 @@ def test_registered_relations_of_constants(spark):
     views = [("up", pathway.LinearPathway(), pathway.View(("vms", "cpu"))), ("down", pathway.LinearPathway(), pathway.View(("cpu", "vms")))]
     rows = pathway.evaluate_pathways({UNIT: wide}, {UNIT: views}).collect()
     assert sorted((r["function"], json.loads(r["row"])["corr"]) for r in rows) == [("down", "NaN"), ("up", "NaN")]
+
+
+def test_line_of_a_constant(spark):
+    rows = [("a", at(h), 8.0, float(h), None) for h in range(4)]
+    wide = spark.createDataFrame(rows, "element_id string, window_start timestamp, x double, y double, z double")
+    got = {(r["x"], r["y"]): r for r in pathway.LinearPathway().fit(wide, pathway.View(("x", "y", "z"))).collect()}
+    up, none = got["x", "y"], got["x", "z"]
+    assert up["n"] == 4 and np.isnan(up["corr"]) and np.isnan(up["slope"]) and up["intercept"] is None and up["r2"] is None
+    assert (none["n"], none["corr"], none["slope"]) == (0, None, None)
+    down = pathway.LinearPathway().fit(wide, pathway.View(("y", "x"))).first()
+    assert np.isnan(down["corr"]) and (down["slope"], down["intercept"], down["r2"]) == (0.0, 8.0, 1.0)
