@@ -482,3 +482,11 @@ def test_line_of_a_constant(spark):
     assert (none["n"], none["corr"], none["slope"]) == (0, None, None)
     down = pathway.LinearPathway().fit(wide, pathway.View(("y", "x"))).first()
     assert np.isnan(down["corr"]) and (down["slope"], down["intercept"], down["r2"]) == (0.0, 8.0, 1.0)
+
+
+def test_dependency_pairs_of_constants(spark):
+    """Pairs with a constant stay, before all others, as their SQL orders NaN."""
+    rows = [("a", at(h), float(h), 8.0, float(h * h)) for h in range(4)]
+    wide = spark.createDataFrame(rows, "element_id string, window_start timestamp, clients double, vms double, cost double")
+    pairs = pathway.dependency_pairs(wide, pathway.View(("clients", "cost", "vms")), {"clients": "quality", "vms": "resource", "cost": "cost"})
+    assert [(r["x"], r["y"], r["strength"]) for r in pairs.orderBy("strength").collect()] == [("clients", "vms", 1), ("cost", "vms", 2), ("clients", "cost", 3)]
