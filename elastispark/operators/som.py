@@ -7,6 +7,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -204,21 +205,36 @@ class BatchSomPathway:
 
 
 def som_quality(df: DataFrame, codebook: list[list[float]], cols: int, label: str | None = None) -> DataFrame:
-    """Quantisation error, topographic error (best two cells not adjacent) and purity over all rows."""
-    from ..functions.expressions import distance
+    """Quantisation error, topographic error (best two cells not adjacent) and purity over all rows with a vector.
 
-    ranked = F.array_sort(F.array(*[F.struct(distance(F.col("vector"), F.array(*[F.lit(float(x)) for x in c])).alias("d"), F.lit(i).alias("c")) for i, c in enumerate(codebook)]))
-    rows = df.withColumn("__r", F.slice(ranked, 1, 2)).withColumn("a", F.col("__r")[0]["c"]).withColumn("b", F.col("__r")[1]["c"])
-    apart = (F.abs(F.floor(F.col("a") / cols) - F.floor(F.col("b") / cols)) > 1) | (F.abs(F.col("a") % cols - F.col("b") % cols) > 1)
-    errors = rows.agg(F.avg(F.col("__r")[0]["d"]).alias("quantisation_error"), F.avg(apart.cast("double")).alias("topographic_error"))
-    if label is None:
-        return errors
-    return errors.join(F.broadcast(purity(rows.withColumn("group_id", F.col("a")), label)))
-
-
-def purity(grouped: DataFrame, label: str) -> DataFrame:
-    best = grouped.groupBy("group_id", label).count().groupBy("group_id").agg(F.max("count").alias("best"), F.sum("count").alias("n"))
-    return best.agg((F.sum("best") / F.sum("n")).alias("purity"))
+    The codebook is broadcast and rows are compared with it in arrays, once for all three: each batch sends one row
+    for each cell and label.  Ties go to the lower cell.
+    """
+    shared = df.sparkSession.sparkContext.broadcast(np.array(codebook, float))
+
+    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        weights = shared.value
+        for b in batches:
+            v = b.column(0).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1)
+            far = np.empty((len(v), len(weights)))
+            for c, w in enumerate(weights):
+                d = v - w
+                far[:, c] = np.sqrt((d * d).sum(axis=1))
+            at = np.arange(len(v))
+            best = far.argmin(axis=1)
+            near = far[at, best].copy()
+            far[at, best] = np.inf
+            other = far.argmin(axis=1) if len(weights) > 1 else best
+            apart = (np.abs(best // cols - other // cols) > 1) | (np.abs(best % cols - other % cols) > 1)
+            rows = pa.table({"cell": best, "label": b.column(1), "n": np.ones(len(v), np.int64), "far": near, "apart": apart.astype(np.int64)})
+            yield from rows.group_by(["cell", "label"]).aggregate([("n", "sum"), ("far", "sum"), ("apart", "sum")]).select(["cell", "label", "n_sum", "far_sum", "apart_sum"]).rename_columns(["cell", "label", "n", "far", "apart"]).to_batches()
+
+    rows = df.where("vector IS NOT NULL").select(F.col("vector").cast("array<double>").alias("vector"), (F.lit(0) if label is None else F.col(label)).alias("label"))
+    parts = rows.mapInArrow(partial, f"cell long, label {rows.schema['label'].dataType.simpleString()}, n long, far double, apart long")
+    counted = parts.groupBy("cell", "label").agg(*[F.sum(c).alias(c) for c in ("n", "far", "apart")])
+    cells = counted.groupBy("cell").agg(F.max("n").alias("best"), *[F.sum(c).alias(c) for c in ("n", "far", "apart")])
+    share = lambda c: F.try_divide(F.sum(c), F.sum("n"))
+    return cells.agg(share("far").alias("quantisation_error"), share("apart").alias("topographic_error"), *([] if label is None else [share("best").alias("purity")]))
 
 
 def merge_maps(codebooks: DataFrame, tol: float) -> DataFrame:

@@ -490,3 +490,20 @@ def test_dependency_pairs_of_constants(spark):
     wide = spark.createDataFrame(rows, "element_id string, window_start timestamp, clients double, vms double, cost double")
     pairs = pathway.dependency_pairs(wide, pathway.View(("clients", "cost", "vms")), {"clients": "quality", "vms": "resource", "cost": "cost"})
     assert [(r["x"], r["y"], r["strength"]) for r in pairs.orderBy("strength").collect()] == [("clients", "vms", 1), ("cost", "vms", 2), ("clients", "cost", 3)]
+
+
+def test_map_quality_over_arrays(spark):
+    """Errors and purity as a plain version gives them; rows without a vector do not count, and no literal holds the codebook."""
+    rng = np.random.default_rng(5)
+    codes, x, labels = rng.random((12, 3)), rng.random((200, 3)), rng.integers(0, 4, 200)
+    codes[7] = codes[2]
+    rows = spark.createDataFrame([(v.tolist(), int(n)) for v, n in zip(x, labels, strict=True)] + [(None, 1)] * 50, "vector array<double>, label int")
+    got = som.som_quality(rows.repartition(3), codes.tolist(), 4, "label")
+    far = np.sqrt(((x[:, None] - codes[None]) ** 2).sum(axis=2))
+    order = far.argsort(axis=1, kind="stable")
+    a, b = order[:, 0], order[:, 1]
+    apart = (abs(a // 4 - b // 4) > 1) | (abs(a % 4 - b % 4) > 1)
+    pure = sum(np.bincount(labels[a == c]).max() for c in np.unique(a)) / len(x)
+    assert tuple(got.first()) == pytest.approx((far.min(axis=1).mean(), apart.mean(), pure))
+    assert "zip_with" not in got._jdf.queryExecution().toString()
+    assert som.som_quality(rows, codes.tolist(), 4).columns == ["quantisation_error", "topographic_error"]
