@@ -27,7 +27,7 @@ def stream_events(spark: SparkSession, path: str, files_per_batch: int = 1) -> D
 
 
 def stream_machine_snapshots(events: DataFrame, watermark: str = "1 hour", width: str = "1 hour", exact_once_ids: bool = False) -> DataFrame:
-    """Machine-level windows.  Distinct clients are a sketch here: exact distinct counts need unbounded state."""
+    """Machine-level windows.  Distinct clients are a sketch here, some windows miss by over 15 %; ``stream_client_rows`` counts them exactly."""
     k = F.get_json_object("props", "$.k").cast("int")
     rows = events.withWatermark("ts", watermark)
     if exact_once_ids:
@@ -80,6 +80,12 @@ def machines_of(clients: DataFrame) -> DataFrame:
     return clients.groupBy("window_start", "element_id").agg(F.count("user_id").cast("double").alias("activeConnections"), total("n").alias("throughput"), total("operations").alias("operations"), mean.alias("responseTime"), mean.alias("writeLatency"), F.try_divide(total("k"), total("n_k")).alias("cpuUsage"))
 
 
+def totals_of(clients: DataFrame) -> DataFrame:
+    """What ``stream_machine_snapshots`` gives of each window, from the rows of ``stream_client_rows``: clients are exact."""
+    total = lambda c: F.sum(c).cast("double")
+    return clients.groupBy("window_start", "element_id").agg(F.count("user_id").cast("double").alias("activeConnections"), total("n").alias("throughput"), total("operations").alias("operations"), F.sum("value").alias("sum_value"), F.try_divide(total("k"), total("n_k")).alias("cpuUsage"))
+
+
 class NumberedTables:
     """Tables of micro-batches in a folder, each under its batch's number: a replayed batch overwrites its own."""
 

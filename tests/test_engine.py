@@ -507,3 +507,14 @@ def test_map_quality_over_arrays(spark):
     assert tuple(got.first()) == pytest.approx((far.min(axis=1).mean(), apart.mean(), pure))
     assert "zip_with" not in got._jdf.queryExecution().toString()
     assert som.som_quality(rows, codes.tolist(), 4).columns == ["quantisation_error", "topographic_error"]
+
+
+def test_stream_counts_clients_exactly(spark, tmp_path):
+    """Large windows, whose sketches of clients miss by more than 15 % here and there: every count is exact."""
+    import duckdb
+
+    made = spark.range(60_000).select(F.col("id").alias("event_id"), (F.lit("2024-01-01 00:00:00").cast("timestamp_ntz") + F.make_dt_interval(secs=(F.col("id") * 30).cast("decimal(18,6)"))).alias("ts"), F.pmod(F.xxhash64("id"), F.lit(400)).alias("user_id"), F.lit("view").alias("event_type"), F.lit(1.5).alias("value"), F.lit('{"k": 7}').alias("props"))
+    made.coalesce(1).write.parquet(str(tmp_path / "made"))
+    duckdb.sql(f"COPY (FROM read_parquet('{tmp_path}/made/*.parquet')) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    got = entry.queries()["stream_snapshot_parity"](spark, str(tmp_path))
+    assert got.count() == 500 * 8 and got.where("NOT clients_near").isEmpty()
