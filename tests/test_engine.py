@@ -518,3 +518,13 @@ def test_stream_counts_clients_exactly(spark, tmp_path):
     duckdb.sql(f"COPY (FROM read_parquet('{tmp_path}/made/*.parquet')) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
     got = entry.queries()["stream_snapshot_parity"](spark, str(tmp_path))
     assert got.count() == 500 * 8 and got.where("NOT clients_near").isEmpty()
+
+
+@pytest.mark.parametrize("name", ["break_even_clients"])
+def test_query_reads_the_events(spark, sf_dir, name):
+    """Also when the session has stored the snapshots for another query."""
+    wl.pilot(spark, sf_dir), wl.pilot(spark, sf_dir, True)
+    n = spark.read.parquet(f"{sf_dir}/events.parquet").count()
+    with Cost(spark) as cost:
+        entry.queries()[name](spark, sf_dir).collect()
+    assert cost.of()["rows_read"] >= n
