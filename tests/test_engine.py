@@ -520,7 +520,10 @@ def test_stream_counts_clients_exactly(spark, tmp_path):
     assert got.count() == 500 * 8 and got.where("NOT clients_near").isEmpty()
 
 
-@pytest.mark.parametrize("name", ["break_even_clients", "compose_cluster_level", "compose_cost_client_hour", "compose_cost_client_topology", "elements_with_requirement", "pathway_finer_classes", "pathway_histogram_classes", "rule_targets_missing", "situation_share_cpu", "som_assign_fixed_codebook", "som_chunked_merge"])
+@pytest.mark.parametrize("name", [
+    "break_even_clients", "compose_cluster_level", "compose_cost_client_hour", "compose_cost_client_topology", "elements_with_requirement", "pathway_finer_classes",
+    "pathway_histogram_classes", "rule_targets_missing", "situation_share_cpu", "som_assign_fixed_codebook", "som_chunked_merge", "som_random_init",
+])
 def test_query_reads_the_events(spark, sf_dir, name):
     """Also when the session has stored the snapshots for another query."""
     wl.pilot(spark, sf_dir), wl.pilot(spark, sf_dir, True)
