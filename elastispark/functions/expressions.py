@@ -29,6 +29,14 @@ def excess_expr(value: Column, lower: Column, upper: Column) -> Column:
     return F.coalesce(over, under)
 
 
+def constant(x: Column) -> Column:
+    """Whether a value is the same in all rows, as an aggregate; null without rows.
+
+    Its deviation does not tell: merged from parts of some sizes (47 rows of 24.0) it is a rounding error, not zero.
+    """
+    return F.min(x) == F.max(x)
+
+
 def correlation(a: Column, b: Column) -> Column:
     """Correlation of two values over the rows that have both; NaN where one of them never changes, null without rows.
 
@@ -36,7 +44,7 @@ def correlation(a: Column, b: Column) -> Column:
     """
     x, y = F.when(b.isNotNull(), a), F.when(a.isNotNull(), b)
     spread = F.stddev_pop(x) * F.stddev_pop(y)
-    return F.when(spread == 0, F.lit(float("nan"))).otherwise(F.try_divide(F.covar_pop(x, y), spread))
+    return F.when(constant(x) | constant(y) | (spread == 0), F.lit(float("nan"))).otherwise(F.try_divide(F.covar_pop(x, y), spread))
 
 
 def encounter_table(df: DataFrame, hits: str, by: list[str], cuts: tuple[float, ...] = (1.0,)) -> DataFrame:

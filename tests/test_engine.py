@@ -492,6 +492,14 @@ def test_dependency_pairs_of_constants(spark):
     assert [(r["x"], r["y"], r["strength"]) for r in pairs.orderBy("strength").collect()] == [("clients", "vms", 1), ("cost", "vms", 2), ("clients", "cost", 3)]
 
 
+def test_dependency_pairs_of_constants_in_parts(spark):
+    """A constant is one however its rows are dealt: deviations of 24.0 merged from parts of 47 rows are not zero."""
+    wide = spark.range(0, 94, 1, 2).select(F.lit("a").alias("element_id"), F.col("id").cast("double").alias("clients"), F.lit(24.0).alias("vms"), (F.col("id") * F.col("id")).cast("double").alias("cost"))
+    pairs = pathway.dependency_pairs(wide, pathway.View(("clients", "cost", "vms")), {"clients": "quality", "vms": "resource", "cost": "cost"})
+    got = [(r["x"], r["y"], np.isnan(r["corr"])) for r in pairs.orderBy("strength").collect()]
+    assert got == [("clients", "vms", True), ("cost", "vms", True), ("clients", "cost", False)]
+
+
 def test_map_quality_over_arrays(spark):
     """Errors and purity as a plain version gives them; rows without a vector do not count, and no literal holds the codebook."""
     rng = np.random.default_rng(5)
