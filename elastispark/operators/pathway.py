@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.expressions import correlation, encounter_table
+from ..functions.expressions import constant, correlation, encounter_table
 
 
 @dataclass(frozen=True)
@@ -64,14 +64,17 @@ class LinearPathway(PathwayFunction):
     """Correlation and line for each pair of metrics of each element.
 
     Where a metric never changes the correlation is NaN; where it is ``x`` there is no line: the slope is NaN,
-    intercept and r2 are null.
+    intercept and r2 are null.  Where only ``y`` never changes the line is level: slope 0, intercept ``y``, r2 1.
     """
 
     def fit(self, wide: DataFrame, view: View) -> DataFrame:
         parts = []
         for x, y in combinations(view.metrics, 2):
             a, b = F.when(F.col(y).isNotNull(), F.col(x)), F.when(F.col(x).isNotNull(), F.col(y))
-            parts.append(F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.count(a).alias("n"), correlation(a, b).alias("corr"), F.when(F.stddev_pop(a) == 0, F.lit(float("nan"))).otherwise(F.regr_slope(b, a)).alias("slope"), F.regr_intercept(b, a).alias("intercept"), F.regr_r2(b, a).alias("r2")))
+            level = lambda value, fitted, a=a, b=b: F.when(~constant(a) & constant(b), value).when(~constant(a), fitted)
+            slope = F.when(constant(a) | (F.stddev_pop(a) == 0), F.lit(float("nan"))).otherwise(level(F.lit(0.0), F.regr_slope(b, a)))
+            line = slope.alias("slope"), level(F.min(b).cast("double"), F.regr_intercept(b, a)).alias("intercept"), level(F.lit(1.0), F.regr_r2(b, a)).alias("r2")
+            parts.append(F.struct(F.lit(x).alias("x"), F.lit(y).alias("y"), F.count(a).alias("n"), correlation(a, b).alias("corr"), *line))
         # All pairs are aggregates of one pass.
         return wide.groupBy("element_id").agg(F.array(*parts).alias("pairs")).select("element_id", F.explode("pairs").alias("p")).select("element_id", "p.*")
 

@@ -484,6 +484,15 @@ def test_line_of_a_constant(spark):
     assert np.isnan(down["corr"]) and (down["slope"], down["intercept"], down["r2"]) == (0.0, 8.0, 1.0)
 
 
+def test_line_of_a_constant_in_parts(spark):
+    """The line of a constant is level, and over one there is none, however the rows are dealt."""
+    wide = spark.range(0, 94, 1, 2).select(F.lit("a").alias("element_id"), F.col("id").cast("double").alias("clients"), F.lit(24.0).alias("vms"), F.lit(2.88).alias("cost"))
+    up, other, down = (pathway.LinearPathway().fit(wide, pathway.View(v)).first() for v in (("clients", "vms"), ("cost", "vms"), ("vms", "clients")))
+    assert np.isnan(up["corr"]) and (up["slope"], up["intercept"], up["r2"]) == (0.0, 24.0, 1.0)
+    for none in (other, down):
+        assert np.isnan(none["corr"]) and np.isnan(none["slope"]) and (none["n"], none["intercept"], none["r2"]) == (94, None, None)
+
+
 def test_dependency_pairs_of_constants(spark):
     """Pairs with a constant stay, before all others, as their SQL orders NaN."""
     rows = [("a", at(h), float(h), 8.0, float(h * h)) for h in range(4)]
