@@ -8,12 +8,14 @@ At this similarity the 64-bit fingerprints of two texts lie about ten bits apart
 for shards by blocks of bits.  A shard is therefore a rare shingle.  Every set is put in one order, shingles that
 are frequent in a sample last; two sets that reach the similarity share a shingle among the first
 n - ceil(least * n) + 1 of each, so they meet in a shard and no pair is missed whatever the sample.  In a shard of
-up to ``SMALL`` sets all pairs are candidates.  In a larger one the key nearest to the majority of each bit leads, which
-in a group of edited copies is the text that they were made of: whatever lies within ``RADIUS`` bits of it is linked to
-it and left out, then the next one leads, so a group of copies gives one link for each member, not the square.  Then the larger shards are met once more, for the pairs that are still in different
-components, without regard to fingerprints.  Links count only after both whole sets were compared.  Most candidates
-merely share a passage and fall before that to a bound without error: two parity signatures (bit h mod ``PARITY`` of
-each shingle's hash, by exclusive or) differ in no more bits than the sets differ in shingles.  So the result is exact.
+up to ``SMALL`` sets, a leaf of a BK-tree, all pairs are candidates.  In a larger one the key nearest to the majority of
+each bit leads, which in a group of edited copies is the text that they were made of: whatever a BK-tree over the shard's
+fingerprints finds within ``RADIUS`` bits of it is linked to it and left out, then the next one leads, so a group of
+copies gives one link for each member, not the square.  Then the larger shards are met once more, for the pairs that
+are still in different components, without regard to fingerprints: the exact check of what the trees do not reach.
+Links count only after both whole sets were compared.  Most candidates merely share a passage and fall before that to
+a bound without error: two parity signatures (bit h mod ``PARITY`` of each shingle's hash, by exclusive or) differ in
+no more bits than the sets differ in shingles.  So the result is exact.
 
 Shards of more than ``BLOCK`` sets are cut into blocks there, and each pair of blocks goes to a task of its own; in
 the first pass they are led block by block.
@@ -35,12 +37,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import few, keep, materialise, row_uid, text_or_empty
-from .simhash import connected_components
+from .simhash import BKTree, connected_components
 
 SAMPLE, FREQUENT, MAX_FREQUENT = 16, 4, 1 << 17
 SMALL, RADIUS, BLOCK, SALT, PARITY = 16, 22, 1 << 17, 512, 1024
 #: Leaders of a shard that are looked for in the middle of the keys; the others come in order.
 MEDIANS = 8
+#: Leaders that are searched around at once, fewer where they take each other or would find more keys than this.
+LEADERS, FOUND = 256, 500_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -129,19 +133,41 @@ Pairs = Iterator[tuple[np.ndarray, np.ndarray]]
 
 
 def _led(g: Group) -> Pairs:
-    """All pairs of a small shard; in a larger one each leader with the keys around it that none has taken yet."""
+    """All pairs of a small shard; in a larger one each leader with the keys that a BK-tree finds around it and none has taken yet."""
     fp = g["fp"].view(np.uint64)
-    rest, small, turn = np.arange(len(fp)), len(fp) <= SMALL, 0
-    while len(rest) > 1:
-        lead = 0
-        if not small and turn < MEDIANS:
+    if len(fp) <= SMALL:  # no more than a leaf
+        for i in range(len(fp) - 1):
+            yield np.full(len(fp) - 1 - i, i), np.arange(i + 1, len(fp))
+        return
+    # Sets of one fingerprint are one key; ``rows`` has them together.
+    keys, key, sizes = np.unique(fp, return_inverse=True, return_counts=True)
+    rows, starts = np.argsort(key, kind="stable"), np.cumsum(sizes) - sizes
+    free, tree, size, turn, step = np.full(len(fp), True), None, 0, 0, 1
+    while len(rest := np.nonzero(free)[0]) > 1:
+        if turn < MEDIANS:
             bits = np.unpackbits(fp[rest].view(np.uint8).reshape(-1, 8), axis=1)
             middle = np.packbits(2 * bits.sum(axis=0, dtype=np.int64) > len(rest)).view(np.uint64)
-            lead = int(np.bitwise_count(fp[rest] ^ middle).argmin())
-        first, rest, turn = rest[lead], np.delete(rest, lead), turn + 1
-        near = np.full(len(rest), True) if small else np.bitwise_count(fp[rest] ^ fp[first]) <= RADIUS
-        yield np.full(int(near.sum()), first), rest[near]
-        rest = rest if small else rest[~near]
+            leads = rest[[int(np.bitwise_count(fp[rest] ^ middle).argmin())]]
+        else:
+            leads = rest[:step]
+        held = np.unique(key[rest])
+        if tree is None or 2 * len(held) < size:
+            tree, size = BKTree(keys, held), len(held)
+        found = list(tree.search(np.unique(key[leads]), RADIUS))
+        asked, near = (np.concatenate(x) for x in zip(*found, strict=True))
+        by_lead = np.argsort(asked, kind="stable")
+        asked, near = asked[by_lead], near[by_lead]
+        led = 0
+        for first in leads.tolist():
+            if free[first]:
+                free[first], led = False, led + 1
+                around = near[np.searchsorted(asked, key[first]) : np.searchsorted(asked, key[first], "right")]
+                n = sizes[around]
+                mine = rows[np.repeat(starts[around] - np.cumsum(n) + n, n) + np.arange(n.sum())]
+                mine = mine[free[mine]]
+                free[mine] = False
+                yield np.full(len(mine), first), mine
+        turn, step = turn + 1, int(min(LEADERS, 2 * led, max(1, FOUND * len(leads) // max(1, len(near)))))
 
 
 def _apart(g: Group, least: int) -> Pairs:

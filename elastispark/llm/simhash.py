@@ -122,8 +122,8 @@ class BKTree:
             else:
                 parent[edge] = node
 
-    def link(self, queries: np.ndarray, radius: int, forest: Forest) -> None:
-        """Join each query with every key of the tree within ``radius``."""
+    def search(self, queries: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Pairs (query, key of the tree within ``radius``), in parts; queries are places in ``keys`` like the tree's own."""
         keys, todo = self.keys, [(self.root, queries)]
         while todo:
             (pivot, below), asked = todo.pop()
@@ -133,15 +133,20 @@ class BKTree:
                 for i in range(0, len(asked), step):
                     part = asked[i : i + step]
                     q, t = np.nonzero(np.bitwise_count(keys[part][:, None] ^ keys[below][None, :]) <= radius)
-                    forest.join_pairs(part[q], below[t])
+                    yield part[q], below[t]
                 continue
             far = np.bitwise_count(keys[asked] ^ keys[pivot]).astype(np.int64)
             near = asked[far <= radius]
-            forest.join_pairs(near, np.full(len(near), pivot))
+            yield near, np.full(len(near), pivot)
             for edge, child in below.items():
                 if (follow := np.abs(far - edge) <= radius).any():
                     todo.append((child, asked[follow]))
 
+    def link(self, queries: np.ndarray, radius: int, forest: Forest) -> None:
+        """Join each query with every key of the tree within ``radius``."""
+        for q, t in self.search(queries, radius):
+            forest.join_pairs(q, t)
+
 
 def link_shard(keys: np.ndarray, side: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Star edges (key, smallest key of its set).  side 0: in tree and queries, 1: tree only, 2: queries only."""

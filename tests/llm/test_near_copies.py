@@ -4,6 +4,7 @@ import random
 
 import brute
 import corpus_pipeline
+import numpy as np
 from elastispark.llm import near_copies
 
 
@@ -81,3 +82,47 @@ def test_repeated_rows_without_id_leave_one(spark):
     rows = [(None, "a b c d e f g"), (None, "a b c d e f g"), (7, "x"), (7, "x"), (7, "y")]
     left = near_copies.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
     assert sorted((r["doc_id"] or -1, r["text"]) for r in left.collect()) == [(-1, "a b c d e f g"), (7, "x"), (7, "y")]
+
+
+def scanned(fp):
+    """Leaders with the rows that each takes, and the comparisons of a scan of all that is left for each."""
+    rest, found, compared = list(range(len(fp))), [], 0
+    while len(rest) > 1:
+        lead = rest[0]
+        if len(found) < near_copies.MEDIANS:
+            middle = sum(1 << b for b in range(64) if 2 * sum(fp[i] >> b & 1 for i in rest) > len(rest))
+            lead = min(rest, key=lambda i: ((fp[i] ^ middle).bit_count(), i))
+        rest.remove(lead)
+        compared += len(rest)
+        near = [i for i in rest if (fp[i] ^ fp[lead]).bit_count() <= near_copies.RADIUS]
+        rest = [i for i in rest if i not in near]
+        found.append((lead, near))
+    return found, compared
+
+
+def test_leaders_search_a_tree(monkeypatch):
+    """A shard of more than a leaf is searched along the edges of BK-trees: the result is that of a scan, with less compared in groups."""
+    dice, trees = random.Random(4), []
+
+    class Watched(near_copies.BKTree):
+        def __init__(self, *args):
+            super().__init__(*args)
+            trees.append(self)
+
+    monkeypatch.setattr(near_copies, "BKTree", Watched)
+    for bases in (1, 2, 12, 300):
+        middles = [dice.getrandbits(64) for _ in range(bases)]
+        middles += [(1 << 64) - 1 - m for m in middles[:6]]
+        fp = [dice.choice(middles) for _ in range(300)]
+        for i in range(0, 300, 2):  # half of the rows share a fingerprint with others
+            for bit in dice.sample(range(64), 4):
+                fp[i] ^= 1 << bit
+        want, compared = scanned(fp)
+        trees.clear()
+        got = list(near_copies._led({"fp": np.array(fp, np.uint64).view(np.int64)}))
+        taken = [(int(i[0]), sorted(j.tolist())) for i, j in got if len(i)]
+        assert taken == [(lead, near) for lead, near in want if near]
+        assert sum(t.nodes for t in trees) > 0
+        # Groups far apart are passed by; keys that have nothing in common lie about 32 bits apart, where no edge is cut off.
+        assert bases == 300 or sum(t.compared for t in trees) < compared
+    assert [(i.tolist(), j.tolist()) for i, j in near_copies._led({"fp": np.array([5, 5, 9])})] == [([0, 0], [1, 2]), ([1], [2])]
