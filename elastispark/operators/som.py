@@ -160,7 +160,10 @@ def assign(df: DataFrame, codebook: list[list[float]], metric: str = "l2") -> Da
 
 @dataclass
 class BatchSomPathway:
-    """Whole-data epochs for an element with too many snapshots for one task: partial sums per cell, one small update."""
+    """Whole-data epochs for an element with too many snapshots for one task: partial sums per cell, one small update.
+
+    Rows without a vector do not count, and a task may have none (a file of one row group is read in several tasks).
+    """
 
     rows: int = 10
     cols: int = 10
@@ -169,7 +172,7 @@ class BatchSomPathway:
     seed: int = 1
 
     def fit(self, df: DataFrame, width: int) -> np.ndarray:
-        cells = self.rows * self.cols
+        cells, df = self.rows * self.cols, df.where("vector IS NOT NULL")
         ends = df.agg(*[F.max(F.abs(F.col("vector")[i])) for i in range(width)]).first()
         weights = np.random.default_rng(self.seed).random((cells, width)) * np.array([e or 0.0 for e in ends])
         y, x = np.divmod(np.arange(cells), self.cols)
@@ -189,7 +192,8 @@ class BatchSomPathway:
                         np.add.at(sums, win, b)
                         np.add.at(n, win, 1)
                 at = np.nonzero(n)[0]
-                yield pd.DataFrame({"cell": at, "n": n[at], "sums": list(sums[at])})
+                if len(at):  # of no arrays pandas makes a column of numbers
+                    yield pd.DataFrame({"cell": at, "n": n[at], "sums": list(sums[at])})
 
             part = df.select("vector").mapInPandas(partial, "cell long, n double, sums array<double>")
             rows = part.groupBy("cell").agg(F.sum("n").alias("n"), *[F.sum(F.col("sums")[i]).alias(f"s{i}") for i in range(width)]).collect()

@@ -526,6 +526,36 @@ def test_map_quality_over_arrays(spark):
     assert som.som_quality(rows, codes.tolist(), 4).columns == ["quantisation_error", "topographic_error"]
 
 
+def test_batch_map_of_tasks_without_vectors(spark):
+    """The map is that of a plain version, though tasks have no rows, or none with a vector."""
+    rng = np.random.default_rng(3)
+    x = rng.random((40, 3))
+    kind = "vector array<double>"
+    rows = spark.createDataFrame([(v.tolist(),) for v in x], kind).coalesce(1).unionAll(spark.createDataFrame([(None,)] * 4, kind)).unionAll(spark.createDataFrame([], kind))
+    w = np.random.default_rng(1).random((100, 3)) * x.max(axis=0)
+    y, c = np.divmod(np.arange(100), 10)
+    far = (y[:, None] - y) ** 2 + (c[:, None] - c) ** 2
+    for epoch in range(3):
+        near = np.exp(-far / (2 * max(0.5, 2.0 * (1 - epoch / 3)) ** 2))[:, ((x[:, None] - w[None]) ** 2).sum(axis=2).argmin(axis=1)]
+        mass = near.sum(axis=1)
+        w = np.where(mass[:, None] > 1e-12, near @ x / np.maximum(mass, 1e-12)[:, None], w)
+    assert som.BatchSomPathway(epochs=3).fit(rows, 3) == pytest.approx(w)
+    assert not som.BatchSomPathway(epochs=3).fit(rows.where("vector IS NULL"), 3).any()
+
+
+def test_purity_of_a_row_group_read_in_many_tasks(spark, sf_dir):
+    """One row group stands in one task; those of the other parts of its file have no vector, and change nothing."""
+    run = entry.queries()["som_embeddings_purity"]
+    want, held = run(spark, sf_dir).first(), "spark.sql.files.maxPartitionBytes"
+    spark.conf.set(held, "32k")
+    try:
+        assert spark.read.parquet(f"{sf_dir}/embeddings.parquet").rdd.getNumPartitions() > 4
+        got = run(spark, sf_dir).first()
+    finally:
+        spark.conf.unset(held)
+    assert tuple(got) == pytest.approx(tuple(want), abs=1e-5)
+
+
 def test_stream_counts_clients_exactly(spark, tmp_path):
     """Large windows, whose sketches of clients miss by more than 15 % here and there: every count is exact."""
     import duckdb
